@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
-from upaths.llm import line_dedup
+from upaths.llm import chat_format, line_dedup
 
 QUERIES = {
+    "op3_chat_format": chat_format.op3_chat_format,
     "op7_line_dedup": line_dedup.op7_line_dedup,
 }
 ORACLES = {
+    "op3_chat_format": chat_format.OP3_SQL,
     "op7_line_dedup": line_dedup.OP7_SQL,
 }
