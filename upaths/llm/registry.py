@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from upaths.llm import chat_format, line_dedup
+from upaths.llm import chat_format, line_dedup, mixing
 
 QUERIES = {
     "op3_chat_format": chat_format.op3_chat_format,
+    "op5_mix_sources": mixing.op5_mix_sources,
     "op7_line_dedup": line_dedup.op7_line_dedup,
 }
 ORACLES = {
