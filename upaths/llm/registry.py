@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from upaths.llm import chat_format, line_dedup, mixing
+from upaths.llm import chat_format, line_dedup, mixing, simhash
 
 QUERIES = {
     "op3_chat_format": chat_format.op3_chat_format,
     "op5_mix_sources": mixing.op5_mix_sources,
     "op7_line_dedup": line_dedup.op7_line_dedup,
+    "op9_simhash": simhash.op9_simhash,
 }
 ORACLES = {
     "op3_chat_format": chat_format.OP3_SQL,
