@@ -10,6 +10,8 @@ from upaths.llm.common import SPACES, ascii_lower, table
 MIN_CHARS, MIN_DOCS = 40, 5
 #: Rows without an id count as one document that sorts below all others.
 NO_ID = -(2**63)
+#: Parts that the rows of a shared line are spread over.
+SALT = 32
 
 
 def line_key(line: Column) -> Column:
@@ -36,7 +38,10 @@ def plan_drops(rows: DataFrame, min_chars: int, min_docs: int) -> DataFrame:
         .groupBy("h1", "h2").agg(F.count(F.lit(1)).alias("n_docs"), F.max("did").alias("keeper"))
         .where(F.col("n_docs") >= min_docs).drop("n_docs")
     )
-    lost = lines.join(shared, ["h1", "h2"]).where(F.col("did") != F.col("keeper"))
+    # a line that very many documents hold is salted: its one row in shared is repeated, its rows in lines spread
+    salted = lines.withColumn("salt", F.pmod(F.xxhash64("did", "th"), F.lit(SALT)).cast("int"))
+    shared = shared.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALT - 1))))
+    lost = salted.join(shared, ["h1", "h2", "salt"]).where(F.col("did") != F.col("keeper"))
     return lost.groupBy("did", "th").agg(F.collect_set("pos").alias("drop"))
 
 
