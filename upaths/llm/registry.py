@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from upaths.llm import audio, chat_format, line_dedup, mixing, simhash, toxicity
+from upaths.llm import audio, chat_format, line_dedup, mixing, sentencepiece, simhash, toxicity
 
 QUERIES = {
     "op1_toxicity": toxicity.op1_toxicity,
     "op3_chat_format": chat_format.op3_chat_format,
+    "op4_sentencepiece": sentencepiece.op4_sentencepiece,
     "op5_mix_sources": mixing.op5_mix_sources,
     "op7_line_dedup": line_dedup.op7_line_dedup,
     "op8_media": audio.op8_media,
