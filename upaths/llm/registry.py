@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from upaths.llm import audio, chat_format, line_dedup, mixing, sentencepiece, simhash, toxicity
+from upaths.llm import audio, chat_format, html_extract, line_dedup, mixing, sentencepiece, simhash, toxicity
 
 QUERIES = {
     "op1_toxicity": toxicity.op1_toxicity,
     "op3_chat_format": chat_format.op3_chat_format,
     "op4_sentencepiece": sentencepiece.op4_sentencepiece,
     "op5_mix_sources": mixing.op5_mix_sources,
+    "op6_html_extract": html_extract.op6_html_extract,
     "op7_line_dedup": line_dedup.op7_line_dedup,
     "op8_media": audio.op8_media,
     "op9_simhash": simhash.op9_simhash,
