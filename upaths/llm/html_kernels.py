@@ -21,7 +21,7 @@ ASIDE = re.compile(
     re.I,
 )
 ROLES = {"navigation", "banner", "contentinfo", "complementary", "search", "form", "dialog", "alert", "menu", "menubar", "toolbar"}
-SPACE = re.compile(r"[ \t\n\r\f\v]+")
+SPACE = re.compile(r"\s+")
 #: An open paragraph is closed by these; list items and cells by their own kind.
 CLOSES_P = BLOCKS - {"br", "td", "th", "tr", "li"} | {"li"}
 SIGMA = 1.5
@@ -39,7 +39,7 @@ class Lines(HTMLParser):
         self.state = (False, False, 0)
 
     def _flush(self):
-        text = SPACE.sub(" ", "".join(self.parts)).strip(" ")
+        text = SPACE.sub(" ", "".join(self.parts)).strip()
         if text:
             hidden, around, inside = self.state
             self.blocks.append((text, self.tags, around, inside, self.linked))

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from upaths.llm import audio, chat_format, html_extract, line_dedup, mixing, sentencepiece, simhash, toxicity
+from upaths.llm import audio, chat_format, hnsw, html_extract, line_dedup, mixing, sentencepiece, simhash, toxicity
 
 QUERIES = {
     "op1_toxicity": toxicity.op1_toxicity,
@@ -13,8 +13,10 @@ QUERIES = {
     "op7_line_dedup": line_dedup.op7_line_dedup,
     "op8_media": audio.op8_media,
     "op9_simhash": simhash.op9_simhash,
+    "op10_hnsw": hnsw.op10_hnsw,
 }
 ORACLES = {
+    "op10_hnsw": hnsw.OP10_SQL,
     "op3_chat_format": chat_format.OP3_SQL,
     "op7_line_dedup": line_dedup.OP7_SQL,
 }

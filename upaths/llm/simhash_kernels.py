@@ -143,7 +143,7 @@ def link_cells(radius: int, n_pivots: int, seed: int):
     """Groups of one cell -> links (a, b) that join each linked component of the cell as a star."""
     pivots = splitmix(n_pivots, seed)
 
-    def run(key, frame: pd.DataFrame) -> pd.DataFrame:
+    def run(key: tuple, frame: pd.DataFrame) -> pd.DataFrame:
         frame = frame.drop_duplicates("node").sort_values("node")
         fps, node = frame["fp"].to_numpy().view(np.uint64), frame["node"].to_numpy()
         root = stars(len(fps), close_pairs(fps, radius, pivots))
