@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from upaths.llm import audio, chat_format, hnsw, html_extract, line_dedup, mixing, sentencepiece, simhash, toxicity
+from upaths.llm import audio, chat_format, hnsw, html_extract, line_dedup, mixing, sentencepiece, simhash, suffix, toxicity
 
 QUERIES = {
     "op1_toxicity": toxicity.op1_toxicity,
+    "op2_suffix_dedup": suffix.op2_suffix_dedup,
     "op3_chat_format": chat_format.op3_chat_format,
     "op4_sentencepiece": sentencepiece.op4_sentencepiece,
     "op5_mix_sources": mixing.op5_mix_sources,
