@@ -65,3 +65,42 @@ def near_duplicates(docs: DataFrame, shingle: int = SHINGLE, radius: int = RADIU
 def op9_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = near_duplicates(table(spark, sf_dir, "documents").select("doc_id", "text"))
     return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+
+
+#: Corpus stage: words of a shingle, least similarity, blocking keys a text, pivots, and the fingerprint bits that
+#: texts of that similarity differ in at most (at 0.8 about 10 of 64 are expected).
+WORDS, SIMILARITY, BANDS, STAGE_PIVOTS, STAGE_RADIUS = 5, 0.8, 12, 32, 20
+SALT = 32
+
+
+def similar_texts(docs: DataFrame, words: int = WORDS, similarity: float = SIMILARITY, bands: int = BANDS, radius: int = STAGE_RADIUS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(doc_id, component_id) of the documents that are not alone: groups of texts of at least that similarity.
+
+    At a similarity of 0.8, fingerprints may differ in too many bits to be found by parts that agree; candidates
+    are therefore texts that share two sampled shingles in one of the bands. A key's texts are compared with its
+    smallest and its largest id only, and pairs are discarded by their pivot distance tables before the shingle sets
+    of the survivors are compared. Texts of equal words are one node.
+    """
+    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).where(F.col("doc_id").isNotNull())
+    sketched = materialize(rows.mapInArrow(K.sketches(words, bands, SEED), "doc_id long, c1 long, c2 long, fp long, keys array<long>"), "sketches")
+    nodes = materialize(sketched.groupBy("c1", "c2").agg(F.min("doc_id").alias("node"), F.any_value("fp").alias("fp"), F.any_value("keys").alias("keys")), "nodes")
+    keyed = nodes.select("node", "fp", F.posexplode("keys").alias("band", "key"))
+    ends = keyed.groupBy("band", "key").agg(F.min(F.struct("node", "fp")).alias("lo"), F.max(F.struct("node", "fp")).alias("hi")).where(F.col("lo") != F.col("hi"))
+    ends = ends.select("band", "key", F.explode(F.array("lo", "hi")).alias("end")).withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALT - 1))))
+    met = keyed.withColumn("salt", F.pmod(F.xxhash64("node"), F.lit(SALT)).cast("int")).join(ends, ["band", "key", "salt"]).where(F.col("node") != F.col("end.node"))
+    pairs = met.select(F.col("node").alias("a"), F.col("end.node").alias("b"), F.col("fp").alias("fa"), F.col("end.fp").alias("fb")).distinct()
+    close = materialize(pairs.mapInArrow(K.discard(radius, STAGE_PIVOTS, SEED), "a long, b long"), "close")
+    asked = close.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
+    texts = materialize(rows.join(asked, "doc_id", "left_semi").dropDuplicates(["doc_id"]), "asked")
+    one = close.join(texts.select(F.col("doc_id").alias("a"), F.col("text").alias("ta")), "a")
+    two = one.join(texts.select(F.col("doc_id").alias("b"), F.col("text").alias("tb")), "b")
+    links = materialize(two.select("a", "b", "ta", "tb").mapInArrow(K.verify(words, similarity), "a long, b long"), "similar")
+    copies = sketched.join(nodes.select("c1", "c2", "node"), ["c1", "c2"]).where(F.col("doc_id") != F.col("node")).select(F.col("doc_id").alias("a"), F.col("node").alias("b"))
+    return components(links.unionByName(copies)).select(F.col("id").alias("doc_id"), F.col("root").alias("component_id"))
+
+
+def drop_near_duplicates(docs: DataFrame, words: int = WORDS, similarity: float = SIMILARITY) -> DataFrame:
+    """The rows of docs without the documents of a group but its smallest id. Rows of a null id stay; repeated rows
+    of one id are one document and stay or go together."""
+    gone = similar_texts(docs, words, similarity).where(F.col("doc_id") != F.col("component_id")).select(F.col("doc_id").alias("_gone"))
+    return docs.join(gone, F.col("doc_id") == F.col("_gone"), "left_anti")

@@ -188,3 +188,60 @@ def link_sorted(radius: int, n_pivots: int, seed: int):
             yield pd.concat(out, ignore_index=True)
 
     return run
+
+
+def sketches(k: int, bands: int, seed: int):
+    """(doc_id, text) -> class hash of the words, fingerprint, and one blocking key a band, of two sampled shingles."""
+    salt = splitmix(4 * bands, seed).reshape(2, bands, 2)
+
+    def run(batches):
+        for batch in batches:
+            rows = ([], [], [], [])
+            for text in batch.column("text").to_pylist():
+                raw = b" ".join(WORD.findall((text or "").encode("utf-8", "surrogatepass").translate(LOWER)))
+                whole = xxhash.xxh128_intdigest(raw, 1)
+                rows[0].append((whole >> 64) - 2**63)
+                rows[1].append((whole & (2**64 - 1)) - 2**63)
+                hashes = shingle_hashes(text, k)
+                rows[2].append(int(np.uint64(fingerprint(hashes)).view(np.int64)))
+                if not len(hashes):
+                    rows[3].append([])
+                    continue
+                hashes = np.unique(hashes)
+                with np.errstate(over="ignore"):
+                    keys = [((hashes ^ salt[0, b, 0]) * (salt[1, b, 0] | np.uint64(1))).min() * np.uint64(3) ^ ((hashes ^ salt[0, b, 1]) * (salt[1, b, 1] | np.uint64(1))).min() ^ salt[0, b, 0] for b in range(bands)]
+                rows[3].append(np.array(keys, np.uint64).view(np.int64).tolist())
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), *(pa.array(c, t) for c, t in zip(rows, (pa.int64(), pa.int64(), pa.int64(), pa.list_(pa.int64()))))], names=["doc_id", "c1", "c2", "fp", "keys"])
+
+    return run
+
+
+def discard(radius: int, n_pivots: int, seed: int):
+    """Candidate rows (a, b, fa, fb): those stay whose distances to every pivot differ by the radius at most, and that
+    are themselves within the radius."""
+    pivots = splitmix(n_pivots, seed)
+
+    def run(batches):
+        for batch in batches:
+            fa, fb = (batch.column(c).to_numpy(zero_copy_only=False).view(np.uint64) for c in ("fa", "fb"))
+            keep = np.abs(pivot_table(fa, pivots) - pivot_table(fb, pivots)).max(1, initial=0) <= radius
+            keep &= np.bitwise_count(fa ^ fb) <= radius
+            yield pa.RecordBatch.from_arrays([batch.column("a").filter(pa.array(keep)), batch.column("b").filter(pa.array(keep))], names=["a", "b"])
+
+    return run
+
+
+def verify(k: int, least: float):
+    """(a, b, ta, tb) -> pairs whose shingle sets have at least that Jaccard similarity."""
+
+    def run(batches):
+        for batch in batches:
+            keep = []
+            for ta, tb in zip(batch.column("ta").to_pylist(), batch.column("tb").to_pylist()):
+                x, y = np.unique(shingle_hashes(ta, k)), np.unique(shingle_hashes(tb, k))
+                both = len(np.intersect1d(x, y, assume_unique=True))
+                keep.append(both >= least * (len(x) + len(y) - both))
+            mask = pa.array(keep, pa.bool_())
+            yield pa.RecordBatch.from_arrays([batch.column("a").filter(mask), batch.column("b").filter(mask)], names=["a", "b"])
+
+    return run

@@ -91,3 +91,8 @@ def op1_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     model = fit(docs, table(spark, sf_dir, "labels").select("doc_id", "toxic"))
     return score(docs, model).select("doc_id", (~training_fold(F.col("doc_id"))).alias("held_out"), "score", "predicted", "passages", "best", "start", "end")
+
+
+def drop_toxic(docs: DataFrame, model: dict, threshold: float = THRESHOLD) -> DataFrame:
+    """The rows of docs, all columns, whose text scores below the threshold."""
+    return docs.mapInArrow(K.clean(model, threshold), docs.schema)

@@ -189,3 +189,16 @@ def fit_isotonic(x: np.ndarray, y: np.ndarray, prior: float = 1.0) -> tuple[list
     mean = float(y.mean())
     knots = [(v, (s + prior * mean) / (n + prior)) for lo, hi, s, n in blocks for v in ((lo, hi) if hi > lo else (lo,))]
     return [k[0] for k in knots], np.maximum.accumulate([k[1] for k in knots]).tolist()
+
+
+def clean(model: dict, threshold: float):
+    """Whole rows whose score is below the threshold; the score goes by the column named text."""
+
+    def run(batches):
+        scores = Scores(model["scores"], model["default"], model["shift"])
+        for batch in batches:
+            rows = [features(t, model, scores) for t in batch.column("text").to_pylist()]
+            x = design(np.array([r[0] for r in rows], np.float64), np.array([r[1] for r in rows], np.float64))
+            yield batch.filter(pa.array(np.interp(x @ np.array(model["beta"]), *model["knots"]) < threshold))
+
+    return run
