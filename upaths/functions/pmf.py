@@ -94,17 +94,20 @@ def bucket_assign(pmf: Column, t: int, rule: str = "mass") -> Column:
 
 def pmf_compress(pmf: Column, t: int, side: str, rule: str = "mass") -> Column:
     """One value a bucket with the bucket's mass: side 'lo' keeps the largest value (cdf never above the true one),
-    'hi' the smallest (never below)."""
-    cells = bucket_assign(pmf, t, rule)
-    buckets = F.array_distinct(F.transform(cells, lambda s: s["bucket"]))
-    pick = F.array_max if side == "lo" else F.array_min
-    return F.transform(
-        buckets,
-        lambda b: F.struct(
-            pick(F.transform(F.filter(cells, lambda s: s["bucket"] == b), lambda s: s["x"])).alias("x"),
-            F.aggregate(F.filter(cells, lambda s: s["bucket"] == b), F.lit(0.0), lambda a, s: a + s["p"]).alias("p"),
-        ),
-    )
+    'hi' the smallest (never below). One fold; the open bucket is the last of the result."""
+    cap = 1.0 / t + 1e-12
+    start = F.struct(F.lit(0.0).alias("mass"), F.array().cast(TYPE).alias("out"))
+
+    def step(a: Column, s: Column) -> Column:
+        grown = a["mass"] + s["p"]
+        opens = (F.size(a["out"]) == 0) | (grown > cap)
+        last = F.element_at(a["out"], -1)
+        wider = F.struct((s["x"] if side == "lo" else last["x"]).alias("x"), (last["p"] + s["p"]).alias("p"))
+        out = F.when(opens, F.array_append(a["out"], F.struct(s["x"].alias("x"), s["p"].alias("p")))).otherwise(F.array_append(F.slice(a["out"], F.lit(1), F.greatest(F.lit(0), F.size(a["out"]) - 1)), wider))
+        mass = F.when(opens, s["p"] if rule == "mass" else F.lit(0.0)).otherwise(grown)
+        return F.struct(mass.alias("mass"), out.alias("out"))
+
+    return F.when(F.size(pmf) <= 2 * t, pmf).otherwise(F.aggregate(pmf, start, step, lambda a: a["out"]))
 
 
 def path_text(path: Column) -> Column:

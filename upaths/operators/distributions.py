@@ -27,15 +27,29 @@ def _longest(steps: DataFrame) -> int:
     return (steps.agg(F.max("k")).first()[0] or 0) + 1
 
 
-def conditional_step(state: DataFrame, nxt: DataFrame, graph: UncertainGraph, by: list[str]) -> DataFrame:
-    """One exact step: state joined to the next edge's samples, by conditional where the two edges have a joint table."""
+def conditional_step(state: DataFrame, nxt: DataFrame, graph: UncertainGraph) -> DataFrame:
+    """One exact step: state joined to the next edge's samples, by conditional where the two edges have a joint table.
+    Paths without a next edge keep their rows."""
+    rows = state.join(nxt, "path_id", "left")
+    ended = F.col("e2").isNull()
     if graph.joints is None:
-        return state.join(nxt, by).select(*by, F.col("e2").alias("e"), F.col("s2").alias("s"), (F.col("w") + F.col("x2")).alias("w"), (F.col("p") * F.col("p2")).alias("p"))
-    cond = conditionals(graph).select(F.col("e1").alias("e"), F.col("s1").alias("s"), "e2", "s2", "pc")
-    linked = cond.select("e", "e2", F.lit(True).alias("linked")).distinct()
-    rows = state.join(nxt, by).join(linked, ["e", "e2"], "left").join(cond, ["e", "s", "e2", "s2"], "left")
-    mass = F.when(F.col("linked"), F.coalesce("pc", F.lit(0.0))).otherwise(F.col("p2"))
-    return rows.select(*by, F.col("e2").alias("e"), F.col("s2").alias("s"), (F.col("w") + F.col("x2")).alias("w"), (F.col("p") * mass).alias("p")).where("p > 0")
+        mass = F.col("p2")
+    else:
+        cond = conditionals(graph).select(F.col("e1").alias("e"), F.col("s1").alias("s"), "e2", "s2", "pc")
+        linked = cond.select("e", "e2", F.lit(True).alias("linked")).distinct()
+        rows = rows.join(linked, ["e", "e2"], "left").join(cond, ["e", "s", "e2", "s2"], "left")
+        mass = F.when(F.col("linked"), F.coalesce("pc", F.lit(0.0))).otherwise(F.col("p2"))
+    out = rows.select("path_id", F.coalesce("e2", "e").alias("e"), F.when(ended, F.col("s")).otherwise(F.col("s2")).alias("s"), (F.col("w") + F.coalesce("x2", F.lit(0))).alias("w"), (F.col("p") * F.when(ended, 1.0).otherwise(mass)).alias("p"))
+    return out.where("p > 0")
+
+
+def _chain(graph: UncertainGraph, paths: DataFrame):
+    """(first states, function of the hop giving (path_id, e2, s2, x2, p2), number of hops)."""
+    steps = path_edges(graph, paths).persist()
+    smp = graph.samples.select(F.col("eid").alias("e2"), F.col("sid").alias("s2"), F.col("x").alias("x2"), F.col("p").alias("p2"))
+    at = lambda k: steps.where(F.col("k") == k).select("path_id", F.col("eid").alias("e2")).join(smp, "e2")
+    first = at(0).select("path_id", F.col("e2").alias("e"), F.col("s2").alias("s"), F.col("x2").alias("w"), F.col("p2").alias("p"))
+    return first, at, _longest(steps)
 
 
 def exact_states(graph: UncertainGraph, paths: DataFrame, limit: Column | None = None) -> DataFrame:
@@ -43,21 +57,13 @@ def exact_states(graph: UncertainGraph, paths: DataFrame, limit: Column | None =
 
     limit: cells above it are dropped as they arise, which leaves every probability at or below it unchanged.
     """
-    steps = path_edges(graph, paths)
-    smp = graph.samples.select(F.col("eid").alias("e2"), F.col("sid").alias("s2"), F.col("x").alias("x2"), F.col("p").alias("p2"))
-    at = lambda k: steps.where(F.col("k") == k).select("path_id", F.col("eid").alias("e2")).join(smp, "e2")
-    state = at(0).select("path_id", F.col("e2").alias("e"), F.col("s2").alias("s"), F.col("x2").alias("w"), F.col("p2").alias("p"))
-    done, n = None, _longest(steps)
-    last = steps.groupBy("path_id").agg(F.max("k").alias("n"))
-    for k in range(n):
-        if k:
-            state = conditional_step(state, at(k), graph, ["path_id"])
-            if limit is not None:
-                state = state.where(F.col("w") <= limit)
-            state = state.groupBy("path_id", "e", "s", "w").agg(F.sum("p").alias("p"))
-        ended = state.join(last.where(F.col("n") == k).select("path_id"), "path_id", "left_semi")
-        done = ended if done is None else done.unionByName(ended)
-    return done
+    state, at, hops = _chain(graph, paths)
+    for k in range(1, hops):
+        state = conditional_step(state, at(k), graph)
+        if limit is not None:
+            state = state.where(F.col("w") <= limit)
+        state = state.groupBy("path_id", "e", "s", "w").agg(F.sum("p").alias("p"))
+    return state
 
 
 def exact_pmf(graph: UncertainGraph, paths: DataFrame, correlated: bool = True) -> DataFrame:
@@ -148,28 +154,24 @@ def superpath_reach(prefix: DataFrame, suffix: DataFrame, limit: int) -> DataFra
 # ---- bucket approximation --------------------------------------------------------------------------------------------
 
 
-def bucketed(state: DataFrame, t: int, side: str, rule: str = "mass") -> DataFrame:
+def bucketed(state: DataFrame, t: int, side: str, rule: str = "mass", when: Column | None = None) -> DataFrame:
     """Compressed state rows: within each (path, sample of the last edge) masses are taken relative to the group's
     whole, values gathered greedily into buckets, and each bucket replaced by one of its ends."""
-    packed = state.groupBy("path_id", "e", "s").agg(F.sum("p").alias("m"), F.array_sort(F.collect_list(F.struct(F.col("w").alias("x"), "p"))).alias("pmf"))
+    packed = state.groupBy("path_id", "e", "s").agg(F.sum("p").alias("m"), F.array_sort(F.collect_list(F.struct(F.col("w").alias("x"), "p"))).alias("pmf"), F.bool_and(F.lit(True) if when is None else when).alias("on"))
     share = F.transform("pmf", lambda c: F.struct(c["x"].alias("x"), (c["p"] / F.col("m")).alias("p")))
     packed = packed.withColumn("pmf", share)
-    return packed.select("path_id", "e", "s", "m", F.explode(pmf.pmf_compress(F.col("pmf"), t, side, rule)).alias("c")).select("path_id", "e", "s", F.col("c.x").alias("w"), (F.col("c.p") * F.col("m")).alias("p"))
+    cells = F.when(F.col("on"), pmf.pmf_compress(F.col("pmf"), t, side, rule)).otherwise(F.col("pmf"))
+    return packed.select("path_id", "e", "s", "m", F.explode(cells).alias("c")).select("path_id", "e", "s", F.col("c.x").alias("w"), (F.col("c.p") * F.col("m")).alias("p"))
 
 
 def bucket_chain(graph: UncertainGraph, paths: DataFrame, limit: int, t: int, side: str, rule: str = "mass") -> DataFrame:
     """(path_id, reach): one side of the approximation; the last edge is added to compressed states and summed."""
-    steps = path_edges(graph, paths)
-    smp = graph.samples.select(F.col("eid").alias("e2"), F.col("sid").alias("s2"), F.col("x").alias("x2"), F.col("p").alias("p2"))
-    at = lambda k: steps.where(F.col("k") == k).select("path_id", F.col("eid").alias("e2")).join(smp, "e2")
-    state = at(0).select("path_id", F.col("e2").alias("e"), F.col("s2").alias("s"), F.col("x2").alias("w"), F.col("p2").alias("p"))
-    last, done = steps.groupBy("path_id").agg(F.max("k").alias("n")), None
-    for k in range(_longest(steps)):
-        if k:
-            state = conditional_step(bucketed(state, t, side, rule), at(k), graph, ["path_id"]).groupBy("path_id", "e", "s", "w").agg(F.sum("p").alias("p"))
-        ended = state.join(last.where(F.col("n") == k).select("path_id"), "path_id", "left_semi")
-        done = ended if done is None else done.unionByName(ended)
-    return done.groupBy("path_id").agg(F.sum(F.when(F.col("w") <= limit, F.col("p")).otherwise(0.0)).alias("reach"))
+    state, at, hops = _chain(graph, paths)
+    last = paths.select("path_id", (F.size("path") - 2).alias("n"))
+    for k in range(1, hops):
+        # a path that ended before is not compressed once more
+        state = conditional_step(bucketed(state.join(last, "path_id"), t, side, rule, F.col("n") >= k), at(k), graph).groupBy("path_id", "e", "s", "w").agg(F.sum("p").alias("p"))
+    return state.groupBy("path_id").agg(F.sum(F.when(F.col("w") <= limit, F.col("p")).otherwise(0.0)).alias("reach"))
 
 
 def reach_interval(graph: UncertainGraph, paths: DataFrame, limit: int, t: int = 50, rule: str = "mass") -> DataFrame:
@@ -196,7 +198,7 @@ def estimate_reach(graph: UncertainGraph, paths: DataFrame, limit: int, n: int =
     """(path_id, reach, stderr): walks along each path, the first edge by its own law, each further one by its
     conditional on the one before; a draw picks a sample by the running mass it falls into."""
     spark = paths.sparkSession
-    steps = path_edges(graph, paths)
+    steps = path_edges(graph, paths).persist()
     text = paths.select("path_id", pmf.path_text(F.col("path")).alias("name"))
     own = Window.partitionBy("e2").orderBy("s2").rowsBetween(Window.unboundedPreceding, 0)
     smp = graph.samples.select(F.col("eid").alias("e2"), F.col("sid").alias("s2"), F.col("x").alias("x2"), F.col("p").alias("p2"))
@@ -208,8 +210,6 @@ def estimate_reach(graph: UncertainGraph, paths: DataFrame, limit: int, n: int =
         cond = conditionals(graph).select(F.col("e1").alias("e"), F.col("s1").alias("s"), "e2", "s2", "pc")
         linked = cond.select("e", "e2", F.lit(True).alias("linked")).distinct()
         cond = cond.withColumn("d2", F.sum("pc").over(given)).withColumn("d1", F.col("d2") - F.col("pc"))
-    done = None
-    last = steps.groupBy("path_id").agg(F.max("k").alias("n"))
     state = walk.select("path_id", "name", "draw", F.lit(None).cast("long").alias("e"), F.lit(None).cast("int").alias("s"), F.lit(0).cast("long").alias("w"))
     for k in range(_longest(steps)):
         edge = steps.where(F.col("k") == k).select("path_id", F.col("eid").alias("e2"))
@@ -217,17 +217,16 @@ def estimate_reach(graph: UncertainGraph, paths: DataFrame, limit: int, n: int =
             u = draws.fast_uniform(F.lit(seed), F.col("name"), F.col("draw"), F.lit(k))
         else:
             u = draws.uniform(F.concat_ws("|", F.lit(str(seed)), F.col("name"), F.col("draw").cast("string"), F.lit(str(k))))
-        rows = state.join(edge, "path_id").withColumn("u", u)
+        rows = state.join(edge, "path_id", "left").withColumn("u", u)
         if cond is not None and k:
-            rows = rows.join(linked, ["e", "e2"], "left").join(plain, "e2").join(cond, ["e", "s", "e2", "s2"], "left")
+            rows = rows.join(linked, ["e", "e2"], "left").join(plain, "e2", "left").join(cond, ["e", "s", "e2", "s2"], "left")
             lo, hi = F.when(F.col("linked"), F.col("d1")).otherwise(F.col("c1")), F.when(F.col("linked"), F.col("d2")).otherwise(F.col("c2"))
         else:
-            rows = rows.join(plain, "e2")
+            rows = rows.join(plain, "e2", "left")
             lo, hi = F.col("c1"), F.col("c2")
-        hit = rows.where((lo <= F.col("u") + 1e-12) & (F.col("u") + 1e-12 < hi))
-        state = hit.select("path_id", "name", "draw", F.col("e2").alias("e"), F.col("s2").alias("s"), (F.col("w") + F.col("x2")).alias("w"))
-        ended = state.join(last.where(F.col("n") == k).select("path_id"), "path_id", "left_semi")
-        done = ended if done is None else done.unionByName(ended)
+        hit = rows.where(F.col("e2").isNull() | ((lo <= F.col("u") + 1e-12) & (F.col("u") + 1e-12 < hi)))
+        state = hit.select("path_id", "name", "draw", F.coalesce("e2", "e").alias("e"), F.coalesce("s2", "s").alias("s"), (F.col("w") + F.coalesce("x2", F.lit(0))).alias("w"))
+    done = state
     hit = (F.col("w") <= limit).cast("double")
     out = done.groupBy("path_id").agg((F.sum(hit) / float(n)).alias("reach"))
     return out.withColumn("stderr", F.sqrt(F.col("reach") * (1 - F.col("reach")) / float(n)))

@@ -178,7 +178,7 @@ joint AS (
 def correlated_mesh(spark, d) -> G.UncertainGraph:
     g = G.nation_mesh(spark, d)
     g.joints = simulate.smooth_joint(G.adjacent_pairs(g), g.samples)
-    return g
+    return g.cached()
 
 
 @query("joint_smooth", f"WITH {MESH}, {JOINT} SELECT e1, e2, CAST(s1 AS INTEGER) AS s1, CAST(s2 AS INTEGER) AS s2, round(p, 6) AS p FROM joint")

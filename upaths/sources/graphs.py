@@ -25,6 +25,13 @@ class UncertainGraph:
     joints: DataFrame | None = None
     directed: bool = False
 
+    def cached(self) -> "UncertainGraph":
+        """Keeps edges and samples in executors' memory (or disk): every hop of a path reads them again."""
+        self.edges, self.samples = self.edges.persist(), self.samples.persist()
+        if self.joints is not None:
+            self.joints = self.joints.persist()
+        return self
+
     def arcs(self) -> DataFrame:
         """(eid, a, b): steps from a to b."""
         there = self.edges.select("eid", F.col("u").alias("a"), F.col("v").alias("b"))
@@ -98,7 +105,7 @@ def nation_mesh(spark: SparkSession, sf_dir: str) -> UncertainGraph:
     )
     edges = samples.select("eid", "u", "v").distinct()
     vertices = load(spark, sf_dir, "nation", ["n_nationkey"]).select(F.col("n_nationkey").cast("long").alias("vid"))
-    return UncertainGraph(vertices, edges, samples.select("eid", "sid", "x", "p"))
+    return UncertainGraph(vertices, edges, samples.select("eid", "sid", "x", "p")).cached()
 
 
 def road_edges(spark: SparkSession, sf_dir: str, n: int | None = None) -> DataFrame:
@@ -186,15 +193,15 @@ def vector_knn(spark: SparkSession, sf_dir: str, k: int = 3, blocks: int = 8, si
     from upaths.operators import simulate
 
     vec = load(spark, sf_dir, "embeddings", ["vec_id", "embedding"])
-    q = vec.withColumn("block", F.pmod(F.xxhash64("vec_id"), F.lit(blocks)))
-    base = vec.withColumn("block", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long"))))
+    q = vec.withColumn("block", F.pmod(F.xxhash64("vec_id"), F.lit(blocks)).cast("long"))
+    base = vec.select(F.col("vec_id").alias("base_id"), F.col("embedding").alias("base")).withColumn("block", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long"))))
 
-    def nearest(key, a: pd.DataFrame, b: pd.DataFrame) -> pd.DataFrame:
-        if not len(a):
+    def nearest(key: tuple, a: pd.DataFrame, b: pd.DataFrame) -> pd.DataFrame:
+        if not len(a) or not len(b):
             return pd.DataFrame({"u": [], "v": [], "mu": []}).astype("int64")
-        b = b.sort_values("vec_id")
-        x, y = np.stack(a["embedding"]).astype(float), np.stack(b["embedding"]).astype(float)
-        ids, own = b["vec_id"].to_numpy(), a["vec_id"].to_numpy()
+        b = b.sort_values("base_id")
+        x, y = np.stack(a["embedding"]).astype(float), np.stack(b["base"]).astype(float)
+        ids, own = b["base_id"].to_numpy(), a["vec_id"].to_numpy()
         out = []
         for i in range(len(x)):
             d = np.sqrt(((y - x[i]) ** 2).sum(1))
