@@ -5,9 +5,12 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
+PMF = T.ArrayType(T.StructType([T.StructField("x", T.LongType()), T.StructField("p", T.DoubleType())]))
 
-@F.pandas_udf("array<struct<x:bigint,p:double>>")
+
+@F.pandas_udf(PMF)
 def convolve(a: pd.Series, b: pd.Series) -> pd.Series:
     """Distribution of the sum of two independent variables, by an outer sum and a merge of equal totals."""
     import numpy as np
@@ -21,18 +24,18 @@ def convolve(a: pd.Series, b: pd.Series) -> pd.Series:
     return pd.Series([one(p, q) for p, q in zip(a, b)])
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def reach(pmf: pd.Series, limit: pd.Series) -> pd.Series:
     return pd.Series([sum(r["p"] for r in p if r["x"] <= t) for p, t in zip(pmf, limit)])
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def mixed_mean(x: pd.Series, p: pd.Series) -> float:
     """Mean of a weighted mixture."""
     return float((x * p).sum() / p.sum())
 
 
-@F.udtf(returnType="x bigint, p double")
+@F.udtf(returnType=T.StructType([T.StructField("x", T.LongType()), T.StructField("p", T.DoubleType())]))
 class ExplodePmf:
     def eval(self, pmf):
         for r in pmf or []:
