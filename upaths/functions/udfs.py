@@ -10,8 +10,7 @@ from pyspark.sql import types as T
 PMF = T.ArrayType(T.StructType([T.StructField("x", T.LongType()), T.StructField("p", T.DoubleType())]))
 
 
-@F.pandas_udf(PMF)
-def convolve(a: pd.Series, b: pd.Series) -> pd.Series:
+def _convolve(a: pd.Series, b: pd.Series) -> pd.Series:
     """Distribution of the sum of two independent variables, by an outer sum and a merge of equal totals."""
     import numpy as np
 
@@ -24,26 +23,36 @@ def convolve(a: pd.Series, b: pd.Series) -> pd.Series:
     return pd.Series([one(p, q) for p, q in zip(a, b)])
 
 
-@F.pandas_udf(T.DoubleType())
-def reach(pmf: pd.Series, limit: pd.Series) -> pd.Series:
+def _reach(pmf: pd.Series, limit: pd.Series) -> pd.Series:
     return pd.Series([sum(r["p"] for r in p if r["x"] <= t) for p, t in zip(pmf, limit)])
 
 
-@F.pandas_udf(T.DoubleType())
-def mixed_mean(x: pd.Series, p: pd.Series) -> float:
+def _mixed_mean(x: pd.Series, p: pd.Series) -> float:
     """Mean of a weighted mixture."""
     return float((x * p).sum() / p.sum())
 
 
-@F.udtf(returnType=T.StructType([T.StructField("x", T.LongType()), T.StructField("p", T.DoubleType())]))
 class ExplodePmf:
     def eval(self, pmf):
         for r in pmf or []:
             yield r["x"], r["p"]
 
 
+def convolve(*cols):
+    return F.pandas_udf(_convolve, PMF)(*cols)
+
+
+def reach(*cols):
+    return F.pandas_udf(_reach, T.DoubleType())(*cols)
+
+
+def mixed_mean(*cols):
+    return F.pandas_udf(_mixed_mean, T.DoubleType())(*cols)
+
+
 def register(spark: SparkSession) -> None:
-    spark.udf.register("pmf_convolve", convolve)
-    spark.udf.register("pmf_reach", reach)
-    spark.udf.register("pmf_mixed_mean", mixed_mean)
-    spark.udtf.register("explode_pmf", ExplodePmf)
+    """Functions pmf_convolve, pmf_reach, pmf_mixed_mean, and the table function explode_pmf."""
+    spark.udf.register("pmf_convolve", F.pandas_udf(_convolve, PMF))
+    spark.udf.register("pmf_reach", F.pandas_udf(_reach, T.DoubleType()))
+    spark.udf.register("pmf_mixed_mean", F.pandas_udf(_mixed_mean, T.DoubleType()))
+    spark.udtf.register("explode_pmf", F.udtf(ExplodePmf, returnType="x bigint, p double"))

@@ -35,7 +35,7 @@ def path_filter(df: DataFrame, avoid: list | None = None, via: list | None = Non
 
 
 def plan_bytes(df: DataFrame) -> int:
-    return int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString())
+    return int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())
 
 
 def join(left: DataFrame, right: DataFrame, on, how: str = "inner", hint: str | None = None) -> DataFrame:

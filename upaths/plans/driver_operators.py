@@ -286,7 +286,7 @@ def _(s, d):
     return v.crossJoin(F.broadcast(one)).select("vec_id", R(pmf.l2(F.col("embedding"), F.col("e0")), 5).alias("dist"))
 
 
-@query("op_udf", f"{PMF}, c AS (SELECT a.k, a.x + b.x AS x, a.p * b.p AS p FROM p a JOIN p b ON a.k = b.k) SELECT k, round(sum(p) FILTER (WHERE x <= 10), 6) AS reach FROM c GROUP BY k")
+@query("op_udf", f"{PMF}, c AS (SELECT a.k, a.x + b.x AS x, a.p * b.p AS p FROM p a JOIN p b ON a.k = b.k) SELECT k, round(coalesce(sum(p) FILTER (WHERE x <= 10), 0), 6) AS reach FROM c GROUP BY k")
 def _(s, d):
     return _pmf(s, d).select("k", udfs.convolve("pmf", "pmf").alias("c")).select("k", R(udfs.reach("c", F.lit(10)), 6).alias("reach"))
 
