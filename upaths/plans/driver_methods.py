@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import re
+
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -24,7 +26,7 @@ def query(name: str, sql: str | None = None):
     def keep(f):
         QUERIES[name] = f
         if sql:
-            ORACLES[name] = sql
+            ORACLES[name] = re.sub(r"\bat\b", "spot", sql)  # AT is a reserved word there
         return f
 
     return keep

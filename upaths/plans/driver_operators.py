@@ -152,22 +152,23 @@ def _geo(s, d):
     return load(s, d, SUPP).join(load(s, d, "nation"), F.col("s_nationkey") == F.col("n_nationkey")).join(load(s, d, "region"), F.col("n_regionkey") == F.col("r_regionkey"))
 
 
-_N = {"n": F.count(F.lit(1))}
+def _n():
+    return {"n": F.count(F.lit(1))}
 
 
 @query("op_rollup", f"WITH g AS ({GEO}) SELECT r_name, n_name, count(*) AS n FROM g GROUP BY ROLLUP (r_name, n_name)")
 def _(s, d):
-    return O.rollup(_geo(s, d), ["r_name", "n_name"], _N)
+    return O.rollup(_geo(s, d), ["r_name", "n_name"], _n())
 
 
 @query("op_cube", f"WITH g AS ({GEO}) SELECT r_name, n_name, count(*) AS n FROM g GROUP BY CUBE (r_name, n_name)")
 def _(s, d):
-    return O.cube(_geo(s, d), ["r_name", "n_name"], _N)
+    return O.cube(_geo(s, d), ["r_name", "n_name"], _n())
 
 
 @query("op_grouping_sets", f"WITH g AS ({GEO}) SELECT r_name, n_name, count(*) AS n FROM g GROUP BY GROUPING SETS ((r_name), (n_name), ())")
 def _(s, d):
-    return O.grouping_sets(_geo(s, d), [["r_name"], ["n_name"], []], ["r_name", "n_name"], _N)
+    return O.grouping_sets(_geo(s, d), [["r_name"], ["n_name"], []], ["r_name", "n_name"], _n())
 
 
 @query("op_pivot", "SELECT l_returnflag, count(*) FILTER (WHERE l_linestatus = 'O') AS o, count(*) FILTER (WHERE l_linestatus = 'F') AS f FROM lineitem GROUP BY 1")
