@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from upaths.functions import pmf
+from upaths.plans.lineage import cut
 from upaths.sources.graphs import UncertainGraph, conditionals
 
 EPS = 1e-9
@@ -32,8 +33,7 @@ def reverse_distances(graph: UncertainGraph, targets: DataFrame, weight: str = "
         merged = best.join(step, ["target", "vid"], "full").select(
             "target", "vid", F.least("dist", "new").alias("dist"), (F.col("dist").isNull() | (F.col("new") < F.col("dist"))).alias("better")
         )
-        spark_ctx = merged.sparkSession.sparkContext
-        merged = merged.checkpoint() if spark_ctx._jsc.sc().getCheckpointDir().isDefined() else merged.persist()
+        merged = cut(merged) if i % 8 == 7 else merged.persist()
         best = merged.select("target", "vid", "dist")
         changed = merged.where(F.coalesce("better", F.lit(False))).select("target", "vid", "dist")
         if changed.isEmpty():

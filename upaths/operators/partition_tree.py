@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from upaths.operators import kernels as K
 from upaths.operators.heuristics import dominating_pmf, edge_cdf_points
+from upaths.plans.lineage import cut
 from upaths.sources.graphs import UncertainGraph
 
 
@@ -89,10 +90,11 @@ def distances(graph: UncertainGraph, members: DataFrame, weight: str = "min", ma
     inner = arcs.join(a, "a").join(m.select(F.col("vid").alias("b"), "level", "node"), ["b", "level", "node"]).select("level", "node", "a", "b", "x").persist()
     best = borders(graph, members).where("level > 0").select("level", "node", "vid", F.lit(0).cast("long").alias("dist"))
     changed = best
-    for _ in range(max_rounds):
+    for i in range(max_rounds):
         step = changed.join(inner, (changed["level"] == inner["level"]) & (changed["node"] == inner["node"]) & (changed["vid"] == inner["b"]))
         step = step.select(changed["level"], changed["node"], F.col("a").alias("vid"), (F.col("dist") + F.col("x")).alias("new")).groupBy("level", "node", "vid").agg(F.min("new").alias("new"))
-        merged = best.join(step, ["level", "node", "vid"], "full").select("level", "node", "vid", F.least("dist", "new").alias("dist"), (F.col("dist").isNull() | (F.col("new") < F.col("dist"))).alias("better")).persist()
+        merged = best.join(step, ["level", "node", "vid"], "full").select("level", "node", "vid", F.least("dist", "new").alias("dist"), (F.col("dist").isNull() | (F.col("new") < F.col("dist"))).alias("better"))
+        merged = cut(merged) if i % 8 == 7 else merged.persist()
         best = merged.select("level", "node", "vid", "dist")
         changed = merged.where(F.coalesce("better", F.lit(False))).select("level", "node", "vid", "dist")
         if changed.isEmpty():

@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from upaths.functions import pmf
 from upaths.operators import kernels as K
 from upaths.operators.heuristics import reverse_distances
+from upaths.plans.lineage import cut
 from upaths.sources.graphs import UncertainGraph, conditionals
 
 EPS = 1e-9
@@ -38,7 +39,7 @@ def enumerate_paths(graph: UncertainGraph, queries: DataFrame, max_hops: int) ->
 
 
 def _tidy(df: DataFrame, wave: int, every: int) -> DataFrame:
-    return df.checkpoint() if df.sparkSession.sparkContext._jsc.sc().getCheckpointDir().isDefined() and wave % every == 0 else df.persist()
+    return cut(df) if wave % every == 0 else df.persist()
 
 
 def sweep(graph: UncertainGraph, queries: DataFrame, max_hops: int, bound: str = "min", every: int = 4) -> DataFrame:
