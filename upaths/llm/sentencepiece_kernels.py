@@ -17,9 +17,11 @@ IN = {0x20: SPACE, 0x2581: LITERAL}
 #: Score of what cannot be, and the loss where there is no second way.
 NEVER, NONE = -(2**50), 2**50
 #: Chunks longer than this are searched one by one; texts are taken in slices of about so many characters.
-LONG, SLICE = 48, 2_000_000
+LONG, SLICE = 48, 1_000_000
 #: Chunks whose segmentation is remembered.
-CACHE = 300_000
+CACHE = 100_000
+#: Characters that one block of arrays holds.
+BLOCK = 150_000
 BASE = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -156,7 +158,7 @@ def scan_many(v: Vocabulary, chunks: list[str]) -> list[tuple[bytes, int]]:
     at = 0
     while at < len(order):
         upto, chars = at, 0
-        while upto < len(order) and (upto == at or chars < 400_000):
+        while upto < len(order) and (upto == at or chars < BLOCK):
             chars += len(chunks[order[upto]])
             upto += 1
         part = order[at:upto]

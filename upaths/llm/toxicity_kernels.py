@@ -27,7 +27,7 @@ def units(word: str) -> list[str]:
 class Scores(dict):
     """word -> score: that of the longest unit which speaks, or the default. Remembers words, up to a bound."""
 
-    LIMIT = 1_000_000
+    LIMIT = 200_000
 
     def __init__(self, table: dict, default: float, shift: float = 0.0):
         super().__init__()
