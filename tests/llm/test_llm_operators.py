@@ -31,7 +31,7 @@ def test_line_dedup(docs, empty):
 
 def test_suffix_removal_keeps_the_first(spark, docs, empty):
     rows = {r.doc_id: r for r in suffix.remove_repeats(docs).collect()}
-    assert rows[6].n_bytes == 0 and rows[9].n_spans == 1 and rows[9].n_bytes - rows[9].n_removed == 104
+    assert rows[6].n_bytes == 0 and rows[9].n_spans == 1 and rows[9].n_bytes - rows[9].n_removed == len("word ")
     assert rows[8].n_removed == 0  # repeated rows are one document
     passage = "".join(chr(97 + (i * i) % 26) for i in range(140))
     twice = spark.createDataFrame([(2, "b" + passage), (1, passage + "a"), (3, passage[:99])], "doc_id long, text string")
