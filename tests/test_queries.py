@@ -12,8 +12,8 @@ EXAMPLES = [f"fig1_example{i}" for i in range(1, 11)]
 
 def rows(df):
     cols = sorted(df.columns)
-    flat = lambda v: round(float(v), 6) + 0.0 if isinstance(v, float) else v
-    return sorted(tuple(flat(v) for v in r) for r in df[cols].itertuples(index=False, name=None))
+    flat = lambda v: "null" if v is None or v != v else round(float(v), 6) + 0.0 if isinstance(v, float) else v
+    return sorted((tuple(flat(v) for v in r) for r in df[cols].itertuples(index=False, name=None)), key=repr)
 
 
 @pytest.mark.parametrize("name", [*EXAMPLES, "superpath_reach", "region_array", "roads_samples_normal", "op_asof_join", "op_udtf", "op_path_filter"])
