@@ -56,6 +56,48 @@ def test_near_duplicates_leave_one_of_each_group(spark):
     assert sorted(kept, key=str) == [1, 4, None]
 
 
+def _edited(n, changes, seed=3):
+    """(id, text): an original in mid-id and n copies, each with its own words changed."""
+    import random
+
+    draw = random.Random(seed)
+    base = [f"w{i}" for i in range(400)]
+    rows = [(n // 2, " ".join(base))]
+    for i in range(n):
+        words = list(base)
+        for at in draw.sample(range(400), changes):
+            words[at] = f"x{i}y{at}"
+        rows.append((i + (i >= n // 2), " ".join(words)))
+    return rows
+
+
+def _brute_force(rows, words=5, least=0.8):
+    from upaths.llm import simhash_kernels as K
+
+    sets = [(i, set(K.shingle_hashes(t, words).tolist())) for i, t in rows]
+    root = {i: i for i, _ in rows}
+
+    def top(i):
+        while root[i] != i:
+            i = root[i]
+        return i
+
+    for n, (i, a) in enumerate(sets):
+        for j, b in sets[:n]:
+            if len(a & b) >= least * len(a | b):
+                lo, hi = sorted((top(i), top(j)))
+                root[hi] = lo
+    return {i for i in root if top(i) == i}
+
+
+def test_near_duplicates_find_an_original_in_mid_id(spark):
+    rows = _edited(120, 8) + [(1000 + i, t) for i, t in _edited(6, 60, seed=4)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    kept = {r.doc_id for r in simhash.drop_near_duplicates(df).collect()}
+    expected = _brute_force(rows)
+    assert kept == expected and 1 < len(expected) < 20
+
+
 def test_mixing(docs, empty):
     rows = mixing.mix_sources(docs).collect()
     again = mixing.mix_sources(docs).collect()

@@ -71,21 +71,26 @@ def op9_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
 #: texts of that similarity differ in at most (at 0.8 about 10 of 64 are expected).
 WORDS, SIMILARITY, BANDS, STAGE_PIVOTS, STAGE_RADIUS = 5, 0.8, 12, 32, 20
 SALT = 32
+#: Texts of a block; two blocks meet in one cell.
+STAGE_CELL = 256
 
 
 def similar_texts(docs: DataFrame, words: int = WORDS, similarity: float = SIMILARITY, bands: int = BANDS, radius: int = STAGE_RADIUS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, component_id) of the documents that are not alone: groups of texts of at least that similarity.
 
     At a similarity of 0.8, fingerprints may differ in too many bits to be found by parts that agree; candidates
-    are therefore texts that share two sampled shingles in one of the bands. A key's texts are compared with its
-    smallest and its largest id only, and pairs are discarded by their pivot distance tables before the shingle sets
-    of the survivors are compared. Texts of equal words are one node.
+    are therefore texts that share two sampled shingles in one of the bands. A key's texts are first compared with its
+    smallest and its largest id: pairs are discarded by their pivot distance tables before the shingle sets of the
+    survivors are compared. Where that leaves a key's texts in several groups, all pairs across the groups are compared
+    (across_groups). Texts of equal words are one node.
     """
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).where(F.col("doc_id").isNotNull())
     sketched = materialize(rows.mapInArrow(K.sketches(words, bands, SEED), "doc_id long, c1 long, c2 long, fp long, keys array<long>"), "sketches")
     nodes = materialize(sketched.groupBy("c1", "c2").agg(F.min("doc_id").alias("node"), F.any_value("fp").alias("fp"), F.any_value("keys").alias("keys")), "nodes")
     keyed = nodes.select("node", "fp", F.posexplode("keys").alias("band", "key"))
-    ends = keyed.groupBy("band", "key").agg(F.min(F.struct("node", "fp")).alias("lo"), F.max(F.struct("node", "fp")).alias("hi")).where(F.col("lo") != F.col("hi"))
+    members = [F.count(F.lit(1)).alias("n"), F.bit_xor(F.xxhash64("node")).alias("m1"), F.bit_xor(F.xxhash64(F.lit(1), "node")).alias("m2")]
+    ends = keyed.groupBy("band", "key").agg(F.min(F.struct("node", "fp")).alias("lo"), F.max(F.struct("node", "fp")).alias("hi"), *members).where(F.col("lo") != F.col("hi"))
+    ends = groups = materialize(ends, "groups")
     ends = ends.select("band", "key", F.explode(F.array("lo", "hi")).alias("end")).withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALT - 1))))
     met = keyed.withColumn("salt", F.pmod(F.xxhash64("node"), F.lit(SALT)).cast("int")).join(ends, ["band", "key", "salt"]).where(F.col("node") != F.col("end.node"))
     pairs = met.select(F.col("node").alias("a"), F.col("end.node").alias("b"), F.col("fp").alias("fa"), F.col("end.fp").alias("fb")).distinct()
@@ -95,10 +100,41 @@ def similar_texts(docs: DataFrame, words: int = WORDS, similarity: float = SIMIL
     one = close.join(texts.select(F.col("doc_id").alias("a"), F.col("text").alias("ta")), "a")
     two = one.join(texts.select(F.col("doc_id").alias("b"), F.col("text").alias("tb")), "b")
     links = materialize(two.select("a", "b", "ta", "tb").mapInArrow(K.verify(words, similarity), "a long, b long"), "similar")
+    roots = materialize(components(links), "near-roots")
+    links = roots.select(F.col("id").alias("a"), F.col("root").alias("b")).unionByName(across_groups(rows, keyed.select("node", "band", "key"), groups, roots, words, similarity))
     copies = sketched.join(nodes.select("c1", "c2", "node"), ["c1", "c2"]).where(F.col("doc_id") != F.col("node")).select(F.col("doc_id").alias("a"), F.col("node").alias("b"))
     return components(links.unionByName(copies)).select(F.col("id").alias("doc_id"), F.col("root").alias("component_id"))
 
 
+def across_groups(rows: DataFrame, keyed: DataFrame, groups: DataFrame, roots: DataFrame, words: int, similarity: float, cell: int = STAGE_CELL) -> DataFrame:
+    """Links (a, b) between texts of one key that are not in one group yet, so that no candidate pair stays untested.
+
+    Keys of up to three texts are done: each pair there has the smallest or the largest id. Keys of the same texts are
+    one. Of the others, the texts of the key's largest group (main) and the rest are cut into blocks by hash; each
+    block of the rest meets each block of both, as a cell of one task. Main texts do not meet each other.
+    """
+    wide = groups.where(F.col("n") > 3).groupBy("n", "m1", "m2").agg(F.min(F.struct("band", "key")).alias("at")).select("at.*")
+    met = keyed.join(wide, ["band", "key"]).join(roots, F.col("node") == F.col("id"), "left").select("band", "key", "node", F.coalesce("root", "node").alias("root"))
+    met = materialize(met, "met")
+    sized = met.groupBy("band", "key", "root").agg(F.count(F.lit(1)).alias("n"))
+    cut = sized.groupBy("band", "key").agg(F.max(F.struct("n", "root")).alias("main"), F.sum("n").alias("n")).where(F.col("n") > F.col("main.n"))
+    blocks = lambda n: F.ceil(n / F.lit(cell)).cast("int")
+    cut = cut.select("band", "key", F.col("main.root").alias("main"), blocks(F.col("main.n")).alias("n_main"), blocks(F.col("n") - F.col("main.n")).alias("n_rest"))
+    both = met.join(cut, ["band", "key"])
+    is_main = F.col("root") == F.col("main")
+    both = both.withColumn("block", F.pmod(F.xxhash64(F.lit(2), "node"), F.when(is_main, F.col("n_main")).otherwise(F.col("n_rest"))).cast("int"))
+    pair = lambda i, j: F.struct(i.alias("i"), j.alias("j"))
+    rest_blocks, main_blocks = F.sequence(F.lit(0), F.col("n_rest") - 1), F.sequence(F.lit(0), F.col("n_main") - 1)
+    of_main = F.transform(rest_blocks, lambda x: pair(x, -1 - F.col("block")))
+    of_rest = F.concat(F.transform(main_blocks, lambda x: pair(F.col("block"), -1 - x)), F.transform(rest_blocks, lambda x: pair(F.least("block", x), F.greatest("block", x))))
+    dealt = both.withColumn("at", F.explode(F.when(is_main, of_main).otherwise(of_rest)))
+    dealt = materialize(dealt.select(F.xxhash64("band", "key", "at.i", "at.j").alias("cell"), "node", "root"), "dealt")
+    asked = dealt.select(F.col("node").alias("doc_id")).distinct()
+    texts = rows.join(asked, "doc_id", "left_semi").dropDuplicates(["doc_id"]).select(F.col("doc_id").alias("node"), "text")
+    celled = dealt.join(texts, "node").select("cell", "node", "root", "text").repartition("cell").sortWithinPartitions("cell", "node")
+    return materialize(celled.mapInPandas(K.similar_sorted(words, similarity), "a long, b long"), "across")
+
+
 def drop_near_duplicates(docs: DataFrame, words: int = WORDS, similarity: float = SIMILARITY) -> DataFrame:
     """The rows of docs without the documents of a group but its smallest id. Rows of a null id stay; repeated rows
     of one id are one document and stay or go together."""

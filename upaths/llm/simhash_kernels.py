@@ -11,6 +11,8 @@ import xxhash
 
 WORD = re.compile(rb"[^\x20\x09-\x0D]+")
 LOWER = bytes.maketrans(b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"abcdefghijklmnopqrstuvwxyz")
+#: Columns of a block of set memberships that are multiplied at once.
+COLUMNS = 4096
 
 
 def shingle_hashes(text: str | None, k: int) -> np.ndarray:
@@ -245,3 +247,48 @@ def verify(k: int, least: float):
             yield pa.RecordBatch.from_arrays([batch.column("a").filter(mask), batch.column("b").filter(mask)], names=["a", "b"])
 
     return run
+
+
+def shared_counts(sets: list[np.ndarray]) -> np.ndarray:
+    """How many values each two of the sets (sorted, without repeats) share, by products of blocks of columns."""
+    n, both = len(sets), np.zeros((len(sets), len(sets)), np.int64)
+    _, column, count = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
+    who = np.repeat(np.arange(n), [len(s) for s in sets])
+    common = count[column] > 1  # a value of one set only is shared by no two
+    column, who = (np.cumsum(count > 1) - 1)[column[common]], who[common]
+    order = np.argsort(column, kind="stable")
+    column, who = column[order], who[order]
+    for at in range(0, int(column[-1]) + 1 if len(column) else 0, COLUMNS):
+        part = slice(*np.searchsorted(column, [at, at + COLUMNS]))
+        x = np.zeros((n, COLUMNS), np.float32)
+        x[who[part], column[part] - at] = 1
+        both += (x @ x.T).astype(np.int64)
+    return both
+
+
+def similar_sorted(k: int, least: float):
+    """Rows (cell, node, root, text), partitions sorted by cell -> links (a, b): each two texts of a cell that are not
+    of one root yet are compared exactly; those of at least that similarity are joined as stars."""
+
+    def run(frames):
+        held = None
+        for frame in frames:
+            frame = frame if held is None else pd.concat([held, frame], ignore_index=True)
+            if len(frame):
+                last = frame["cell"] == frame["cell"].iloc[-1]
+                held = frame[last]
+                yield from _links(frame[~last])
+        if held is not None:
+            yield from _links(held)
+
+    def _links(frame):
+        for _, part in frame.groupby("cell", sort=False):
+            node, root = part["node"].to_numpy(), part["root"].to_numpy()
+            sets = [np.unique(shingle_hashes(t, k)) for t in part["text"]]
+            size, both = np.array([len(s) for s in sets]), shared_counts(sets)
+            near = (both >= least * (size[:, None] + size[None, :] - both)) & (root[:, None] != root[None, :])
+            top = stars(len(node), [np.nonzero(np.triu(near, 1))])
+            moved = top != np.arange(len(node))
+            yield pd.DataFrame({"a": node[moved], "b": node[top[moved]]})
+
+    return run
