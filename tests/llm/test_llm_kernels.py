@@ -142,3 +142,19 @@ def test_every_string_has_one_sample_at_the_same_offset():
         cover[d] |= set(range(p - lo, p + hi - 99))
     assert cover[0] == set(range(len(a) - 99)) and cover[1] == set(range(len(b) - 99))
     assert len(set(digit[doc == 0]) & set(digit[doc == 1])) >= 3
+
+
+def test_pivot_counts_discard_no_similar_pair():
+    import pyarrow as pa
+
+    draw = np.random.default_rng(5)
+    rows, similar = [], []
+    for n in (1, 5, 50, 400, 30_000):
+        for share in (0.0, 0.05, 0.105, 0.11, 0.12, 0.5):
+            a = np.unique(draw.integers(0, 2**63, n, dtype=np.uint64))
+            b = np.unique(np.concatenate([a[int(share * len(a)) :], draw.integers(0, 2**63, int(share * len(a)), dtype=np.uint64)]))
+            both = len(np.intersect1d(a, b))
+            similar.append(both >= 0.8 * (len(a) + len(b) - both))
+            rows.append({"a": len(rows), "b": 0, "na": len(a), "nb": len(b), "ca": simhash_kernels.pivot_counts(a, 64).tobytes(), "cb": simhash_kernels.pivot_counts(b, 64).tobytes()})
+    (kept,) = simhash_kernels.discard(0.8)([pa.RecordBatch.from_pylist(rows)])
+    assert set(np.flatnonzero(similar)) <= set(kept.column("a").to_pylist()) and kept.num_rows < len(rows)

@@ -98,6 +98,16 @@ def test_near_duplicates_find_an_original_in_mid_id(spark):
     assert kept == expected and 1 < len(expected) < 20
 
 
+def test_near_duplicates_of_equal_shingles_with_other_repeats(spark):
+    line = " ".join(f"line{i}" for i in range(12))
+    rows = []
+    for i in range(12):
+        own = " ".join(f"d{i}w{j}" for j in range(300))
+        rows += [(2 * i, " ".join([own, line, line])), (2 * i + 1, " ".join([own, *[line] * 40]))]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    assert {r.doc_id for r in simhash.drop_near_duplicates(df).collect()} == set(range(0, 24, 2))
+
+
 def test_mixing(docs, empty):
     rows = mixing.mix_sources(docs).collect()
     again = mixing.mix_sources(docs).collect()

@@ -67,34 +67,34 @@ def op9_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-#: Corpus stage: words of a shingle, least similarity, blocking keys a text, pivots, and the fingerprint bits that
-#: texts of that similarity differ in at most (at 0.8 about 10 of 64 are expected).
-WORDS, SIMILARITY, BANDS, STAGE_PIVOTS, STAGE_RADIUS = 5, 0.8, 12, 32, 20
+#: Corpus stage: words of a shingle, least similarity, blocking keys a text, and pivots.
+WORDS, SIMILARITY, BANDS, STAGE_PIVOTS = 5, 0.8, 12, 64
 SALT = 32
 #: Texts of a block; two blocks meet in one cell.
 STAGE_CELL = 256
 
 
-def similar_texts(docs: DataFrame, words: int = WORDS, similarity: float = SIMILARITY, bands: int = BANDS, radius: int = STAGE_RADIUS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def similar_texts(docs: DataFrame, words: int = WORDS, similarity: float = SIMILARITY, bands: int = BANDS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, component_id) of the documents that are not alone: groups of texts of at least that similarity.
 
     At a similarity of 0.8, fingerprints may differ in too many bits to be found by parts that agree; candidates
     are therefore texts that share two sampled shingles in one of the bands. A key's texts are first compared with its
-    smallest and its largest id: pairs are discarded by their pivot distance tables before the shingle sets of the
-    survivors are compared. Where that leaves a key's texts in several groups, all pairs across the groups are compared
+    smallest and its largest id: pairs that their pivot tables prove to be below the similarity are discarded before
+    the shingle sets of the others are compared. Where that leaves a key's texts in several groups, all pairs across the groups are compared
     (across_groups). Texts of equal words are one node.
     """
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).where(F.col("doc_id").isNotNull())
-    sketched = materialize(rows.mapInArrow(K.sketches(words, bands, SEED), "doc_id long, c1 long, c2 long, fp long, keys array<long>"), "sketches")
-    nodes = materialize(sketched.groupBy("c1", "c2").agg(F.min("doc_id").alias("node"), F.any_value("fp").alias("fp"), F.any_value("keys").alias("keys")), "nodes")
-    keyed = nodes.select("node", "fp", F.posexplode("keys").alias("band", "key"))
+    sketched = materialize(rows.mapInArrow(K.sketches(words, bands, STAGE_PIVOTS, SEED), "doc_id long, c1 long, c2 long, size long, counts binary, keys array<long>"), "sketches")
+    nodes = materialize(sketched.groupBy("c1", "c2").agg(F.min("doc_id").alias("node"), F.any_value("size").alias("size"), F.any_value("counts").alias("counts"), F.any_value("keys").alias("keys")), "nodes")
+    keyed = nodes.select("node", "size", "counts", F.posexplode("keys").alias("band", "key"))
     members = [F.count(F.lit(1)).alias("n"), F.bit_xor(F.xxhash64("node")).alias("m1"), F.bit_xor(F.xxhash64(F.lit(1), "node")).alias("m2")]
-    ends = keyed.groupBy("band", "key").agg(F.min(F.struct("node", "fp")).alias("lo"), F.max(F.struct("node", "fp")).alias("hi"), *members).where(F.col("lo") != F.col("hi"))
+    ends = keyed.groupBy("band", "key").agg(F.min(F.struct("node", "size", "counts")).alias("lo"), F.max(F.struct("node", "size", "counts")).alias("hi"), *members).where(F.col("lo") != F.col("hi"))
     ends = groups = materialize(ends, "groups")
     ends = ends.select("band", "key", F.explode(F.array("lo", "hi")).alias("end")).withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALT - 1))))
     met = keyed.withColumn("salt", F.pmod(F.xxhash64("node"), F.lit(SALT)).cast("int")).join(ends, ["band", "key", "salt"]).where(F.col("node") != F.col("end.node"))
-    pairs = met.select(F.col("node").alias("a"), F.col("end.node").alias("b"), F.col("fp").alias("fa"), F.col("end.fp").alias("fb")).distinct()
-    close = materialize(pairs.mapInArrow(K.discard(radius, STAGE_PIVOTS, SEED), "a long, b long"), "close")
+    pairs = met.select(F.col("node").alias("a"), F.col("end.node").alias("b"), F.col("size").alias("na"), F.col("end.size").alias("nb"), F.col("counts").alias("ca"), F.col("end.counts").alias("cb"))
+    pairs = pairs.dropDuplicates(["a", "b"])
+    close = materialize(pairs.mapInArrow(K.discard(similarity), "a long, b long"), "close")
     asked = close.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
     texts = materialize(rows.join(asked, "doc_id", "left_semi").dropDuplicates(["doc_id"]), "asked")
     one = close.join(texts.select(F.col("doc_id").alias("a"), F.col("text").alias("ta")), "a")

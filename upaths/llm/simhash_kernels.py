@@ -13,6 +13,8 @@ WORD = re.compile(rb"[^\x20\x09-\x0D]+")
 LOWER = bytes.maketrans(b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"abcdefghijklmnopqrstuvwxyz")
 #: Columns of a block of set memberships that are multiplied at once.
 COLUMNS = 4096
+#: Shingle sets of texts that are kept for the next pairs of a batch.
+HELD = 256
 
 
 def shingle_hashes(text: str | None, k: int) -> np.ndarray:
@@ -192,43 +194,54 @@ def link_sorted(radius: int, n_pivots: int, seed: int):
     return run
 
 
-def sketches(k: int, bands: int, seed: int):
-    """(doc_id, text) -> class hash of the words, fingerprint, and one blocking key a band, of two sampled shingles."""
+def pivot_counts(hashes: np.ndarray, n_pivots: int) -> np.ndarray:
+    """How many of a set's hashes each pivot holds; the pivots are disjoint sets that the hashes are dealt to. Counts
+    of over 255 are 255: that brings two counts no further apart."""
+    return np.minimum(np.bincount((hashes >> np.uint64(32)).astype(np.int64) % n_pivots, minlength=n_pivots), 255).astype(np.uint8)
+
+
+def sketches(k: int, bands: int, n_pivots: int, seed: int):
+    """(doc_id, text) -> class hash of the words, number of shingles, pivot counts, and one blocking key a band, of two
+    sampled shingles; shingles count once."""
     salt = splitmix(4 * bands, seed).reshape(2, bands, 2)
 
     def run(batches):
         for batch in batches:
-            rows = ([], [], [], [])
+            rows = ([], [], [], [], [])
             for text in batch.column("text").to_pylist():
                 raw = b" ".join(WORD.findall((text or "").encode("utf-8", "surrogatepass").translate(LOWER)))
                 whole = xxhash.xxh128_intdigest(raw, 1)
                 rows[0].append((whole >> 64) - 2**63)
                 rows[1].append((whole & (2**64 - 1)) - 2**63)
-                hashes = shingle_hashes(text, k)
-                rows[2].append(int(np.uint64(fingerprint(hashes)).view(np.int64)))
+                hashes = np.unique(shingle_hashes(text, k))
+                rows[2].append(len(hashes))
+                rows[3].append(pivot_counts(hashes, n_pivots).tobytes())
                 if not len(hashes):
-                    rows[3].append([])
+                    rows[4].append([])
                     continue
-                hashes = np.unique(hashes)
                 with np.errstate(over="ignore"):
                     keys = [((hashes ^ salt[0, b, 0]) * (salt[1, b, 0] | np.uint64(1))).min() * np.uint64(3) ^ ((hashes ^ salt[0, b, 1]) * (salt[1, b, 1] | np.uint64(1))).min() ^ salt[0, b, 0] for b in range(bands)]
-                rows[3].append(np.array(keys, np.uint64).view(np.int64).tolist())
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), *(pa.array(c, t) for c, t in zip(rows, (pa.int64(), pa.int64(), pa.int64(), pa.list_(pa.int64()))))], names=["doc_id", "c1", "c2", "fp", "keys"])
+                rows[4].append(np.array(keys, np.uint64).view(np.int64).tolist())
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), *(pa.array(c, t) for c, t in zip(rows, (pa.int64(), pa.int64(), pa.int64(), pa.binary(), pa.list_(pa.int64()))))], names=["doc_id", "c1", "c2", "size", "counts", "keys"])
 
     return run
 
 
-def discard(radius: int, n_pivots: int, seed: int):
-    """Candidate rows (a, b, fa, fb): those stay whose distances to every pivot differ by the radius at most, and that
-    are themselves within the radius."""
-    pivots = splitmix(n_pivots, seed)
+def discard(least: float):
+    """Candidate rows (a, b, na, nb, ca, cb) of sizes and pivot counts: only pairs that are surely below the similarity go.
+
+    A shingle of one set only changes the count of one pivot by one, so the sets differ in d shingles at least, d the
+    sum over the pivots of the differences of the counts. Then they share (na + nb - d) / 2 at most.
+    """
 
     def run(batches):
         for batch in batches:
-            fa, fb = (batch.column(c).to_numpy(zero_copy_only=False).view(np.uint64) for c in ("fa", "fb"))
-            keep = np.abs(pivot_table(fa, pivots) - pivot_table(fb, pivots)).max(1, initial=0) <= radius
-            keep &= np.bitwise_count(fa ^ fb) <= radius
-            yield pa.RecordBatch.from_arrays([batch.column("a").filter(pa.array(keep)), batch.column("b").filter(pa.array(keep))], names=["a", "b"])
+            na, nb = (batch.column(c).to_numpy(zero_copy_only=False) for c in ("na", "nb"))
+            ca, cb = (np.array([np.frombuffer(r, np.uint8) for r in batch.column(c).to_pylist()], np.int16).reshape(len(na), -1) for c in ("ca", "cb"))
+            d = np.maximum(np.abs(ca - cb).sum(1, dtype=np.int64), np.abs(na - nb))
+            both = (na + nb - d) // 2
+            keep = pa.array(both >= least * (na + nb - both))
+            yield pa.RecordBatch.from_arrays([batch.column("a").filter(keep), batch.column("b").filter(keep)], names=["a", "b"])
 
     return run
 
@@ -238,9 +251,14 @@ def verify(k: int, least: float):
 
     def run(batches):
         for batch in batches:
-            keep = []
-            for ta, tb in zip(batch.column("ta").to_pylist(), batch.column("tb").to_pylist()):
-                x, y = np.unique(shingle_hashes(ta, k)), np.unique(shingle_hashes(tb, k))
+            keep, held = [], {}
+            for pair in zip(batch.column("ta").to_pylist(), batch.column("tb").to_pylist()):
+                for t in pair:
+                    if t not in held:
+                        if len(held) >= HELD:
+                            held.clear()
+                        held[t] = np.unique(shingle_hashes(t, k))
+                x, y = (held[t] if t in held else np.unique(shingle_hashes(t, k)) for t in pair)
                 both = len(np.intersect1d(x, y, assume_unique=True))
                 keep.append(both >= least * (len(x) + len(y) - both))
             mask = pa.array(keep, pa.bool_())
