@@ -132,6 +132,25 @@ def test_graph_index_finds_nearly_all_links():
     assert got <= want and len(got) >= 0.99 * len(want)
 
 
+def test_links_are_found_where_the_graph_does_not_lead_or_audits_fail():
+    draw = np.random.default_rng(4)
+    x = hnsw_kernels.unit(np.repeat(draw.normal(size=(300, 24)), 4, axis=0) + 0.02 * draw.normal(size=(1200, 24)))
+    want = set(zip(*(a.tolist() for a in np.nonzero(x @ x.T >= 0.95))))
+
+    def pairs(graph):
+        out = [p for i, j in hnsw_kernels.found_pairs(graph, x, x, 0.95) for p in zip(i.tolist(), j.tolist())]
+        assert len(out) == len(set(out))
+        return set(out)
+
+    cut = hnsw_kernels.Graph(x)
+    for layer in cut.links:
+        layer[layer >= 1000] = -1
+    assert pairs(cut) == want
+    blind = hnsw_kernels.Graph(x)
+    blind.search = lambda q, ef: (np.full((len(q), ef), -1, np.int32), np.full((len(q), ef), -2, np.float32))
+    assert pairs(blind) == want
+
+
 def test_every_string_has_one_sample_at_the_same_offset():
     r = np.random.default_rng(1)
     core = bytes(r.integers(97, 101, 300, dtype=np.uint8))

@@ -36,8 +36,8 @@ def near_duplicates(vectors: DataFrame, cosine: float = COSINE, id_col: str = "v
 
     Equal vectors are one class: its members link with each other and alike with others, without being paired. Each
     shard of the classes gets a graph index; each block of classes is searched in every shard, and its beam is doubled
-    until the links found for audited queries match an exact scan; a beam that is full of links is replaced by an
-    exact scan of that shard. Cosines are verified in double precision. Tasks return counts and stars, never pairs.
+    until the links found for audited queries match an exact scan; a beam that is full of links, and a block whose
+    audit fails at the widest beam, is replaced by an exact scan of that shard. Cosines are verified in double precision. Tasks return counts and stars, never pairs.
 
     Vectors that are null, empty, zero, or hold null or non-finite components link with nothing, nor do null ids.
     Vectors of different lengths never link. Rows repeated with the same id count once. Empty tables give no rows.

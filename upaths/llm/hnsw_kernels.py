@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import logging
 import pickle
 
 import numpy as np
@@ -13,6 +14,8 @@ from upaths.llm.simhash_kernels import stars
 M, EF_BUILD, STEP = 12, 48, 4
 #: Vectors searched together, queries audited against an exact scan, recall that an audit must show, first and last beam.
 QUERIES, AUDIT, RECALL, EF, EF_MAX = 512, 48, 0.995, 32, 512
+#: Nodes of a block of an exact scan.
+SCAN = 8192
 NOT = np.int32(-1)
 
 
@@ -146,6 +149,17 @@ class Graph:
                 fresh[r[mine], j * links.shape[1] : (j + 1) * links.shape[1]] = links[ids[live[r[mine]], c[mine]]]
         return ids, sims
 
+    def hidden(self) -> np.ndarray:
+        """Marks the nodes that no ground links lead to from the entry."""
+        out = np.ones(len(self.x), bool)
+        front = np.zeros(1, np.int64)
+        while len(front):
+            out[front] = False
+            to = np.unique(self.links[0][front])
+            to = to[to >= 0]
+            front = to[out[to]]
+        return out
+
     def search(self, q: np.ndarray, ef: int) -> tuple[np.ndarray, np.ndarray]:
         entry = np.zeros((len(q), 1), np.int32)
         for k in range(len(self.links) - 1, 0, -1):
@@ -169,28 +183,64 @@ def build(key: tuple, frame: pd.DataFrame) -> pd.DataFrame:
     return pd.DataFrame({"dim": [key[0]], "shard": [key[1]], "index": [blob]})
 
 
+def scan(q: np.ndarray, exact: np.ndarray, least: float):
+    """Yields (query index, node index) of all cosines >= least, by products of blocks of nodes."""
+    for at in range(0, len(exact), SCAN):
+        i, j = np.nonzero(q @ exact[at : at + SCAN].T >= least)
+        yield i, at + j
+
+
+def spread(rows: np.ndarray) -> np.ndarray:
+    return rows[np.linspace(0, len(rows) - 1, min(AUDIT, len(rows))).astype(int)]
+
+
 def found_pairs(graph: Graph, exact: np.ndarray, q: np.ndarray, least: float):
-    """Yields (query index, node index) of cosines >= least: beam search, widened until the block's audit passes."""
+    """Yields (query index, node index) of cosines >= least: beam search, widened until the block's audits pass.
+
+    Audited are queries of the block, those among them with links, and vectors of the shard itself (probes), which have
+    themselves as a link at least. A block whose audits still fail at the widest beam is scanned exactly, as are nodes
+    that no links lead to.
+    """
     n = len(exact)
+    hidden = graph.hidden()
+    unseen, probes = np.flatnonzero(hidden), exact[spread(np.arange(n))]
     for at in range(0, len(q), QUERIES):
         part = q[at : at + QUERIES]
-        audit = np.linspace(0, len(part) - 1, min(AUDIT, len(part))).astype(int)
-        truth = part[audit] @ exact.T >= least
+        asked, audits = np.concatenate([part, probes]), None
         ef = min(EF, n)
         while True:
-            ids, sims = graph.search(part.astype(np.float32), ef)
+            ids, sims = graph.search(asked.astype(np.float32), ef)
             near = (sims >= least - 1e-4) & (ids >= 0)
-            hit = sum(int(truth[j, ids[i][near[i]]].sum()) for j, i in enumerate(audit))
             full = near[:, -1]  # the beam may have ended among links
-            if hit >= RECALL * truth.sum() - 1e-9 or ef >= min(n, EF_MAX):
+            if audits is None:
+                drawn = np.union1d(spread(np.arange(len(part))), spread(np.flatnonzero(near[: len(part)].any(1))))
+                audits = []
+                for rows in (drawn, np.arange(len(part), len(asked))):
+                    truth = np.zeros((len(rows), n), bool)
+                    for i, j in scan(asked[rows], exact, least):
+                        truth[i, j] = True
+                    truth[:, unseen] = False
+                    audits.append((rows, truth))
+            passed = True
+            for rows, truth in audits:  # full beams count as right, as they are scanned below
+                hit = sum(int(truth[k].sum() if full[i] else truth[k, ids[i][near[i]]].sum()) for k, i in enumerate(rows))
+                passed &= hit >= RECALL * truth.sum() - 1e-9
+            if passed or ef >= min(n, EF_MAX):
                 break
-            if full[audit].any() and hit + truth[full[audit]].sum() >= RECALL * truth.sum():
-                break  # only full beams miss links, and those are scanned below
             ef = min(n, 2 * ef)
+        if not passed:
+            logging.getLogger(__name__).warning("audit failed at a beam of %d: %d queries scanned over %d vectors", ef, len(part), n)
+            for i, j in scan(part, exact, least):
+                yield at + i, j
+            continue
+        near, full = near[: len(part)], full[: len(part)]
         i, c = np.nonzero(near & ~full[:, None])
         j = ids[i, c]
-        good = np.einsum("nd,nd->n", part[i], exact[j]) >= least
+        good = (np.einsum("nd,nd->n", part[i], exact[j]) >= least) & ~hidden[j]
         yield at + i[good], j[good].astype(np.int64)
+        few = np.flatnonzero(~full)
+        for i, j in scan(part[few], exact[unseen], least):
+            yield at + few[i], unseen[j]
         for k in np.flatnonzero(full):  # more links than the beam holds: an exact scan of the shard
             j = np.flatnonzero(exact @ part[k] >= least)
             yield np.full(len(j), at + k), j
