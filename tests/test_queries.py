@@ -41,3 +41,21 @@ def test_edge_text_and_graph_files(spark, tmp_path):
     assert [tuple(r)[1:] for r in read_edges(spark, "csv", str(tmp_path / "e.csv")).collect()] == [(1, 2, 9)]
     save_graph(worked_example(spark), str(tmp_path / "g"), 1)
     assert load_graph(spark, str(tmp_path / "g"), 1, joints=True).samples.count() == 18
+
+
+def test_threshold_is_whole_or_refused_whatever_the_plan(spark, monkeypatch):
+    from upaths.operators import search as S
+    from upaths.plans import queries as Q
+    from upaths.plans.driver_methods import mesh_query
+    from upaths.sources import graphs as G
+
+    graph, asked, hops = G.nation_mesh(spark, "/root/testdata/sf0.001"), mesh_query(spark), []
+    local, sweep = Q.threshold(graph, asked), S.sweep
+    want = {(r.qid, r.path, r.hops, r["rank"], r.complete, round(r.reach, 9)) for r in local.collect()}
+    monkeypatch.setattr(S, "LOCAL_BYTES", 0)
+    monkeypatch.setattr(S, "sweep", lambda g, q, max_hops=None, *a: hops.append(max_hops) or sweep(g, q, max_hops, *a))
+    far = Q.threshold(graph, asked)
+    assert far.columns == local.columns and hops == [None]
+    assert {(r.qid, r.path, r.hops, r["rank"], r.complete, round(r.reach, 9)) for r in far.collect()} == want
+    with pytest.raises(ValueError):
+        Q.threshold(graph, asked, "bucket")

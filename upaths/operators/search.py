@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import itertools
 import pickle
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -42,12 +43,12 @@ def _tidy(df: DataFrame, wave: int, every: int) -> DataFrame:
     return cut(df) if wave % every == 0 else df.persist()
 
 
-def sweep(graph: UncertainGraph, queries: DataFrame, max_hops: int, bound: str = "min", every: int = 4) -> DataFrame:
+def sweep(graph: UncertainGraph, queries: DataFrame, max_hops: int | None = None, bound: str = "min", every: int = 4) -> DataFrame:
     """Threshold queries: (qid, path, hops, reach) by a level-synchronous sweep.
 
     A prefix lives on if the mass that can still arrive within the limit reaches tau; for a fixed threshold the
     prefixes expanded are the same in any order. Cells that cannot arrive are dropped before the aggregation. The
-    driver reads one count a wave.
+    driver reads one count a wave. Without max_hops it ends when no prefix is left.
     """
     smp = graph.samples.select(F.col("eid").alias("e2"), F.col("sid").alias("s2"), F.col("x").alias("x2"), F.col("p").alias("p2"))
     arcs = graph.arcs().join(smp, F.col("eid") == F.col("e2")).select("a", "b", "e2", "s2", "x2", "p2")
@@ -60,7 +61,7 @@ def sweep(graph: UncertainGraph, queries: DataFrame, max_hops: int, bound: str =
         linked = cond.select("e", "e2", F.lit(True).alias("linked")).distinct()
     front = q.select("qid", "v", "l", "tau", F.array("u").alias("path"), F.lit(None).cast("long").alias("e"), F.lit(None).cast("int").alias("s"), F.lit(0).cast("long").alias("w"), F.lit(1.0).alias("p"))
     answers = None
-    for wave in range(max_hops):
+    for wave in itertools.count() if max_hops is None else range(max_hops):
         rows = front.join(arcs, F.element_at("path", -1) == F.col("a")).where(~F.array_contains("path", F.col("b")))
         if bound == "min":
             rows = rows.join(far, ["v", "b"])  # vertices that cannot reach the target fall out
@@ -135,7 +136,7 @@ def collect_graph(graph: UncertainGraph) -> K.LocalGraph:
     return K.LocalGraph(edges, samples, cells, graph.directed)
 
 
-def local_search(graph: UncertainGraph, queries: DataFrame, method: str = "exact", bound: str = "min", order: str = "best", t: int = 50, n: int = 500, seed: int = 42, dominance: str = "conditional", index=None, counters: bool = False, max_expansions: int = 200_000) -> DataFrame:
+def local_search(graph: UncertainGraph, queries: DataFrame, method: str = "exact", bound: str = "min", order: str = "best", t: int = 50, n: int = 500, seed: int = 42, dominance: str = "conditional", index=None, counters: bool = False, max_expansions: int | None = 200_000) -> DataFrame:
     """Answers of each query (or its counters), searched in parallel: one query is one group over a broadcast graph."""
     import pandas as pd
 

@@ -40,32 +40,39 @@ def _kind(queries: DataFrame, kind: str) -> DataFrame:
     return queries.withColumn("kind", F.lit(kind))
 
 
-def threshold(graph: UncertainGraph, queries: DataFrame, method: str = "exact", bound: str = "combined", order: str = "best", certify: bool = False, max_hops: int = 64, **options) -> DataFrame:
+def threshold(graph: UncertainGraph, queries: DataFrame, method: str = "exact", bound: str = "combined", order: str = "best", certify: bool = False, max_hops: int | None = None, **options) -> DataFrame:
     """(qid, path, hops, reach, ...): all paths that keep the limit with probability tau at least.
 
-    certify: bucket answers whose interval holds tau are computed exactly before they are decided.
+    certify: bucket answers whose interval holds tau are computed exactly before they are decided. Graphs too large for
+    the local plan have exact distributions only; another method is refused there. No plan stops before it is through,
+    unless max_hops or max_expansions ask for it.
     """
+    options = {"max_expansions": None} | options
     plan = choose(graph, method, bound)
     if plan.where == "distributed":
-        return S.sweep(graph, queries, max_hops).select("qid", pmf.path_text(F.col("path")).alias("path"), "hops", "reach")
+        if method != "exact":
+            raise ValueError(f"{plan.reason}: no distributed plan with {method} distributions")
+        rank = F.row_number().over(Window.partitionBy("qid").orderBy(F.desc(F.round("reach", 9)), "hops", "path"))
+        found = S.sweep(graph, queries, max_hops)
+        return found.select("qid", pmf.path_text(F.col("path")).alias("path"), "hops", "reach", F.lit(None).cast("long").alias("q_weight"), rank.alias("rank"), F.lit(max_hops is None).alias("complete"))
     found = S.local_search(graph, _kind(queries, "th"), method, bound, order, **options)
     if method == "bucket" and certify:
         slack = 1.0 / (2 * options.get("t", 50))
         wide = queries.withColumn("tau", F.greatest(F.lit(1e-9), F.col("tau") - slack * 64))
         near = S.local_search(graph, _kind(wide, "th"), "bucket", bound, order, **options)
-        exact = S.local_search(graph, _kind(queries, "th"), "exact", bound, order)
+        exact = S.local_search(graph, _kind(queries, "th"), "exact", bound, order, max_expansions=options["max_expansions"])
         found = near.select("qid", "path").join(exact, ["qid", "path"]).unionByName(found.join(near, ["qid", "path"], "left_anti"))
     return found
 
 
 def topk_by_probability(graph: UncertainGraph, queries: DataFrame, method: str = "exact", bound: str = "combined", order: str = "best", **options) -> DataFrame:
     """The k paths most likely to keep the limit."""
-    return S.local_search(graph, _kind(queries, "wt"), method, bound, order, **options)
+    return S.local_search(graph, _kind(queries, "wt"), method, bound, order, **({"max_expansions": None} | options))
 
 
 def topk_by_weight(graph: UncertainGraph, queries: DataFrame, method: str = "exact", bound: str = "combined", order: str = "best", **options) -> DataFrame:
     """The k paths with the smallest weight kept with probability tau."""
-    return S.local_search(graph, _kind(queries, "pt"), method, bound, order, **options)
+    return S.local_search(graph, _kind(queries, "pt"), method, bound, order, **({"max_expansions": None} | options))
 
 
 def compare_paths(observed: DataFrame, limits: list[int]) -> DataFrame:
