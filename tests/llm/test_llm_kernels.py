@@ -82,11 +82,10 @@ def test_n_best_is_exact_and_decoding_returns_the_text():
     assert sentencepiece_kernels.chunks_of(v, "") == sentencepiece_kernels.chunks_of(v, None) == []
 
 
-def test_adpcm_blocks_equal_a_scalar_decoder():
-    data = bytes(np.random.default_rng(2).integers(0, 256, 192 * 3, dtype=np.uint8))
-    out = []
-    for b in range(3):
-        raw = data[192 * b : 192 * (b + 1)]
+def _scalar_adpcm(coded):
+    out, size = [], audio_kernels.CODED
+    for at in range(0, len(coded), size):
+        raw = coded[at : at + size]
         value, index = int.from_bytes(raw[:2], "little", signed=True), min(88, raw[2])
         out.append(value)
         for byte in raw[4:]:
@@ -97,16 +96,47 @@ def test_adpcm_blocks_equal_a_scalar_decoder():
                 value = max(-32768, min(32767, value - move if code & 8 else value + move))
                 index = max(0, min(88, index + int(audio_kernels.INDEX_MOVES[code & 7])))
                 out.append(value)
-    assert audio_kernels.decode_adpcm(data).tolist() == out
+    return out
+
+
+def test_adpcm_blocks_equal_a_scalar_decoder():
+    coded = bytes(np.random.default_rng(2).integers(0, 256, audio_kernels.CODED * 3, dtype=np.uint8))
+    assert audio_kernels.decode_adpcm(coded).tolist() == _scalar_adpcm(coded)
 
 
 @pytest.mark.parametrize("codec", ["mulaw", "alaw", "ima_adpcm"])
 def test_wav_round_trip(codec):
-    data = bytes(range(192))
-    assert audio_kernels.from_wav(audio_kernels.to_wav(codec, data)) == (codec, 8000, data)
+    data = bytes(range(192)) * 3
+    coded = audio_kernels.wrap(codec, data)
+    assert audio_kernels.unwrap(codec, coded) == data
+    assert audio_kernels.from_wav(audio_kernels.to_wav(codec, coded)) == (codec, 8000, coded)
     assert audio_kernels.encode_mulaw(audio_kernels.MULAW)[0:1] == b"\x00"
 
 
+@pytest.mark.parametrize("to", [8000, 16000, 11025, 4000])
+def test_many_sounds_expand_like_each_alone(to):
+    r = random.Random(5)
+    wavs, plain = [], []
+    for k in range(12):
+        codec = ("mulaw", "alaw", "ima_adpcm")[k % 3]
+        data = bytes(r.randrange(256) for _ in range(192 * r.randint(1, 4)))
+        coded = audio_kernels.wrap(codec, data)
+        wavs.append(audio_kernels.to_wav(codec, coded))
+        x = _scalar_adpcm(coded) if codec == "ima_adpcm" else [int((audio_kernels.MULAW if codec == "mulaw" else audio_kernels.ALAW)[b]) for b in data]
+        y = []
+        for at in range(len(x) * to // 8000):
+            i, part = divmod(at * 8000, to)
+            y.append(x[i] + (x[min(i + 1, len(x) - 1)] - x[i]) * part // to)
+        plain.append(y)
+    got = audio_kernels.expand_many(wavs, to)
+    sounds = [np.frombuffer(audio_kernels.from_wav(w)[2], "<i2").tolist() for w in got]
+    assert sounds == plain
+    said = audio_kernels.describe(np.concatenate([np.array(s, np.int16) for s in plain]), [len(s) for s in plain])
+    for text, y in zip(said, plain):
+        crossings = sum((a >= 0) != (b >= 0) for a, b in zip(y, y[1:]))
+        assert text == f"samples={len(y)};peak={max(map(abs, y))};rms={int((sum(v * v for v in y) / len(y)) ** 0.5)};crossings={crossings}"
+
+
 def test_html_keeps_the_article_only():
     page = """<html><head><title>x</title></head><body><div id="cookie-banner">We use cookies</div><header><a href=/>Site</a></header>
     <nav><ul><li>a<li>b</ul></nav><div class="layout with-sidebar"><div class="post"><h1>Title &eacute; &amp; more</h1>

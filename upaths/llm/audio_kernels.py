@@ -8,12 +8,19 @@ import zlib
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 
 RATE, TO_RATE = 8000, 16000
-#: A coded block: one predictor, one step index, one spare byte, then two samples a byte.
-BLOCK = 192
+#: Payload bytes of a block, and the header that ADPCM puts before them: predictor, step index, spare byte.
+BLOCK, HEADER = 192, 4
+CODED = HEADER + BLOCK
+#: Samples of an ADPCM block: the predictor, then two a byte.
+PER_BLOCK = 1 + 2 * BLOCK
+#: Payload bytes that are decoded, resampled and described together.
+SLICE = 1 << 20
 #: WAV format tags of the three telephony codecs (fixed values).
 TAGS = {"alaw": 6, "mulaw": 7, "ima_adpcm": 17}
+PCM = 1
 #: ADPCM step-index moves by the code's three low bits (fixed values).
 INDEX_MOVES = np.array([-1, -1, -1, -1, 2, 4, 6, 8], np.int64)
 
@@ -44,22 +51,51 @@ def alaw_table() -> np.ndarray:
 MULAW, ALAW = mulaw_table(), alaw_table()
 
 
-def decode_adpcm(data: bytes, block: int = BLOCK) -> np.ndarray:
-    """PCM of whole blocks: the loop runs over the samples of a block, numpy over all blocks at once."""
-    raw = np.frombuffer(data, np.uint8).reshape(-1, block)
-    out = np.empty((len(raw), 1 + 2 * (block - 4)), np.int16)
-    value = raw[:, 0:2].copy().view("<i2")[:, 0].astype(np.int64)
-    index = np.clip(raw[:, 2].astype(np.int64), 0, 88)
-    out[:, 0] = value
-    codes = np.empty((len(raw), 2 * (block - 4)), np.int64)
-    codes[:, 0::2], codes[:, 1::2] = raw[:, 4:] & 15, raw[:, 4:] >> 4
-    for k in range(codes.shape[1]):
-        code, step = codes[:, k], STEPS[index]
-        move = (step >> 3) + np.where(code & 4, step, 0) + np.where(code & 2, step >> 1, 0) + np.where(code & 1, step >> 2, 0)
-        value = np.clip(value + np.where(code & 8, -move, move), -32768, 32767)
-        index = np.clip(index + INDEX_MOVES[code & 7], 0, 88)
-        out[:, k + 1] = value
-    return out.reshape(-1)
+def _moves() -> tuple[np.ndarray, np.ndarray]:
+    """What a 4-bit code does at a step index, as tables over index * 16 + code: change of the sample, next index."""
+    index, code = np.divmod(np.arange(16 * len(STEPS)), 16)
+    step = STEPS[index]
+    size = (step >> 3) + np.where(code & 4, step, 0) + np.where(code & 2, step >> 1, 0) + np.where(code & 1, step >> 2, 0)
+    after = np.clip(index + INDEX_MOVES[code & 7], 0, len(STEPS) - 1)
+    return np.where(code & 8, -size, size).astype(np.int32), (after * 16).astype(np.int32)
+
+
+CHANGE, AFTER = _moves()
+
+
+def wrap(codec: str, data: bytes) -> bytes:
+    """The payload as the codec's bytes: as they are, or in ADPCM blocks that each begin at silence and the least step."""
+    if codec != "ima_adpcm":
+        return data
+    blocks = np.zeros((len(data) // BLOCK, CODED), np.uint8)
+    blocks[:, HEADER:] = np.frombuffer(data, np.uint8).reshape(-1, BLOCK)
+    return blocks.tobytes()
+
+
+def unwrap(codec: str, coded: bytes) -> bytes:
+    if codec != "ima_adpcm":
+        return coded
+    return np.frombuffer(coded, np.uint8).reshape(-1, CODED)[:, HEADER:].tobytes()
+
+
+def decode_adpcm(coded: bytes) -> np.ndarray:
+    """PCM of whole blocks, of one text or of many: the loop runs over the samples of a block, numpy over all blocks."""
+    raw = np.frombuffer(coded, np.uint8).reshape(-1, CODED)
+    value = np.ascontiguousarray(raw[:, 0:2]).view("<i2")[:, 0].astype(np.int32)
+    state = np.minimum(raw[:, 2], len(STEPS) - 1).astype(np.int32) * 16
+    codes = np.ascontiguousarray(raw[:, HEADER:].T)  # a row holds one byte of every block
+    out = np.empty((PER_BLOCK, len(raw)), np.int16)
+    out[0] = value
+    at = np.empty_like(state)
+    for k, byte in enumerate(codes):
+        for half, code in enumerate((byte & 15, byte >> 4)):
+            np.add(state, code, out=at)
+            np.add(value, CHANGE[at], out=value)
+            np.minimum(value, 32767, out=value)
+            np.maximum(value, -32768, out=value)
+            state = AFTER[at]
+            out[1 + 2 * k + half] = value
+    return np.ascontiguousarray(out.T).reshape(-1)
 
 
 def encode_mulaw(pcm: np.ndarray) -> bytes:
@@ -70,46 +106,62 @@ def encode_mulaw(pcm: np.ndarray) -> bytes:
     return order[np.searchsorted(middles, pcm.astype(np.float64))].astype(np.uint8).tobytes()
 
 
-def decode(codec: str, data: bytes) -> np.ndarray:
+def decode(codec: str, coded: bytes) -> np.ndarray:
     if codec == "ima_adpcm":
-        return decode_adpcm(data)
-    return (MULAW if codec == "mulaw" else ALAW)[np.frombuffer(data, np.uint8)]
-
-
-def resample(pcm: np.ndarray, rate: int, to: int) -> np.ndarray:
-    """Linear interpolation at the new rate's times, in integers, so that every machine gets the same samples."""
-    n = len(pcm) * to // rate
-    at = np.arange(n, dtype=np.int64) * rate
-    i, part = at // to, at % to
-    x = pcm.astype(np.int64)
-    after = x[np.minimum(i + 1, len(x) - 1)]
-    return (x[i] + (after - x[i]) * part // to).astype(np.int16)
-
-
-def to_wav(codec: str, data: bytes, rate: int = RATE) -> bytes:
+        return decode_adpcm(coded)
+    return (MULAW if codec == "mulaw" else ALAW)[np.frombuffer(coded, np.uint8)]
+
+
+def resample(pcm: np.ndarray, sizes: np.ndarray, rate: int, to: int) -> tuple[np.ndarray, np.ndarray]:
+    """Sounds one after the other -> the same at another rate, and their new sizes.
+
+    Linear interpolation at the new rate's times, in integers, so that every machine gets the same samples; the last
+    sample of a sound is held.
+    """
+    sizes = np.asarray(sizes, np.int64)
+    ends = np.cumsum(sizes)
+    if to % rate == 0:  # a whole number of new samples for each old one
+        k = to // rate
+        x = pcm.astype(np.int32)
+        rise = np.empty_like(x)
+        np.subtract(x[1:], x[:-1], out=rise[:-1])
+        rise[ends - 1] = 0
+        out = np.empty((len(x), k), np.int16)
+        for j in range(k):
+            out[:, j] = x + rise * j // k
+        return out.reshape(-1), sizes * k
+    parts = []
+    for end, size in zip(ends.tolist(), sizes.tolist()):
+        x = pcm[end - size : end].astype(np.int64)
+        i, part = np.divmod(np.arange(size * to // rate, dtype=np.int64) * rate, to)
+        parts.append((x[i] + (x[np.minimum(i + 1, size - 1)] - x[i]) * part // to).astype(np.int16))
+    return np.concatenate(parts), np.array([len(p) for p in parts], np.int64)
+
+
+def to_wav(codec: str, coded: bytes, rate: int = RATE) -> bytes:
     tag = TAGS[codec]
     if codec == "ima_adpcm":
-        per = 1 + 2 * (BLOCK - 4)
-        fmt = struct.pack("<HHIIHHHH", tag, 1, rate, rate * BLOCK // per, BLOCK, 4, 2, per)
-        n = len(data) // BLOCK * per
+        fmt = struct.pack("<HHIIHHHH", tag, 1, rate, rate * CODED // PER_BLOCK, CODED, 4, 2, PER_BLOCK)
+        n = len(coded) // CODED * PER_BLOCK
     else:
         fmt = struct.pack("<HHIIHHH", tag, 1, rate, rate, 1, 8, 0)
-        n = len(data)
-    body = b"WAVEfmt " + struct.pack("<I", len(fmt)) + fmt + b"fact" + struct.pack("<II", 4, n) + b"data" + struct.pack("<I", len(data)) + data + b"\0" * (len(data) & 1)
+        n = len(coded)
+    body = b"WAVEfmt " + struct.pack("<I", len(fmt)) + fmt + b"fact" + struct.pack("<II", 4, n) + b"data" + struct.pack("<I", len(coded)) + coded + b"\0" * (len(coded) & 1)
     return b"RIFF" + struct.pack("<I", len(body)) + body
 
 
 def pcm_wav(pcm: np.ndarray, rate: int) -> bytes:
-    data = pcm.astype("<i2").tobytes()
-    body = b"WAVEfmt " + struct.pack("<IHHIIHH", 16, 1, 1, rate, rate * 2, 2, 16) + b"data" + struct.pack("<I", len(data)) + data
+    data = pcm.astype("<i2", copy=False).tobytes()
+    body = b"WAVEfmt " + struct.pack("<IHHIIHH", 16, PCM, 1, rate, rate * 2, 2, 16) + b"data" + struct.pack("<I", len(data)) + data
     return b"RIFF" + struct.pack("<I", len(body)) + body
 
 
 def from_wav(wav: bytes) -> tuple[str, int, bytes]:
-    """(codec, rate, coded bytes) by walking the chunks."""
-    assert wav[:4] == b"RIFF" and wav[8:12] == b"WAVE"
+    """(codec, rate, the bytes of its data chunk) by walking the chunks."""
+    if wav[:4] != b"RIFF" or wav[8:12] != b"WAVE":
+        raise ValueError("not a WAV file")
     at, codec, rate = 12, "", 0
-    names = {v: k for k, v in TAGS.items()}
+    names = {v: k for k, v in TAGS.items()} | {PCM: "pcm"}
     while at + 8 <= len(wav):
         kind, n = wav[at : at + 4], struct.unpack_from("<I", wav, at + 4)[0]
         if kind == b"fmt ":
@@ -131,12 +183,30 @@ def pick_codec(data: bytes) -> str:
     return ("mulaw", "alaw", "ima_adpcm")[zlib.crc32(data) % 3]
 
 
-def describe(pcm: np.ndarray, codec: str, rate: int) -> str:
-    """Length, peak, mean level and zero crossings of the resampled signal."""
+def describe(pcm: np.ndarray, sizes: np.ndarray) -> list[str]:
+    """Length, peak, mean level and zero crossings of each of the sounds that lie one after the other."""
+    sizes = np.asarray(sizes, np.int64)
+    begin = np.cumsum(sizes) - sizes
     x = pcm.astype(np.int64)
-    level = int(np.sqrt(float((x * x).sum()) / len(x)))
-    crossings = int(((x[1:] >= 0) != (x[:-1] >= 0)).sum())
-    return f"codec={codec};rate={rate};samples={len(x)};peak={int(np.abs(x).max())};rms={level};crossings={crossings}"
+    peak = np.maximum.reduceat(np.abs(x), begin)
+    level = np.sqrt(np.add.reduceat(x * x, begin) / sizes).astype(np.int64)
+    turn = np.zeros(len(x), np.int64)
+    turn[1:] = (x[1:] >= 0) != (x[:-1] >= 0)
+    turn[begin] = 0
+    crossings = np.add.reduceat(turn, begin)
+    return [f"samples={n};peak={p};rms={r};crossings={c}" for n, p, r, c in zip(sizes.tolist(), peak.tolist(), level.tolist(), crossings.tolist())]
+
+
+def slices(sizes: list[int], most: int):
+    """Cuts a batch into runs of rows of about so many bytes, one row at least."""
+    at = 0
+    while at < len(sizes):
+        upto, total = at, 0
+        while upto < len(sizes) and (upto == at or total + sizes[upto] <= most):
+            total += sizes[upto]
+            upto += 1
+        yield at, upto
+        at = upto
 
 
 def store(batches):
@@ -145,9 +215,31 @@ def store(batches):
         media, sizes = [], []
         for text in batch.column("text").to_pylist():
             data, n = payload(text)
-            media.append(to_wav(pick_codec(data), data))
+            codec = pick_codec(data)
+            media.append(to_wav(codec, wrap(codec, data)))
             sizes.append(n)
-        yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(sizes, pa.int64()), pa.array(media, pa.large_binary()).cast(pa.binary())], names=["doc_id", "n_bytes", "media"])
+        yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(sizes, pa.int64()), pa.array(media, pa.binary())], names=["doc_id", "n_bytes", "media"])
+
+
+def expand_many(wavs: list[bytes], to_rate: int) -> list[bytes]:
+    """Telephony WAVs -> resampled 16-bit PCM WAVs: all sounds of one codec and rate go through numpy together."""
+    out: list[bytes] = [b""] * len(wavs)
+    groups: dict[tuple[str, int], list[tuple[int, bytes]]] = {}
+    for i, wav in enumerate(wavs):
+        codec, rate, coded = from_wav(wav)
+        if codec not in TAGS:
+            raise ValueError(f"not a telephony codec: {codec}")
+        groups.setdefault((codec, rate), []).append((i, coded))
+    for (codec, rate), rows in groups.items():
+        sizes = [len(c) // CODED * PER_BLOCK if codec == "ima_adpcm" else len(c) for _, c in rows]
+        if not all(sizes):
+            raise ValueError("a sound without samples")
+        pcm, new = resample(decode(codec, b"".join(c for _, c in rows)), sizes, rate, to_rate)
+        at = 0
+        for (i, _), n in zip(rows, new.tolist()):
+            out[i] = pcm_wav(pcm[at : at + n], to_rate)
+            at += n
+    return out
 
 
 def expand(to_rate: int):
@@ -155,30 +247,33 @@ def expand(to_rate: int):
 
     def run(batches):
         for batch in batches:
-            out = []
-            for wav in batch.column("media").to_pylist():
-                if wav is None:
-                    out.append(None)
-                    continue
-                codec, rate, data = from_wav(wav)
-                out.append(pcm_wav(resample(decode(codec, data), rate, to_rate), to_rate))
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(out, pa.binary())], names=[*batch.schema.names, "pcm"])
+            media = batch.column("media")
+            for at, upto in slices(pc.fill_null(pc.binary_length(media), 0).to_pylist(), SLICE):
+                part = media.slice(at, upto - at).to_pylist()
+                here = [i for i, w in enumerate(part) if w is not None]
+                pcm: list = [None] * len(part)
+                for i, wav in zip(here, expand_many([part[i] for i in here], to_rate)):
+                    pcm[i] = wav
+                rows = batch.slice(at, upto - at)
+                yield pa.RecordBatch.from_arrays([*rows.columns, pa.array(pcm, pa.binary())], names=[*batch.schema.names, "pcm"])
 
     return run
 
 
-def digest(to_rate: int):
-    """(doc_id, n_bytes, media) -> the digest columns, all from the stored bytes read back."""
-
-    def run(batches):
-        for batch in batches:
-            rows = []
-            for wav in batch.column("media").to_pylist():
-                codec, rate, data = from_wav(wav)
-                sound = resample(decode(codec, data), rate, to_rate)
-                rows.append((len(data), hashlib.sha256(data).hexdigest(), zlib.crc32(data[-16:]), len(wav), hashlib.sha256(wav).hexdigest(), describe(sound, codec, to_rate)))
-            cols = list(zip(*rows)) if rows else [[]] * 6
-            kinds = [pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string()]
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("n_bytes"), *(pa.array(c, k) for c, k in zip(cols, kinds))], names=["doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature"])
-
-    return run
+def digest(batches):
+    """(doc_id, n_bytes, media, pcm) -> the digest columns, all from the stored bytes read back."""
+    for batch in batches:
+        rows, sounds = [], []
+        for wav, sound in zip(batch.column("media").to_pylist(), batch.column("pcm").to_pylist()):
+            codec, _, coded = from_wav(wav)
+            data = unwrap(codec, coded)
+            _, rate, samples = from_wav(sound)
+            sounds.append(samples)
+            rows.append((len(data), hashlib.sha256(data).hexdigest(), zlib.crc32(data[-16:]), len(wav), hashlib.sha256(wav).hexdigest(), f"codec={codec};rate={rate};", len(sound), hashlib.sha256(sound).hexdigest()))
+        cols = [list(c) for c in zip(*rows)] if rows else [[] for _ in range(8)]
+        if rows:
+            said = describe(np.frombuffer(b"".join(sounds), "<i2"), [len(s) // 2 for s in sounds])
+            cols[5] = [a + b for a, b in zip(cols[5], said)]
+        kinds = [pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string(), pa.int64(), pa.string()]
+        names = ["payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature", "pcm_bytes", "pcm_sha256"]
+        yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("n_bytes"), *(pa.array(c, k) for c, k in zip(cols, kinds))], names=["doc_id", "n_bytes", *names])
