@@ -34,6 +34,9 @@ def expand_to_pcm(media: DataFrame, rate: int = K.TO_RATE) -> DataFrame:
 
 
 def op8_media(spark: SparkSession, sf_dir: str) -> DataFrame:
-    held = expand_to_pcm(store_payloads(table(spark, sf_dir, "documents")))
+    """Digests of the stored media and of their PCM; both kernels run in one Python pass, slice by slice, so that a
+    batch of PCM (some seven times its text) never forms."""
+    stored = store_payloads(table(spark, sf_dir, "documents"))
+    expand = K.expand(K.TO_RATE)
     schema = "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string, pcm_bytes long, pcm_sha256 string"
-    return held.mapInArrow(K.digest, schema)
+    return stored.mapInArrow(lambda batches: K.digest(expand(batches)), schema)
