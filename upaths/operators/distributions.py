@@ -12,6 +12,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from upaths.functions import draws, pmf
+from upaths.plans.lineage import written
 from upaths.sources.graphs import UncertainGraph, conditionals
 
 EPS = 1e-9
@@ -45,7 +46,7 @@ def conditional_step(state: DataFrame, nxt: DataFrame, graph: UncertainGraph) ->
 
 def _chain(graph: UncertainGraph, paths: DataFrame):
     """(first states, function of the hop giving (path_id, e2, s2, x2, p2), number of hops)."""
-    steps = path_edges(graph, paths).persist()
+    steps = written(path_edges(graph, paths), "steps")
     smp = graph.samples.select(F.col("eid").alias("e2"), F.col("sid").alias("s2"), F.col("x").alias("x2"), F.col("p").alias("p2"))
     at = lambda k: steps.where(F.col("k") == k).select("path_id", F.col("eid").alias("e2")).join(smp, "e2")
     first = at(0).select("path_id", F.col("e2").alias("e"), F.col("s2").alias("s"), F.col("x2").alias("w"), F.col("p2").alias("p"))
@@ -198,7 +199,7 @@ def estimate_reach(graph: UncertainGraph, paths: DataFrame, limit: int, n: int =
     """(path_id, reach, stderr): walks along each path, the first edge by its own law, each further one by its
     conditional on the one before; a draw picks a sample by the running mass it falls into."""
     spark = paths.sparkSession
-    steps = path_edges(graph, paths).persist()
+    steps = written(path_edges(graph, paths), "steps")
     text = paths.select("path_id", pmf.path_text(F.col("path")).alias("name"))
     own = Window.partitionBy("e2").orderBy("s2").rowsBetween(Window.unboundedPreceding, 0)
     smp = graph.samples.select(F.col("eid").alias("e2"), F.col("sid").alias("s2"), F.col("x").alias("x2"), F.col("p").alias("p2"))

@@ -312,7 +312,7 @@ class Answers:
         return [r[1] for r in self.rows] if self.kind != "th" else sorted(self.rows, key=lambda r: (-round(r[0], 9), len(r[2]), r[2]))
 
 
-def search(g: LocalGraph, query: dict, method: str = "exact", bound: str = "min", order: str = "best", t: int = 50, n: int = 500, seed: int = 42, dominance: str = "conditional", index=None, max_expansions: int | None = 200_000):
+def search(g: LocalGraph, query: dict, method: str = "exact", bound: str = "min", order: str = "best", t: int = 50, n: int = 500, seed: int = 42, dominance: str = "conditional", index=None, max_expansions: int | None = None):
     """(answers, counters) of one query. order 'depth': depth first; 'best': the prefix with the highest bound next."""
     u, v = query["u"], query["v"]
     calc, found = calculator(g, method, t, n, seed), Answers(query["kind"], query.get("l") or math.inf, query.get("tau") or 0.0, query.get("k") or 1)

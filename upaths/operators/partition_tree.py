@@ -8,8 +8,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from upaths.operators import kernels as K
-from upaths.operators.heuristics import dominating_pmf, edge_cdf_points
-from upaths.plans.lineage import cut
+from upaths.operators.heuristics import dominating_pmf, edge_cdf_points, relaxed, reverse_distances
 from upaths.sources.graphs import UncertainGraph
 
 
@@ -20,8 +19,6 @@ def coordinates(graph: UncertainGraph, width: int) -> DataFrame:
 
 def bfs_order(graph: UncertainGraph, source: int) -> DataFrame:
     """(vid, c0, c1): hops from a source, for graphs without coordinates."""
-    from upaths.operators.heuristics import reverse_distances
-
     target = graph.vertices.where(F.col("vid") == source).select(F.col("vid").alias("target"))
     far = reverse_distances(graph, target, "hops").select("vid", F.col("dist").alias("c0"))
     return graph.vertices.join(far, "vid", "left").select("vid", F.coalesce("c0", F.lit(2**40)).cast("long").alias("c0"), F.col("vid").alias("c1"))
@@ -77,7 +74,7 @@ def borders(graph: UncertainGraph, members: DataFrame) -> DataFrame:
     return x.select("level", F.col("nu").alias("node"), F.col("u").alias("vid")).unionByName(x.select("level", F.col("nv").alias("node"), F.col("v").alias("vid"))).distinct()
 
 
-def distances(graph: UncertainGraph, members: DataFrame, weight: str = "min", max_rounds: int = 100_000) -> DataFrame:
+def distances(graph: UncertainGraph, members: DataFrame, weight: str = "min") -> DataFrame:
     """(level, node, vid, dist): least weight (or hops) from a vertex to its block's nearest border, inside the block.
 
     All blocks of all levels relax together, keyed by (level, block); an edge inside a block never leaves it, so each
@@ -86,20 +83,9 @@ def distances(graph: UncertainGraph, members: DataFrame, weight: str = "min", ma
     cost = graph.minima() if weight == "min" else graph.edges.select("eid", F.lit(1).cast("long").alias("x"))
     arcs = graph.arcs().join(cost, "eid")
     m = members.where("level > 0")
-    a = m.select(F.col("vid").alias("a"), "level", "node")
-    inner = arcs.join(a, "a").join(m.select(F.col("vid").alias("b"), "level", "node"), ["b", "level", "node"]).select("level", "node", "a", "b", "x").persist()
-    best = borders(graph, members).where("level > 0").select("level", "node", "vid", F.lit(0).cast("long").alias("dist"))
-    changed = best
-    for i in range(max_rounds):
-        step = changed.join(inner, (changed["level"] == inner["level"]) & (changed["node"] == inner["node"]) & (changed["vid"] == inner["b"]))
-        step = step.select(changed["level"], changed["node"], F.col("a").alias("vid"), (F.col("dist") + F.col("x")).alias("new")).groupBy("level", "node", "vid").agg(F.min("new").alias("new"))
-        merged = best.join(step, ["level", "node", "vid"], "full").select("level", "node", "vid", F.least("dist", "new").alias("dist"), (F.col("dist").isNull() | (F.col("new") < F.col("dist"))).alias("better"))
-        merged = cut(merged) if i % 8 == 7 else merged.persist()
-        best = merged.select("level", "node", "vid", "dist")
-        changed = merged.where(F.coalesce("better", F.lit(False))).select("level", "node", "vid", "dist")
-        if changed.isEmpty():
-            break
-    return best
+    inner = arcs.join(m.select(F.col("vid").alias("a"), "level", "node"), "a").join(m.select(F.col("vid").alias("b"), "level", "node"), ["b", "level", "node"])
+    start = borders(graph, members).where("level > 0").select("level", "node", "vid", F.lit(0).cast("long").alias("dist"))
+    return relaxed(start, inner, ["level", "node"], ["level", "node"])
 
 
 def block_weights(graph: UncertainGraph, members: DataFrame, dominance: str = "conditional") -> DataFrame:

@@ -91,12 +91,12 @@ MESH_TH = f"WITH RECURSIVE {MESH}, {mesh_walk(0, 12, 80)} SELECT path, CAST(hops
 
 @query("mesh_edges", f"WITH {MESH} SELECT DISTINCT eid, u, v FROM mesh")
 def _(spark, d):
-    return G.nation_mesh(spark, d).edges
+    return G.mesh_rows(spark, d).select("eid", "u", "v").distinct()
 
 
 @query("mesh_samples", f"WITH {MESH} SELECT eid, CAST(sid AS INTEGER) AS sid, x, round(p, 6) AS p FROM mesh")
 def _(spark, d):
-    return G.nation_mesh(spark, d).samples.select("eid", "sid", "x", R("p").alias("p"))
+    return G.mesh_rows(spark, d).select("eid", "sid", "x", R("p").alias("p"))
 
 
 @query("roads_edges", f"WITH {ROADS} SELECT eid, u, v, mu FROM roads")
@@ -180,7 +180,7 @@ joint AS (
 def correlated_mesh(spark, d) -> G.UncertainGraph:
     g = G.nation_mesh(spark, d)
     g.joints = simulate.smooth_joint(G.adjacent_pairs(g), g.samples)
-    return g.cached()
+    return g.settled()
 
 
 @query("joint_smooth", f"WITH {MESH}, {JOINT} SELECT e1, e2, CAST(s1 AS INTEGER) AS s1, CAST(s2 AS INTEGER) AS s2, round(p, 6) AS p FROM joint")

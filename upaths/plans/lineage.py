@@ -1,18 +1,54 @@
-"""Cutting the lineage of iterative plans."""
+"""Tables in the folder that all executors share: they cut the lineage of iterative plans and survive lost executors."""
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+import uuid
+from collections.abc import Callable
 
-#: Only where the session names no shared folder: tests and local mode.
+from pyspark.sql import DataFrame, SparkSession
+
+#: Only where the session names no shared folder and has one machine: tests and local mode.
 FALLBACK = "/tmp/upaths-checkpoints"
 
 
-def cut(df: DataFrame) -> DataFrame:
-    """A reliable checkpoint in the folder that all executors share: survives lost executors, and keeps the plan of a
-    long iteration short."""
+def shared_dir(spark: SparkSession) -> str:
+    """The folder that all executors share, as the session names it. On a cluster there is no other."""
+    named = spark.conf.get("spark.checkpoint.dir", None)
+    if not named and not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+    return (named or FALLBACK).rstrip("/")
+
+
+def written(df: DataFrame, tag: str) -> DataFrame:
+    """The frame, written to the shared folder and read back: its plan is one scan. The files go with release(), or at
+    the end of the session's JVM."""
     spark = df.sparkSession
-    sc = spark.sparkContext
-    if not sc._jsc.sc().getCheckpointDir().isDefined():
-        sc.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or FALLBACK)
-    return df.checkpoint()
+    path = f"{shared_dir(spark)}/upaths-{tag}-{uuid.uuid4().hex}"
+    _folder(spark, path, lambda fs, p: fs.deleteOnExit(p))
+    df.write.mode("overwrite").parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out.written_to = path
+    return out
+
+
+def release(df: DataFrame | None) -> None:
+    """Delete the files behind a frame from written(); any other frame is left alone."""
+    if df is not None and getattr(df, "written_to", None):
+        _folder(df.sparkSession, df.written_to, lambda fs, p: fs.delete(p, True))
+
+
+def _folder(spark: SparkSession, path: str, act: Callable):
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    return act(at.getFileSystem(spark._jsc.hadoopConfiguration()), at)
+
+
+_once: dict[tuple, DataFrame] = {}
+
+
+def written_once(spark: SparkSession, inputs: list[str], tag: str, make: Callable[[], DataFrame]) -> DataFrame:
+    """written(make()), made once a session for the same state of the input files: a view that many queries read."""
+    state = tuple(_folder(spark, p, lambda fs, at: (p, fs.getFileStatus(at).getModificationTime(), fs.getContentSummary(at).getLength())) for p in inputs)
+    key = (spark.sparkContext.applicationId, tag, state)
+    if key not in _once:
+        _once[key] = written(make(), tag)
+    return _once[key]

@@ -9,6 +9,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from upaths.functions import draws
+from upaths.plans.lineage import written, written_once
 
 
 @dataclass
@@ -25,12 +26,10 @@ class UncertainGraph:
     joints: DataFrame | None = None
     directed: bool = False
 
-    def cached(self) -> "UncertainGraph":
-        """Keeps edges and samples in executors' memory (or disk): every hop of a path reads them again."""
-        self.edges, self.samples = self.edges.persist(), self.samples.persist()
-        if self.joints is not None:
-            self.joints = self.joints.persist()
-        return self
+    def settled(self) -> "UncertainGraph":
+        """The same graph with its tables written to the shared folder: every hop of a path reads them again."""
+        joints = None if self.joints is None else written(self.joints, "joints")
+        return UncertainGraph(self.vertices, written(self.edges, "edges"), written(self.samples, "samples"), joints, self.directed)
 
     def arcs(self) -> DataFrame:
         """(eid, a, b): steps from a to b."""
@@ -85,8 +84,8 @@ def pmf_histogram(df: DataFrame, by: list[str], value: str, bins: int, method: s
 MESH_WIDTH = 5
 
 
-def nation_mesh(spark: SparkSession, sf_dir: str) -> UncertainGraph:
-    """Nations on a 5 x 5 grid; an edge's weights are the quantities of lineitems between its two nations, in 5 bins."""
+def mesh_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(eid, u, v, sid, x, p): the mesh as one table, an edge and value a row."""
     line = load(spark, sf_dir, "lineitem", ["l_orderkey", "l_suppkey", "l_quantity"])
     orders = load(spark, sf_dir, "orders", ["o_orderkey", "o_custkey"])
     cust = load(spark, sf_dir, "customer", ["c_custkey", "c_nationkey"])
@@ -97,15 +96,22 @@ def nation_mesh(spark: SparkSession, sf_dir: str) -> UncertainGraph:
     rows = rows.where((step == MESH_WIDTH) | ((step == 1) & (F.col("u") % MESH_WIDTH < MESH_WIDTH - 1)))
     binned = rows.groupBy("u", "v", F.floor((F.col("q") - 1) / 10).alias("bin")).agg(F.sum("q").alias("s"), F.count(F.lit(1)).alias("n"))
     own = Window.partitionBy("u", "v")
-    samples = binned.select(
+    return binned.select(
         edge_id(F.col("u"), F.col("v")).alias("eid"), "u", "v",
         (F.row_number().over(own.orderBy("bin")) - 1).alias("sid"),
         F.floor((2 * F.col("s") + F.col("n")) / (2 * F.col("n"))).cast("long").alias("x"),
         (F.col("n") / F.sum("n").over(own)).alias("p"),
     )
-    edges = samples.select("eid", "u", "v").distinct()
+
+
+def nation_mesh(spark: SparkSession, sf_dir: str) -> UncertainGraph:
+    """Nations on a 5 x 5 grid; an edge's weights are the quantities of lineitems between its two nations, in 5 bins.
+
+    The four-table join behind it runs once a session."""
+    inputs = [f"{sf_dir.rstrip('/')}/{t}.parquet" for t in ("lineitem", "orders", "customer", "supplier")]
+    rows = written_once(spark, inputs, "mesh", lambda: mesh_rows(spark, sf_dir))
     vertices = load(spark, sf_dir, "nation", ["n_nationkey"]).select(F.col("n_nationkey").cast("long").alias("vid"))
-    return UncertainGraph(vertices, edges, samples.select("eid", "sid", "x", "p")).cached()
+    return UncertainGraph(vertices, rows.select("eid", "u", "v").distinct(), rows.select("eid", "sid", "x", "p"))
 
 
 def road_edges(spark: SparkSession, sf_dir: str, n: int | None = None) -> DataFrame:
