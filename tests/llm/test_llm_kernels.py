@@ -36,6 +36,24 @@ def test_all_maximal_segments():
         assert [s[:2] for s in toxicity_kernels.segments(np.array(v, float))] == brute(v)
 
 
+def test_segments_take_linear_time():
+    import time
+
+    drifting = np.tile([1.0, 0.5, -0.2, 0.3], 25_000) + np.arange(100_000) * 1e-9
+    falling = np.tile([-1.0, -0.4, -0.7, 1.0], 25_000)
+    for v in (drifting, falling, -falling, np.ones(100_000)):
+        began = time.perf_counter()
+        found = toxicity_kernels.segments(v)
+        assert time.perf_counter() - began < 3 and found and all(a < b for a, b, _ in found)
+
+
+def test_extreme_value_constant_is_recovered():
+    r = np.random.default_rng(1)
+    n = r.integers(50, 5000, 20_000)
+    best = (np.log(0.2 * n) + r.gumbel(size=20_000)) / 0.7
+    assert toxicity_kernels.fit_extremes(best, n, 0.7) == pytest.approx(0.2, rel=0.05)
+
+
 def test_close_pairs_are_all_pairs_within_the_radius():
     rng = np.random.default_rng(3)
     base = rng.integers(0, 2**63, 40, dtype=np.uint64)

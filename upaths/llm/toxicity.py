@@ -63,7 +63,9 @@ def fit(docs: DataFrame, labels: DataFrame, limit: int = MAX_LABELS) -> dict:
     model["shift"] = max(0.0, float((values * weights).sum() / weights.sum()) + DRIFT)
     values = np.append(values - model["shift"], CLIP)  # a positive score at least, however rare
     weights = np.append(weights, 0.5)
-    model["lambda"], model["K"] = K.karlin(values, weights)
+    model["lambda"] = K.decay(values, weights)
+    maxima = train.where(F.col("toxic") == 0).select("text").mapInArrow(K.best_segments(model), "best double, n long").toPandas()  # MAX_LABELS rows at most
+    model["K"] = K.fit_extremes(maxima["best"].to_numpy(), maxima["n"].to_numpy(), model["lambda"])
     seen = score_features(train.select("doc_id", "text"), model).join(few, "doc_id").select("evidence", "passages", "toxic").toPandas()  # MAX_LABELS rows at most
     x, y = K.design(seen["evidence"].to_numpy(), seen["passages"].to_numpy()), seen["toxic"].to_numpy(float)
     model["beta"] = K.fit_logistic(x, y).tolist()

@@ -79,26 +79,55 @@ def score_histogram(model: dict):
 
 
 def segments(values: np.ndarray) -> list[tuple[int, int, float]]:
-    """All maximal scoring segments (start, end, score) of a score sequence, in one pass.
+    """All maximal scoring segments (start, end, score) of a score sequence, in one pass and linear time.
 
     Only runs around positive scores can begin or end a segment, so the pass goes over those; what lies between is
-    its prefix sum. The stack holds candidate segments with the prefix sums at their left and right ends.
+    its prefix sum. Candidates are kept with the prefix sums at their ends and a link to the nearest earlier one that
+    starts lower: a candidate that a link skips is never looked at again.
     """
     total = np.concatenate([[0.0], np.cumsum(values)])
-    stack: list[list[float]] = []
-    for at in np.flatnonzero(values > 0).tolist():
-        part = [at, at + 1, total[at], total[at + 1]]
+    at = np.flatnonzero(values > 0)
+    start, end, low, high, lower = [], [], [], [], []
+    for a, lo, hi in zip(at.tolist(), total[at].tolist(), total[at + 1].tolist()):
+        b, j = a + 1, len(low) - 1
         while True:
-            k = len(stack) - 1
-            while k >= 0 and stack[k][2] >= part[2]:
-                k -= 1
-            if k < 0 or stack[k][3] >= part[3]:
+            while j >= 0 and low[j] >= lo:
+                j = lower[j]
+            if j < 0 or high[j] >= hi:
                 break
-            # the part reaches higher than segment k: they are one
-            part = [stack[k][0], part[1], stack[k][2], part[3]]
-            del stack[k:]
-        stack.append(part)
-    return [(int(a), int(b), float(hi - lo)) for a, b, lo, hi in stack]
+            # the part reaches higher than candidate j: with all between they are one
+            a, lo, before = start[j], low[j], lower[j]
+            for column in (start, end, low, high, lower):
+                del column[j:]
+            j = before
+        for column, value in zip((start, end, low, high, lower), (a, b, lo, hi, j)):
+            column.append(value)
+    return [(a, b, hi - lo) for a, b, lo, hi in zip(start, end, low, high)]
+
+
+def best_segments(model: dict):
+    """Texts -> (best, n): score of the highest segment and number of tokens, of texts that have one."""
+
+    def run(batches):
+        scores = Scores(model["scores"], model["default"], model["shift"])
+        for batch in batches:
+            rows = []
+            for text in batch.column("text").to_pylist():
+                words = tokens(text)
+                found = segments(np.array([scores[w] for w in words])) if words else []
+                if found:
+                    rows.append((max(s for _, _, s in found), len(words)))
+            yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.float64()), pa.array([r[1] for r in rows], pa.int64())], names=["best", "n"])
+
+    return run
+
+
+def fit_extremes(best: np.ndarray, n: np.ndarray, lam: float) -> float:
+    """K of clean texts: lambda * best - ln n has a Gumbel law around ln K, whose median lies -ln ln 2 above. The
+    median does not mind the few texts that are not clean after all."""
+    if not len(best):
+        return 0.1
+    return float(np.exp(np.clip(np.median(lam * best - np.log(n)) + np.log(np.log(2)), -14, 4)))
 
 
 def features(text: str | None, model: dict, scores: Scores) -> tuple[float, int, float, int, int]:
@@ -134,8 +163,8 @@ def scored(model: dict):
     return run
 
 
-def karlin(values: np.ndarray, weights: np.ndarray) -> tuple[float, float]:
-    """lambda > 0 with sum w exp(lambda v) = 1, and the entropy-based constant K for segments of independent scores."""
+def decay(values: np.ndarray, weights: np.ndarray) -> float:
+    """lambda > 0 with sum w exp(lambda v) = 1: how fast the chance of a high segment falls with its score."""
     w = weights / weights.sum()
     lo, hi = 0.0, 1.0
     f = lambda x: float((w * np.exp(x * values)).sum()) - 1
@@ -146,12 +175,7 @@ def karlin(values: np.ndarray, weights: np.ndarray) -> tuple[float, float]:
     for _ in range(200):
         mid = (lo + hi) / 2
         lo, hi = (mid, hi) if f(mid) < 0 else (lo, mid)
-    lam = (lo + hi) / 2
-    entropy = lam * float((w * values * np.exp(lam * values)).sum())
-    # K for near-continuous scores: (mean drift)^2 lambda / entropy-rate, within (0, 1]
-    drift = -float((w * values).sum())
-    k = min(1.0, max(1e-6, lam * drift * drift / max(entropy, 1e-9)))
-    return lam, k
+    return (lo + hi) / 2
 
 
 def fit_logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-3) -> np.ndarray:
