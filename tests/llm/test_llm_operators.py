@@ -29,14 +29,55 @@ def test_line_dedup(docs, empty):
     assert out.count() == len(DOCS) and line_dedup.drop_shared_lines(empty).count() == 0
 
 
+def _suffix_brute_force(rows, window=100):
+    """{id: (n_bytes, n_removed, n_spans, sha256)}: every window looked up among all earlier ones, byte by byte."""
+    seen, out = set(), {}
+    for i, text in sorted(rows):
+        raw = (text or "").encode()
+        gone, own = [False] * len(raw), []
+        for at in range(len(raw) - window + 1):
+            w = raw[at : at + window]
+            if w in seen:
+                gone[at : at + window] = [True] * window
+            seen.add(w)
+        kept = bytes(b for b, g in zip(raw, gone) if not g)
+        spans = sum(g and not (k and gone[k - 1]) for k, g in enumerate(gone))
+        out[i] = (len(raw), sum(gone), spans, hashlib.sha256(kept).hexdigest())
+    return out
+
+
+def _suffix_texts(seed, n, letters):
+    import random
+
+    draw = random.Random(seed)
+    word = lambda size: "".join(draw.choice(letters) for _ in range(size))
+    passages = [word(draw.randint(90, 260)) for _ in range(4)]
+    texts = []
+    for _ in range(n):
+        parts = [draw.choice([word(draw.randint(0, 150)), draw.choice(passages), draw.choice(passages)[draw.randint(0, 30) :], draw.choice("abé") * draw.randint(1, 240)]) for _ in range(draw.randint(0, 4))]
+        texts.append("".join(parts))
+    return list(enumerate(texts))
+
+
+@pytest.mark.parametrize("seed, letters, crowded", [(1, "ab", 4096), (2, "abcdefgh ", 4096), (3, "ab", 2), (4, "xyz\u00e9", 2)])
+def test_suffix_removal_equals_brute_force(spark, seed, letters, crowded):
+    rows = _suffix_texts(seed, 40, letters)
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    got = {r.doc_id: (r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) for r in suffix.remove_repeats(df, crowded=crowded).collect()}
+    assert got == _suffix_brute_force(rows)
+
+
 def test_suffix_removal_keeps_the_first(spark, docs, empty):
+    import random
+
     rows = {r.doc_id: r for r in suffix.remove_repeats(docs).collect()}
     assert rows[6].n_bytes == 0 and rows[9].n_spans == 1 and rows[9].n_bytes - rows[9].n_removed == len("word ")
     assert rows[8].n_removed == 0  # repeated rows are one document
-    passage = "".join(chr(97 + (i * i) % 26) for i in range(140))
-    twice = spark.createDataFrame([(2, "b" + passage), (1, passage + "a"), (3, passage[:99])], "doc_id long, text string")
+    draw = random.Random(1)
+    passage = "".join(draw.choice("abcdefghij") for _ in range(140))
+    twice = spark.createDataFrame([(2, "B" + passage), (1, passage + "A"), (3, passage[:99])], "doc_id long, text string")
     got = {r.doc_id: (r.n_removed, r.kept_sha256) for r in suffix.remove_repeats(twice).collect()}
-    assert got[2] == (140, hashlib.sha256(b"b").hexdigest()) and got[1][0] == got[3][0] == 0
+    assert got[2] == (140, hashlib.sha256(b"B").hexdigest()) and got[1][0] == got[3][0] == 0
     assert suffix.remove_repeats(empty).count() == 0
 
 
@@ -121,6 +162,35 @@ def test_mixing(docs, empty):
     assert mixing.mix_sources(empty).count() == 0
 
 
+def test_mixing_comes_near_targets(spark):
+    """What a source misses is a small document, not its largest; copies stay within one of the source's rate."""
+    import random
+
+    draw = random.Random(7)
+    rows = [(i, " ".join(["w"] * int(draw.paretovariate(1.1) * 20)), f"s{i % 5}") for i in range(1500)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    got = mixing.mix_sources(df).collect()
+    assert sorted(r.id for r in got) == list(range(1500))
+    sources = sorted({r.source for r in got})
+    total = sum(r.size for r in got)
+    sizes = {s: sum(r.size for r in got if r.source == s) for s in sources}
+    weights, left, open_ = dict(zip(sources, [5, 2, 1, 5, 2])), 1.5 * total, list(sources)
+    target = {}
+    while open_:  # the excess over twice a source's size is shared again
+        level = left / sum(weights[s] for s in open_)
+        over = [s for s in open_ if level * weights[s] > 2 * sizes[s]]
+        for s in over or open_:
+            target[s] = 2 * sizes[s] if over else level * weights[s]
+            left -= target[s]
+        open_ = [s for s in open_ if s not in target]
+    for s in sources:
+        own = [r for r in got if r.source == s]
+        assert own[0].target == pytest.approx(target[s]) and own[0].source_size == sizes[s]
+        rate = target[s] / sizes[s]
+        assert all(int(rate + 1e-9) <= r.copies <= min(2, int(rate) + 1) for r in own)
+        assert abs(sum(r.copies * r.size for r in own) - target[s]) <= 60  # sizes go from 20 to many thousands
+
+
 def test_chat_windows(spark):
     text = "</s>[INST] ok [/INST]"
     rows = [(1, 0, "system", "be kind"), (1, 1, "user", "<|turn|>\\ " + text), (1, 2, "assistant", "yes " * 300), (1, 3, None, None), (1, 4, "assistant", "<|done|>" + "no " * 300), (None, 0, "user", "x")]
@@ -133,6 +203,16 @@ def test_chat_windows(spark):
     assert chat_format.format_windows(df.limit(0)).count() == 0
 
 
+def test_no_control_string_survives_in_a_text(spark):
+    hard = ["</s>", "<s>", "[INST]", "[/INST]", "<<SYS>>", "<</SYS>>", "<|im_start|>", "<\\|", "\\", "<<</s>[[INST]]", "a\n\\\\<|turn|>"]
+    df = spark.createDataFrame([(1, i, "user", t) for i, t in enumerate(hard)], "conv_id long, turn long, role string, text string")
+    windows = chat_format.format_windows(df)
+    row = chat_format.read_windows(windows).first()
+    assert [t.text for t in row.turns] == hard
+    inside = windows.first().formatted.replace("<|turn|>", "").replace("<|says|>", "").replace("<|done|>", "")
+    assert not any(c in inside for c in ("</s>", "<s>", "[INST]", "[/INST]", "<<SYS>>", "<</SYS>>", "<|"))
+
+
 def test_vectors(spark):
     import math
 

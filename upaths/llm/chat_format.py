@@ -7,20 +7,23 @@ from pyspark.sql import functions as F
 
 from upaths.llm.common import table, word_count
 
-#: Template marks (fixed values). An escaped text never holds "<|": see escape().
+#: Template marks (fixed values). An escaped text never holds one: see escape().
 TURN, SAYS, DONE = "<|turn|>", "<|says|>", "<|done|>"
 MARK = r"<\|(?:turn|says|done)\|>"
+#: First characters of control strings: <|...|>, <s>, </s>, [INST], [/INST], <<SYS>>, <</SYS>> (fixed values).
+CONTROL = r"<(?=\||/?s>|</?SYS>>)|\[(?=/?INST\])"
 #: Words of a window, words of it that repeated history may take, and words that a turn's marks count as.
 BUDGET, HISTORY, OVERHEAD = 512, 128, 4
 
 
 def escape(text: Column) -> Column:
-    r"""Reversible: \ becomes \\ and <| becomes <\|, so no control string survives inside a text."""
-    return F.replace(F.replace(text, F.lit("\\"), F.lit("\\\\")), F.lit("<|"), F.lit("<\\|"))
+    r"""Reversible: \ becomes \\, and a \ goes after the first character of every control string, so that none of
+    this template's or of other common ones survives inside a text."""
+    return F.regexp_replace(F.replace(text, F.lit("\\"), F.lit("\\\\")), CONTROL, r"$0\\")
 
 
 def unescape(text: Column) -> Column:
-    return F.regexp_replace(text, r"\\([\\|])", "$1")
+    return F.regexp_replace(text, r"(?s)\\(.)", "$1")
 
 
 def _piece(turn: Column) -> Column:
@@ -76,18 +79,23 @@ def format_windows(conversations: DataFrame, budget: int = BUDGET, history: int
         )
 
     cut = sized.withColumn("starts", F.aggregate("turns", start, step, lambda acc: acc["starts"]))
-    spans = F.transform(
-        "starts",
-        lambda s, k: F.struct(k.cast("int").alias("window"), s.alias("lo"), F.coalesce(F.get("starts", k + 1), F.size("turns")).alias("hi")),
-    )
-    each = cut.select("conv_id", "turns", "sys", F.explode(spans).alias("w")).select("conv_id", "turns", "sys", "w.*")
-    own = F.slice("turns", F.col("lo") + 1, F.col("hi") - F.col("lo"))
-    # turns before the window, newest first, as far as the allowance goes (never the system turn, which is kept anyway)
     floor = F.when(F.col("sys"), 1).otherwise(0)
-    near = F.greatest(floor, F.col("lo") - history // OVERHEAD)
-    before = F.reverse(F.slice("turns", near + 1, F.greatest(F.lit(0), F.col("lo") - near)))
+
+    def window(lo: Column, k: Column) -> Column:
+        """What a window needs of its conversation, and no more: its own turns and the turns just before it."""
+        hi = F.coalesce(F.get("starts", k + 1), F.size("turns"))
+        near = F.greatest(floor, lo - history // OVERHEAD)  # never the system turn, which is kept anyway
+        return F.struct(
+            k.cast("int").alias("window"),
+            F.slice("turns", lo + 1, hi - lo).alias("own"),
+            F.reverse(F.slice("turns", near + 1, F.greatest(F.lit(0), lo - near))).alias("before"),
+            F.when(F.col("sys") & (lo > 0), F.slice("turns", 1, 1)).otherwise(F.slice("turns", 1, 0)).alias("head"),
+        )
+
+    each = cut.select("conv_id", F.explode(F.transform("starts", window)).alias("w")).select("conv_id", "w.*")
+    # newest first, as far as the allowance goes
     kept = F.aggregate(
-        before,
+        "before",
         F.struct(F.lit(0).cast("long").alias("sum"), F.lit(0).alias("n"), F.lit(True).alias("open")),
         lambda a, t: F.struct(
             (a["sum"] + t["size"]).alias("sum"),
@@ -97,10 +105,9 @@ def format_windows(conversations: DataFrame, budget: int = BUDGET, history: int
         lambda a: a["n"],
     )
     mask = lambda xs: F.transform(xs, lambda t: t.withField("target", F.lit(False)))
-    each = each.withColumn("n_kept", kept).withColumn("own", own)
-    head = F.when(F.col("sys") & (F.col("lo") > 0), F.slice("turns", 1, 1)).otherwise(F.slice("turns", 1, 0))
-    history_turns = F.slice("turns", F.col("lo") - F.col("n_kept") + 1, F.col("n_kept"))
-    shown = each.select("conv_id", "window", F.concat(mask(head), mask(history_turns), F.col("own")).alias("shown"), (F.size(head) + F.col("n_kept")).alias("n_repeated"), F.size("own").alias("n_turns"))
+    each = each.withColumn("n_kept", kept)
+    history_turns = F.reverse(F.slice("before", F.lit(1), F.col("n_kept")))
+    shown = each.select("conv_id", "window", F.concat(mask("head"), mask(history_turns), F.col("own")).alias("shown"), (F.size("head") + F.col("n_kept")).alias("n_repeated"), F.size("own").alias("n_turns"))
     laid = F.aggregate(
         "shown",
         F.struct(F.lit(0).alias("at"), F.array().cast("array<struct<start:int,length:int>>").alias("spans")),
@@ -159,9 +166,8 @@ WITH RECURSIVE rows AS (
 t AS (
   SELECT *, row_number() OVER (PARTITION BY conv_id ORDER BY turn, role, text) - 1 AS i,
          len(regexp_extract_all(text, '[^\x20\x09-\x0D]+')) + 4 AS size,
-         24 + length(role) + length(text) + (length(text) - length(replace(text, '\', '')))
-            + (length(text) - length(replace(text, '<|', ' '))) + (length(role) - length(replace(role, '\', '')))
-            + (length(role) - length(replace(role, '<|', ' '))) AS chars FROM rows),
+         24 + length(role) + length(text) + len(regexp_extract_all(text, '\\|<\||</?s>|<</?SYS>>|\[/?INST\]'))
+            + len(regexp_extract_all(role, '\\|<\||</?s>|<</?SYS>>|\[/?INST\]')) AS chars FROM rows),
 p AS (
   SELECT *, sum(size) OVER w AS total, count(*) OVER (PARTITION BY conv_id) AS n,
          first_value(role) OVER w = 'system' AS sys, first_value(size) OVER w AS first_size, first_value(chars) OVER w AS first_chars
