@@ -138,5 +138,5 @@ def across_groups(rows: DataFrame, keyed: DataFrame, groups: DataFrame, roots: D
 def drop_near_duplicates(docs: DataFrame, words: int = WORDS, similarity: float = SIMILARITY) -> DataFrame:
     """The rows of docs without the documents of a group but its smallest id. Rows of a null id stay; repeated rows
     of one id are one document and stay or go together."""
-    gone = similar_texts(docs, words, similarity).where(F.col("doc_id") != F.col("component_id")).select(F.col("doc_id").alias("_gone"))
-    return docs.join(gone, F.col("doc_id") == F.col("_gone"), "left_anti")
+    gone = similar_texts(docs, words, similarity).where(F.col("doc_id") != F.col("component_id")).select("doc_id").alias("gone")
+    return docs.alias("kept").join(gone, F.col("kept.doc_id") == F.col("gone.doc_id"), "left_anti")
