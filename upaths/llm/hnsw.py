@@ -16,18 +16,23 @@ ship(K)
 ship(simhash_kernels)
 
 COSINE = 0.95
-#: Shards at least, vectors a shard about at most, vectors of one search task about at most.
-SHARDS, SHARD, BLOCK = 6, 200_000, 4096
+#: Shards at least, vectors a shard about at most, queries of one search task about at most.
+SHARDS, SHARD, BLOCK = 6, 200_000, 65_536
+
+
+def _hashes(x) -> list:
+    """128 bits of a vector: what rows and classes are joined on."""
+    return [F.xxhash64(x).alias("h1"), F.xxhash64(F.lit(7), x).alias("h2")]
 
 
 def classes_of(vectors: DataFrame, id_col: str, vector_col: str) -> DataFrame:
-    """Distinct usable vectors: (cls, node: smallest id, size: number of ids, dim, embedding)."""
+    """Distinct usable vectors: (h1, h2, node: smallest id, size: number of ids, dim, embedding)."""
     x = F.col("embedding")
     usable = (F.size(x) > 0) & ~F.exists(x, lambda v: v.isNull() | F.isnan(v) | (F.abs(v) == float("inf"))) & F.exists(x, lambda v: v != 0)
     rows = vectors.select(F.col(id_col).cast("long").alias("vec_id"), F.col(vector_col).cast("array<double>").alias("embedding"))
     rows = rows.where(F.col("vec_id").isNotNull() & x.isNotNull()).where(usable).distinct()
     return rows.groupBy("embedding").agg(F.min("vec_id").alias("node"), F.count(F.lit(1)).alias("size")).select(
-        F.xxhash64("embedding").alias("cls"), "node", "size", F.size("embedding").alias("dim"), "embedding"
+        *_hashes(F.col("embedding")), "node", "size", F.size("embedding").alias("dim"), "embedding"
     )
 
 
@@ -45,20 +50,20 @@ def near_duplicates(vectors: DataFrame, cosine: float = COSINE, id_col: str = "v
     found = materialize(classes_of(vectors, id_col, vector_col), "vectors")
     n = found.count()
     n_shards, n_blocks = max(shards, math.ceil(n / SHARD)), max(1, math.ceil(n / BLOCK))
-    dealt = found.withColumn("shard", F.pmod(F.xxhash64(F.lit(1), "cls"), F.lit(n_shards)).cast("int"))
-    index = materialize(dealt.groupBy("dim", "shard").applyInPandas(K.build, "dim int, shard int, index binary"), "hnsw")
-    # a copy of each index for each block of queries, a copy of each query for each shard
+    dealt = found.withColumn("shard", F.pmod(F.xxhash64(F.lit(1), "node"), F.lit(n_shards)).cast("int"))
+    index = materialize(dealt.select("dim", "shard", "h1", "node", "size", "embedding").groupBy("dim", "shard").applyInPandas(K.build, "dim int, shard int, index binary"), "hnsw")
+    # a copy of each query for each shard; a copy of each index for each block of queries, of which there is one up to BLOCK
     index = index.withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(n_blocks - 1))))
-    queries = found.withColumn("block", F.pmod(F.xxhash64(F.lit(2), "cls"), F.lit(n_blocks)).cast("int")).withColumn("shard", F.explode(F.sequence(F.lit(0), F.lit(n_shards - 1))))
+    queries = found.select("dim", "node", "embedding", F.pmod(F.xxhash64(F.lit(2), "node"), F.lit(n_blocks)).cast("int").alias("block"), F.explode(F.sequence(F.lit(0), F.lit(n_shards - 1))).alias("shard"))
     by = ["dim", "shard", "block"]
-    linked = materialize(queries.groupBy(by).cogroup(index.groupBy(by)).applyInPandas(K.link(cosine), "cls long, links long, a long, b long"), "vector-links")
-    counts = linked.where(F.col("cls").isNotNull()).groupBy("cls").agg(F.sum("links").alias("links"))
+    linked = materialize(queries.groupBy(by).cogroup(index.groupBy(by)).applyInPandas(K.link(cosine), "node long, links long, a long, b long"), "vector-links")
+    counts = linked.where(F.col("node").isNotNull()).groupBy("node").agg(F.sum("links").alias("links"))
     # a class whose members are several ids is a component even without links to others
     roots = components(linked.where(F.col("a").isNotNull()).select("a", "b"))
-    named = found.select("cls", "node", "size", "dim").join(counts, "cls", "left").join(roots, F.col("node") == F.col("id"), "left")
-    named = named.select("cls", (F.col("size") - 1 + F.coalesce("links", F.lit(0))).alias("n_links"), F.coalesce("root", "node").alias("component_id"))
-    rows = vectors.select(F.col(id_col).cast("long").alias("vec_id"), F.xxhash64(F.col(vector_col).cast("array<double>")).alias("cls"))
-    out = rows.join(named, "cls", "left")
+    named = found.select("h1", "h2", "node", "size").join(counts, "node", "left").join(roots, F.col("node") == F.col("id"), "left")
+    named = named.select("h1", "h2", (F.col("size") - 1 + F.coalesce("links", F.lit(0))).alias("n_links"), F.coalesce("root", "node").alias("component_id"))
+    rows = vectors.select(F.col(id_col).cast("long").alias("vec_id"), *_hashes(F.col(vector_col).cast("array<double>")))
+    out = rows.join(named, ["h1", "h2"], "left")
     linked_here = F.col("vec_id").isNotNull()
     component = F.when(linked_here, F.coalesce("component_id", "vec_id"))
     return out.select("vec_id", F.when(linked_here, F.coalesce("n_links", F.lit(0))).otherwise(0).cast("long").alias("n_links"), component.alias("component_id"), (F.col("vec_id") == component).alias("kept"))

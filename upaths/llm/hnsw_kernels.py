@@ -176,10 +176,10 @@ def unit(rows) -> np.ndarray:
 
 def build(key: tuple, frame: pd.DataFrame) -> pd.DataFrame:
     """One shard -> its index as bytes."""
-    frame = frame.sort_values("cls")
+    frame = frame.sort_values(["h1", "node"])  # in no order of the ids
     x = unit(frame["embedding"])
     graph = Graph(x)
-    blob = pickle.dumps((frame["node"].to_numpy(), frame["size"].to_numpy(), frame["cls"].to_numpy(), x, graph.level, graph.links), protocol=5)
+    blob = pickle.dumps((frame["node"].to_numpy(), frame["size"].to_numpy(), x, graph.level, graph.links), protocol=5)
     return pd.DataFrame({"dim": [key[0]], "shard": [key[1]], "index": [blob]})
 
 
@@ -247,31 +247,31 @@ def found_pairs(graph: Graph, exact: np.ndarray, q: np.ndarray, least: float):
 
 
 def link(least: float):
-    """(queries of one block, one shard's index) -> rows (cls, node, n_links, a, b): link counts, and links as stars."""
+    """(queries of one block, one shard's index) -> rows (node, links, a, b): link counts, and links as stars."""
 
     def run(key: tuple, queries: pd.DataFrame, index: pd.DataFrame) -> pd.DataFrame:
         if not len(queries) or not len(index):
-            return pd.DataFrame({"cls": [], "links": [], "a": [], "b": []})
-        node, size, cls, exact, level, links = pickle.loads(index["index"].iloc[0])
+            return pd.DataFrame({"node": [], "links": [], "a": [], "b": []})
+        node, size, exact, level, links = pickle.loads(index["index"].iloc[0])
         graph = Graph.__new__(Graph)
         graph.x, graph.level, graph.links = exact.astype(np.float32), level, links
-        queries = queries.sort_values("cls")
-        q, q_cls, q_node = unit(queries["embedding"]), queries["cls"].to_numpy(), queries["node"].to_numpy()
+        queries = queries.sort_values("node")
+        q, q_node = unit(queries["embedding"]), queries["node"].to_numpy()
         total = np.zeros(len(q), np.int64)
         ids = np.unique(np.concatenate([q_node, node]))
         at_q, at_n = np.searchsorted(ids, q_node), np.searchsorted(ids, node)
 
         def pairs():
             for i, j in found_pairs(graph, exact, q, least):
-                other = q_cls[i] != cls[j]
+                other = q_node[i] != node[j]
                 i, j = i[other], j[other]
                 np.add.at(total, i, size[j])
                 yield at_q[i], at_n[j]
 
         root = stars(len(ids), pairs())
         moved = np.flatnonzero(root != np.arange(len(ids)))
-        out = [pd.DataFrame({"cls": q_cls[total > 0], "links": total[total > 0], "a": pd.array([pd.NA] * int((total > 0).sum()), "Int64"), "b": pd.array([pd.NA] * int((total > 0).sum()), "Int64")})]
-        out.append(pd.DataFrame({"cls": pd.array([pd.NA] * len(moved), "Int64"), "links": 0, "a": ids[moved], "b": ids[root[moved]]}))
+        out = [pd.DataFrame({"node": q_node[total > 0], "links": total[total > 0], "a": pd.array([pd.NA] * int((total > 0).sum()), "Int64"), "b": pd.array([pd.NA] * int((total > 0).sum()), "Int64")})]
+        out.append(pd.DataFrame({"node": pd.array([pd.NA] * len(moved), "Int64"), "links": 0, "a": ids[moved], "b": ids[root[moved]]}))
         return pd.concat(out, ignore_index=True).astype("Int64")
 
     return run
