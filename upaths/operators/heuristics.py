@@ -78,6 +78,21 @@ def shortest(graph: UncertainGraph, queries: DataFrame, weight: str = "mean") ->
     return queries.join(far, (F.col("v") == F.col("target")) & (F.col("u") == F.col("vid"))).select("qid", "dist")
 
 
+def diameter(graph: UncertainGraph, weight: str = "min", exact: bool = False) -> tuple[int, int, float]:
+    """(u, v, length) of the longest of all shortest ways: exactly, from every vertex (for small graphs); or a lower bound of
+    it by two sweeps, from the smallest vertex to the one furthest from it, and from that one on."""
+    if exact:
+        far = reverse_distances(graph, graph.vertices.select(F.col("vid").alias("target")), weight)
+        top = far.agg(F.max(F.struct("dist", (-F.col("vid")).alias("v"), (-F.col("target")).alias("t"))).alias("m")).select("m.*").first()
+        return -top["v"], -top["t"], top["dist"]
+    at = graph.vertices.agg(F.min("vid")).first()[0]
+    for _ in range(2):
+        start, far = at, reverse_distances(graph, graph.vertices.where(F.col("vid") == at).select(F.col("vid").alias("target")), weight)
+        top = far.agg(F.max(F.struct("dist", (-F.col("vid")).alias("v"))).alias("m")).select("m.*").first()
+        at = -top["v"]
+    return start, at, top["dist"]
+
+
 def ellipse(graph: UncertainGraph, queries: DataFrame) -> DataFrame:
     """(qid, eid): edges that can lie on a path within the limit: way there, the edge's least value, way on."""
     to_v = rest_within(graph, queries).withColumnRenamed("lb", "on")

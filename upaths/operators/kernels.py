@@ -4,6 +4,8 @@ from __future__ import annotations
 
 import heapq
 import math
+import pickle
+from dataclasses import dataclass
 
 import numpy as np
 
@@ -41,23 +43,70 @@ class LocalGraph:
             self.cond[a, b] = m / self.p[a][:, None]
             self.cond[b, a] = m.T / self.p[b][:, None]
         self.least = {e: int(x.min()) for e, x in self.x.items()}
-
-    def distances(self, target: int, weight=None) -> dict[int, float]:
-        """Least certain weight (or hops) from every vertex to the target."""
+        self.mean = {e: float(x @ self.p[e]) for e, x in self.x.items()}
+        self.ends = {e: (u, v) for e, u, v in edges}
+        self.given: dict[int, list[int]] = {}  # the neighbours that an edge has a joint table with
+        for a, b in self.cond:
+            self.given.setdefault(b, []).append(a)
+        self._points: dict[str, dict[int, list]] = {}
+        self._sky: dict[str, tuple] = {}
+
+    def points(self, dominance: str) -> dict[int, list[tuple[int, float]]]:
+        """(value, cdf) points of every edge, made once."""
+        if dominance not in self._points:
+            self._points[dominance] = {e: edge_points(self, e, dominance) for e in self.x}
+        return self._points[dominance]
+
+    def sky(self, dominance: str, edges=None) -> tuple[np.ndarray, np.ndarray]:
+        """The dominating weight of some edges; that of all edges is made once."""
+        points = self.points(dominance)
+        if edges is not None:
+            return skyline([p for e in edges for p in points[e]])
+        if dominance not in self._sky:
+            self._sky[dominance] = skyline([p for own in points.values() for p in own])
+        return self._sky[dominance]
+
+    def distances(self, target: int, weight=None, forward: bool = False, without=frozenset(), until: int | None = None) -> dict[int, float]:
+        """Least certain weight (or hops) from every vertex to the target; forward: from the target to every vertex.
+
+        without: vertices that may not be used; until: the vertex whose distance is enough."""
         weight = weight or self.least.__getitem__
+        links = self.next if forward else self.prev
         best, heap = {target: 0}, [(0, target)]
         while heap:
             d, v = heapq.heappop(heap)
             if d > best[v]:
                 continue
-            for u, e in self.prev.get(v, ()):
+            if v == until:
+                break
+            for u, e in links.get(v, ()):
                 n = d + weight(e)
-                if n < best.get(u, math.inf):
+                if n < best.get(u, math.inf) and u not in without:
                     best[u] = n
                     heapq.heappush(heap, (n, u))
         return best
 
 
+@dataclass
+class Held:
+    """A broadcast of a pickled graph and its index, and a name for it."""
+
+    token: str
+    data: object
+
+
+_loaded: dict[str, tuple] = {}
+
+
+def loaded(held: Held) -> tuple:
+    """The graph and the index, unpickled once a worker process; only the latest few are kept."""
+    if held.token not in _loaded:
+        while len(_loaded) >= 2:
+            del _loaded[next(iter(_loaded))]
+        _loaded[held.token] = pickle.loads(held.data.value)
+    return _loaded[held.token]
+
+
 def step_cdf(x: np.ndarray, c: np.ndarray, at: np.ndarray) -> np.ndarray:
     i = np.searchsorted(x, at, side="right")
     return np.where(i > 0, c[np.maximum(i - 1, 0)], 0.0)
@@ -79,10 +128,9 @@ def edge_points(g: LocalGraph, e: int, dominance: str) -> list[tuple[int, float]
     order = np.argsort(g.x[e])
     out = list(zip(g.x[e][order].tolist(), np.cumsum(g.p[e][order]).tolist()))
     if dominance == "conditional":
-        for (a, b), m in g.cond.items():
-            if b == e:
-                for row in m:
-                    out += list(zip(g.x[e][order].tolist(), np.cumsum(row[order]).tolist()))
+        for a in g.given.get(e, ()):
+            for row in g.cond[a, e]:
+                out += list(zip(g.x[e][order].tolist(), np.cumsum(row[order]).tolist()))
     return out
 
 
@@ -97,24 +145,55 @@ def virtual_cdf(segments: list[tuple[int, tuple[np.ndarray, np.ndarray]]], at: n
     return out
 
 
+def scope_edges(g: LocalGraph, source: int, target: int, limit: float, scope: str):
+    """The edges that a dominating weight has to cover for one query: None for all of them."""
+    if scope == "all":
+        return None
+    if scope == "component":
+        reached = g.distances(target, lambda e: 1)
+        return [e for e, (a, b) in g.ends.items() if a in reached or b in reached]
+    there, on = g.distances(source, forward=True), g.distances(target)
+    fits = [e for a, row in g.next.items() for b, e in row if there.get(a, math.inf) + g.least[e] + on.get(b, math.inf) <= limit]
+    if scope == "ellipse":
+        return sorted(set(fits))
+    if scope == "enumerated":
+        found, stack = set(), [(source, (source,), (), 0)]
+        while stack:
+            v, path, edges, w = stack.pop()
+            if v == target:
+                found.update(edges)
+                continue
+            stack += [(b, (*path, b), (*edges, e), w + g.least[e]) for b, e in g.next.get(v, ()) if b not in path and w + g.least[e] + on.get(b, math.inf) <= limit]
+        return sorted(found)
+    raise ValueError(f"no scope {scope}")
+
+
 class Bound:
     """Upper bound of a completion's probability mass given the rest of the weight limit.
 
     kinds: constant (any rest will do), min (the rest must reach the least certain weight to the target), stochastic
     (the virtual path of the fewest hops and the dominating edge weight), combined (both), tree (both from an index).
+    scope: the edges that the dominating weight covers: all, the target's component, those of the query's ellipse, or
+    those of its enumerated paths. exclude_visited: ways on do not use the vertices of the prefix, which takes a search
+    a prefix.
     """
 
-    def __init__(self, g: LocalGraph, target: int, kind: str, dominance: str = "conditional", index=None, limit: float = math.inf):
-        self.kind, self.target, self.index = kind, target, index
+    def __init__(self, g: LocalGraph, target: int, kind: str, dominance: str = "conditional", index=None, limit: float = math.inf, source: int | None = None, scope: str = "all", exclude_visited: bool = False):
+        self.kind, self.target, self.index, self.g, self.apart = kind, target, index, g, exclude_visited
         if kind in ("min", "stochastic", "combined"):
             self.far = g.distances(target)
         if kind in ("stochastic", "combined"):
             self.hops = g.distances(target, lambda e: 1)
-            # only edges that can lie on a path within the limit matter
-            pts = [p for e in g.x for p in edge_points(g, e, dominance)]
-            self.sky = skyline(pts)
+            edges = None if source is None else scope_edges(g, source, target, limit, scope)
+            self.sky = g.sky(dominance, edges)
 
-    def mass(self, v: int, w: np.ndarray, p: np.ndarray, limit: float) -> float:
+    def way(self, v: int, path: tuple = ()) -> float:
+        """Least certain weight from v on to the target."""
+        if not self.apart or v == self.target:
+            return self.far.get(v, math.inf)
+        return self.g.distances(self.target, without=frozenset(path) - {v}, until=v).get(v, math.inf)
+
+    def mass(self, v: int, w: np.ndarray, p: np.ndarray, limit: float, path: tuple = ()) -> float:
         rest = limit - w
         if self.kind == "constant":
             return float(p[rest >= 0].sum())
@@ -124,14 +203,13 @@ class Bound:
                 return 0.0
             h = virtual_cdf(segs, rest) if segs else (rest >= 0).astype(float)
             return float((p * np.minimum(h, rest >= lb)).sum())
-        lb = self.far.get(v, math.inf)
         if self.kind == "min":
-            return float(p[rest >= lb].sum())
-        if v not in self.hops:
-            return 0.0
+            return float(p[rest >= self.way(v, path)].sum())
+        if v not in self.hops or not len(self.sky[0]):
+            return float(p[rest >= 0].sum()) if v == self.target else 0.0
         h = virtual_cdf([(int(self.hops[v]), self.sky)], rest)
         if self.kind == "combined":
-            h = np.minimum(h, rest >= lb)
+            h = np.minimum(h, rest >= self.way(v, path))
         return float((p * h).sum())
 
     def least(self, v: int) -> float:
@@ -201,6 +279,10 @@ class Exact:
     def pmf(self, state):
         return _combine(np.concatenate([s[0] for s in state]), np.concatenate([s[1] for s in state]))
 
+    def size(self, state) -> int:
+        """Bytes of a state's arrays."""
+        return sum(w.nbytes + p.nbytes for w, p in state)
+
 
 class _Side(Exact):
     def __init__(self, g, t, side):
@@ -233,6 +315,9 @@ class Bucket:
         a, b = self.lo.pmf(state[0]), self.hi.pmf(state[1])
         return _combine(np.concatenate([a[0], b[0]]), np.concatenate([a[1], b[1]]) / 2)
 
+    def size(self, state) -> int:
+        return self.lo.size(state[0]) + self.hi.size(state[1])
+
 
 class Sampling:
     """State: for each draw the last edge's sample and the total."""
@@ -262,6 +347,9 @@ class Sampling:
     def pmf(self, state):
         return _combine(state[1], np.full(self.n, 1 / self.n))
 
+    def size(self, state) -> int:
+        return state[0].nbytes + state[1].nbytes
+
 
 def calculator(g: LocalGraph, method: str, t: int = 50, n: int = 500, seed: int = 42):
     return {"exact": lambda: Exact(g), "bucket": lambda: Bucket(g, t), "sample": lambda: Sampling(g, n, seed)}[method]()
@@ -312,19 +400,21 @@ class Answers:
         return [r[1] for r in self.rows] if self.kind != "th" else sorted(self.rows, key=lambda r: (-round(r[0], 9), len(r[2]), r[2]))
 
 
-def search(g: LocalGraph, query: dict, method: str = "exact", bound: str = "min", order: str = "best", t: int = 50, n: int = 500, seed: int = 42, dominance: str = "conditional", index=None, max_expansions: int | None = None):
+def search(g: LocalGraph, query: dict, method: str = "exact", bound: str = "min", order: str = "best", t: int = 50, n: int = 500, seed: int = 42, dominance: str = "conditional", index=None, max_expansions: int | None = None, scope: str = "all", exclude_visited: bool = False):
     """(answers, counters) of one query. order 'depth': depth first; 'best': the prefix with the highest bound next."""
     u, v = query["u"], query["v"]
     calc, found = calculator(g, method, t, n, seed), Answers(query["kind"], query.get("l") or math.inf, query.get("tau") or 0.0, query.get("k") or 1)
-    h = Bound(g, v, bound, dominance, index, found.limit)
-    count = {"visited": 0, "pruned": 0, "max_queue": 0, "complete": True}
+    h = Bound(g, v, bound, dominance, index, found.limit, u, scope, exclude_visited)
+    count = {"visited": 0, "pruned": 0, "max_queue": 0, "max_bytes": 0, "complete": True}
+    held = 0
     if u == v or u not in g.next:
         return [], count | {"cells": 0}
     stack: list = []
 
     def push(path, e, state):
+        nonlocal held
         w, p = calc.pmf(state)
-        score = h.mass(path[-1], w, p, found.limit)
+        score = h.mass(path[-1], w, p, found.limit, path)
         if math.isinf(h.least(path[-1])) or not found.alive(score):
             count["pruned"] += 1
             return
@@ -332,14 +422,16 @@ def search(g: LocalGraph, query: dict, method: str = "exact", bound: str = "min"
             heapq.heappush(stack, (-score, len(path), path, e, state))
         else:
             stack.append((-score, len(path), path, e, state))
-        count["max_queue"] = max(count["max_queue"], len(stack))
+        held += calc.size(state)
+        count["max_queue"], count["max_bytes"] = max(count["max_queue"], len(stack)), max(count["max_bytes"], held)
 
     for b, e in g.next[u]:
         push((u, b), e, calc.start(e))
     while stack:
         score, _, path, e, state = heapq.heappop(stack) if order == "best" else stack.pop()
+        held -= calc.size(state)
         w, p = calc.pmf(state)
-        if not found.alive(h.mass(path[-1], w, p, found.limit)):  # the threshold may have moved
+        if not found.alive(h.mass(path[-1], w, p, found.limit, path)):  # the threshold may have moved
             if order == "best" and found.kind != "pt":
                 count["pruned"] += 1 + len(stack)
                 break

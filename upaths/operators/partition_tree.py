@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from upaths.operators import kernels as K
-from upaths.operators.heuristics import dominating_pmf, edge_cdf_points, relaxed, reverse_distances
+from upaths.operators.heuristics import dominating_pmf, edge_cdf_points, relaxed, reverse_distances, virtual_path_mixed
 from upaths.sources.graphs import UncertainGraph
 
 
@@ -137,13 +137,77 @@ def min_bound(pairs: DataFrame, members: DataFrame, dist: DataFrame, out: DataFr
     return pairs.join(found, ["u", "v"], "left").select("u", "v", F.coalesce("lb", F.lit(0)).alias("lb"))
 
 
+def stochastic_bound(pairs: DataFrame, members: DataFrame, dist: DataFrame, hops: DataFrame, inside: DataFrame, out: DataFrame) -> DataFrame:
+    """pairs(u, v, l) -> (u, v, l, bound): upper bound of the chance that a path from u to v keeps the limit l.
+
+    From the blocks just below the lowest common one: a path leaves u's block and enters v's. It has at least the
+    border hops of both ends, with the dominating weight of each block's edges, and one edge between blocks; 0 where the
+    least weights do not fit. dist and hops are distances() by weight and by hops; inside is block_weights(), out exits().
+    Pairs that share the deepest block get the bound of any weight: 1, or 0 for negative limits.
+    """
+    a = members.select(F.col("vid").alias("u"), "level", F.col("node").alias("nu"))
+    b = members.select(F.col("vid").alias("v"), "level", F.col("node").alias("nv"))
+    ends = pairs.select("u", "v").distinct()
+    both = ends.join(a, "u").join(b, ["v", "level"])
+    common = both.where("nu = nv").groupBy("u", "v").agg((F.max("level") + 1).alias("level"))
+    rows = both.join(common, ["u", "v", "level"])
+    packed = lambda df: df.groupBy("level", "node").agg(F.array_sort(F.collect_list(F.struct("x", "c"))).alias("sky"))  # noqa: E731  # as many points as an edge has values
+    within, leaving = packed(inside), packed(out)
+    for end in ("u", "v"):
+        at = [F.col("node").alias(f"n{end}"), F.col("vid").alias(end)]
+        rows = rows.join(dist.select("level", *at, F.col("dist").alias(f"d{end}")), ["level", f"n{end}", end], "left")
+        rows = rows.join(hops.select("level", *at, F.col("dist").alias(f"h{end}")), ["level", f"n{end}", end], "left")
+        rows = rows.join(within.select("level", F.col("node").alias(f"n{end}"), F.col("sky").alias(f"in_{end}")), ["level", f"n{end}"], "left")
+        rows = rows.join(leaving.select("level", F.col("node").alias(f"n{end}"), F.col("sky").alias(f"out_{end}")), ["level", f"n{end}"], "left")
+    least = lambda sky: F.array_min(F.transform(sky, lambda r: r["x"]))
+    none = F.array().cast("array<struct<x:bigint,c:double>>")
+    crossing_sky = F.when(least(F.col("out_u")) >= least(F.col("out_v")), F.col("out_u")).otherwise(F.col("out_v"))
+    rows = pairs.join(rows.withColumn("cross", crossing_sky), ["u", "v"], "left")
+    segments = [(F.coalesce(f"in_{e}", none), F.when(F.col(f"in_{e}").isNull(), F.lit(0)).otherwise(F.col(f"h{e}"))) for e in ("u", "v")]
+    bound = virtual_path_mixed([(F.col("cross"), F.lit(1)), *segments], F.col("l"))
+    fits = F.col("du") + F.col("dv") + least(F.col("cross")) <= F.col("l")
+    alone = F.col("level").isNull()
+    return rows.select("u", "v", "l", F.when(alone, (F.col("l") >= 0).cast("double")).when(F.col("du").isNull() | F.col("dv").isNull() | ~fits, 0.0).otherwise(bound).alias("bound"))
+
+
 def refresh(graph: UncertainGraph, members: DataFrame, weights: DataFrame, changed: DataFrame, dominance: str = "conditional") -> DataFrame:
     """Dominating weights after the weights of some edges (eid) changed: only blocks that hold such an edge are made
-    anew; graph has the new weights, `weights` the old result."""
-    u = graph.edges.join(changed.select("eid").distinct(), "eid").join(members.select(F.col("vid").alias("u"), "level", "node"), "u")
-    touched = u.join(members.select(F.col("vid").alias("v"), "level", F.col("node").alias("nv")), ["v", "level"]).where("node = nv").select("level", "node").distinct()
-    again = block_weights(graph, members, dominance).join(touched, ["level", "node"], "left_semi")
-    return weights.join(touched, ["level", "node"], "left_anti").unionByName(again)
+    anew; graph has the new weights, `weights` the old result.
+
+    A touched block's weight comes from the edges that no smaller block holds, and from its children: the old weights
+    of those untouched, and what the touched ones pass up. Edges of untouched blocks are not read again. With joint
+    tables a changed edge also changes the laws of its neighbours, which count as changed.
+    """
+    ids = changed.select("eid").distinct()
+    if dominance == "conditional" and graph.joints is not None:
+        linked = graph.joints.select("e1", "e2").distinct()
+        near = linked.join(ids, F.col("e1") == F.col("eid")).select(F.col("e2").alias("eid")).unionByName(linked.join(ids, F.col("e2") == F.col("eid")).select(F.col("e1").alias("eid")))
+        ids = ids.unionByName(near).distinct()
+    left = members.select(F.col("vid").alias("u"), "level", F.col("node"))
+    right = members.select(F.col("vid").alias("v"), "level", F.col("node"))
+    touched = graph.edges.join(ids, "eid").join(left, "u").join(right, ["v", "level", "node"]).select("level", "node").distinct()
+    # the vertices of touched blocks, and the edges whose deepest block is a touched one
+    here = members.join(touched, ["level", "node"], "left_semi")
+    up = here.select("vid", F.col("level").alias("l2"), F.col("node").alias("n2")).join(here, "vid").where("level <= l2").select("l2", "n2", "level", "node").distinct()
+    near = graph.edges.join(here.select(F.col("vid").alias("u"), "level", "node"), "u").join(here.select(F.col("vid").alias("v"), "level", "node"), ["v", "level", "node"])
+    last = near.groupBy("eid", "u", "v").agg(F.max(F.struct("level", "node")).alias("at"))
+    # not those that a smaller, untouched block holds: its old weight has them
+    below = members.select("vid", F.col("level").alias("l3"), F.col("node").alias("n3"))
+    deeper = last.join(below.select(F.col("vid").alias("u"), "l3", "n3"), "u").join(below.select(F.col("vid").alias("v"), "l3", "n3"), ["v", "l3", "n3"]).where(F.col("l3") > F.col("at.level")).select("eid").distinct()
+    own = last.join(deeper, "eid", "left_anti").select("eid", "at.level", "at.node")
+    few = own.select("eid").distinct()
+    part = UncertainGraph(graph.vertices, graph.edges, graph.samples.join(few, "eid", "left_semi"), None, graph.directed)
+    points = edge_cdf_points(part, "marginal")
+    if dominance == "conditional" and graph.joints is not None:
+        whole = UncertainGraph(graph.vertices, graph.edges, graph.samples, graph.joints, graph.directed)
+        points = edge_cdf_points(whole, dominance).join(few, "eid", "left_semi")
+    pieces = own.join(points, "eid").select("level", "node", "x", "c")
+    # untouched children of touched blocks
+    parent = members.select("vid", (F.col("level") - 1).alias("level"), F.col("node").alias("child")).join(here, ["vid", "level"]).select("level", "node", "child").distinct()
+    kept = parent.join(touched.select((F.col("level") - 1).alias("level"), F.col("node").alias("child")), ["level", "child"], "left_anti")
+    old = weights.select((F.col("level") - 1).alias("level"), F.col("node").alias("child"), "x", "c").join(kept, ["level", "child"]).select("level", "node", "x", "c")
+    lifted = pieces.unionByName(old).select(F.col("level").alias("l2"), F.col("node").alias("n2"), "x", "c").join(up, ["l2", "n2"]).select("level", "node", "x", "c")
+    return weights.join(touched, ["level", "node"], "left_anti").unionByName(dominating_pmf(lifted, ["level", "node"]))
 
 
 class LocalIndex:
@@ -156,11 +220,8 @@ class LocalIndex:
             self.blocks.setdefault(vid, {})[level] = node
         self.depth = max((max(b) for b in self.blocks.values()), default=0)
         self.dist, self.hops, self.inside, self.leaving = {}, {}, {}, {}
-        ends = {}
-        for a, row in g.next.items():
-            for b, e in row:
-                ends[e] = (a, b)
-        points = {e: K.edge_points(g, e, dominance) for e in g.x}
+        ends = g.ends
+        points = g.points(dominance)
         for level in range(1, self.depth + 1):
             ins, outs, border = {}, {}, set()
             for e, (a, b) in ends.items():

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import itertools
 import pickle
+import uuid
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -20,7 +21,7 @@ LOCAL_BYTES = 256 * 2**20
 #: Parts in which the waiting prefixes of one query are ranked first.
 SALTS = 64
 ANSWERS = "qid int, path string, hops int, reach double, q_weight long, rank int, complete boolean"
-COUNTERS = "qid int, method string, bound string, search string, visited long, pruned long, max_queue long, cells long, answers long, millis double, complete boolean"
+COUNTERS = "qid int, method string, bound string, search string, visited long, pruned long, max_queue long, max_bytes long, cells long, answers long, millis double, complete boolean"
 
 
 def make_queries(spark: SparkSession, rows: list[tuple]) -> DataFrame:
@@ -261,25 +262,32 @@ def collect_graph(graph: UncertainGraph) -> K.LocalGraph:
     return K.LocalGraph(edges, samples, cells, graph.directed)
 
 
-def local_search(graph: UncertainGraph, queries: DataFrame, method: str = "exact", bound: str = "min", order: str = "best", t: int = 50, n: int = 500, seed: int = 42, dominance: str = "conditional", index=None, counters: bool = False, max_expansions: int | None = None) -> DataFrame:
-    """Answers of each query (or its counters), searched in parallel: one query is one group over a broadcast graph."""
+def hold(spark: SparkSession, graph: UncertainGraph | K.LocalGraph, index=None) -> K.Held:
+    """A graph of checked size, and an index of it, sent to the executors once, for any number of local searches."""
+    local = graph if isinstance(graph, K.LocalGraph) else collect_graph(graph)
+    return K.Held(uuid.uuid4().hex, spark.sparkContext.broadcast(pickle.dumps((local, index))))
+
+
+def local_search(graph: UncertainGraph | K.LocalGraph | K.Held, queries: DataFrame, method: str = "exact", bound: str = "min", order: str = "best", t: int = 50, n: int = 500, seed: int = 42, dominance: str = "conditional", index=None, counters: bool = False, max_expansions: int | None = None, scope: str = "all", exclude_visited: bool = False) -> DataFrame:
+    """Answers of each query (or its counters), searched in parallel: one query is one group over a broadcast graph of
+    checked size, which a worker unpickles once. Searches run to their end unless max_expansions is given; `complete`
+    tells whether they did."""
     import pandas as pd
 
-    spark = queries.sparkSession
-    held = spark.sparkContext.broadcast(pickle.dumps((graph if isinstance(graph, K.LocalGraph) else collect_graph(graph), index)))
+    held = graph if isinstance(graph, K.Held) else hold(queries.sparkSession, graph, index)
 
     def run(key: tuple, frame: pd.DataFrame) -> pd.DataFrame:
         import time
 
-        g, idx = pickle.loads(held.value)
+        g, idx = K.loaded(held)
         out = []
         for q in frame.to_dict("records"):
             began = time.perf_counter()
             q = {k: (None if v is None or v != v else v) for k, v in q.items()}
-            rows, c = K.search(g, q, method, bound, order, t, n, seed, dominance, idx, max_expansions)
+            rows, c = K.search(g, q, method, bound, order, t, n, seed, dominance, idx, max_expansions, scope, exclude_visited)
             took = (time.perf_counter() - began) * 1000
             if counters:
-                out.append((q["qid"], method, bound, order, c["visited"], c["pruned"], c["max_queue"], c["cells"], len(rows), took, c["complete"]))
+                out.append((q["qid"], method, bound, order, c["visited"], c["pruned"], c["max_queue"], c["max_bytes"], c["cells"], len(rows), took, c["complete"]))
             else:
                 out += [(q["qid"], ">".join(map(str, path)), len(path) - 1, reach, None if w is None else int(w), i + 1, c["complete"]) for i, (reach, w, path) in enumerate(rows)]
         names = [c.split()[0] for c in (COUNTERS if counters else ANSWERS).split(", ")]

@@ -11,6 +11,7 @@ from upaths.functions import pmf
 from upaths.operators import distributions as D
 from upaths.operators import heuristics as H
 from upaths.operators import search as S
+from upaths.plans.lineage import written
 from upaths.sources.graphs import UncertainGraph
 
 EPS = 1e-9
@@ -29,17 +30,26 @@ class Plan:
 
 
 def choose(graph: UncertainGraph, method: str = "exact", bound: str = "combined") -> Plan:
-    """Local if the graph fits a checked broadcast, else sweeps with the bound that joins can compute."""
+    """Local if the graph fits a checked broadcast, else sweeps with the bound that joins can compute. Both give the
+    same answers; a method that sweeps do not have is refused, never replaced."""
     n = graph.samples.agg(F.count(F.lit(1))).first()[0]
     if 100 * n <= S.LOCAL_BYTES:
         return Plan("local", method, bound, "best", f"{n} samples fit a broadcast")
-    return Plan("distributed", "exact", "min", "level", f"{n} samples are too many to broadcast")
+    if method != "exact":
+        raise ValueError(f"{n} samples are too many to broadcast: no distributed plan with {method} distributions")
+    return Plan("distributed", method, "min", "level", f"{n} samples are too many to broadcast")
 
 
 def _kind(queries: DataFrame, kind: str) -> DataFrame:
     return queries.withColumn("kind", F.lit(kind))
 
 
+def _columns(found: DataFrame) -> DataFrame:
+    """Answers of a distributed plan, with the columns of the local one."""
+    weight = F.col("q_weight") if "q_weight" in found.columns else F.lit(None)
+    return found.select("qid", F.col("name").alias("path"), "hops", "reach", weight.cast("long").alias("q_weight"), "rank", F.lit(True).alias("complete"))
+
+
 def threshold(graph: UncertainGraph, queries: DataFrame, method: str = "exact", bound: str = "combined", order: str = "best", certify: bool = False, max_hops: int | None = None, **options) -> DataFrame:
     """(qid, path, hops, reach, ...): all paths that keep the limit with probability tau at least.
 
@@ -47,32 +57,50 @@ def threshold(graph: UncertainGraph, queries: DataFrame, method: str = "exact",
     the local plan have exact distributions only; another method is refused there. No plan stops before it is through,
     unless max_hops or max_expansions ask for it.
     """
-    options = {"max_expansions": None} | options
     plan = choose(graph, method, bound)
     if plan.where == "distributed":
-        if method != "exact":
-            raise ValueError(f"{plan.reason}: no distributed plan with {method} distributions")
         rank = F.row_number().over(Window.partitionBy("qid").orderBy(F.desc(F.round("reach", 9)), "hops", "path"))
         found = S.sweep(graph, queries, max_hops)
         return found.select("qid", pmf.path_text(F.col("path")).alias("path"), "hops", "reach", F.lit(None).cast("long").alias("q_weight"), rank.alias("rank"), F.lit(max_hops is None).alias("complete"))
-    found = S.local_search(graph, _kind(queries, "th"), method, bound, order, **options)
     if method == "bucket" and certify:
-        slack = 1.0 / (2 * options.get("t", 50))
-        wide = queries.withColumn("tau", F.greatest(F.lit(1e-9), F.col("tau") - slack * 64))
-        near = S.local_search(graph, _kind(wide, "th"), "bucket", bound, order, **options)
-        exact = S.local_search(graph, _kind(queries, "th"), "exact", bound, order, max_expansions=options["max_expansions"])
-        found = near.select("qid", "path").join(exact, ["qid", "path"]).unionByName(found.join(near, ["qid", "path"], "left_anti"))
-    return found
+        return certified(graph, queries, bound, order, **options)
+    return S.local_search(graph, _kind(queries, "th"), method, bound, order, **options)
+
+
+def certified(graph: UncertainGraph, queries: DataFrame, bound: str = "combined", order: str = "best", t: int = 50, **options) -> DataFrame:
+    """Threshold answers by buckets, exact where it matters: a path of so many hops is off by (hops - 1) / 2t at most, so
+    paths outside that of tau are decided, and only the others get their exact distribution.
+
+    The search has to keep every path that may be an answer: its threshold is lower by the error of the longest path
+    that the limit allows.
+    """
+    least = graph.samples.agg(F.min("x")).first()[0] or 1
+    error = lambda hops: F.greatest(F.lit(0), hops - 1) / (2.0 * t)
+    wide = queries.withColumn("tau", F.greatest(F.lit(1e-9), F.col("tau") - error(F.floor(F.col("l") / least))))
+    near = S.local_search(graph, _kind(wide, "th"), "bucket", bound, order, t, **options)
+    near = written(near.join(queries.select("qid", "l", "tau"), "qid").withColumn("path_id", F.concat_ws("#", "qid", "path")), "near")
+    open_ = near.where(F.abs(F.col("reach") - F.col("tau")) <= error(F.col("hops")))
+    exact = D.exact_pmf(graph, open_.select("path_id", pmf.parse_path(F.col("path")).alias("path"))) if not open_.isEmpty() else None
+    decided = near.where(F.col("reach") - F.col("tau") > error(F.col("hops")))
+    if exact is not None:
+        true = open_.drop("reach").join(exact, "path_id").groupBy(*[c for c in near.columns if c != "reach"]).agg(F.sum(F.when(F.col("w") <= F.col("l"), F.col("p")).otherwise(0.0)).alias("reach"))
+        decided = decided.unionByName(true.where(F.col("reach") >= F.col("tau") - EPS))
+    rank = F.row_number().over(Window.partitionBy("qid").orderBy(F.desc(F.round("reach", 9)), "hops", "path"))
+    return decided.select("qid", "path", "hops", "reach", "q_weight", rank.alias("rank"), "complete")
 
 
 def topk_by_probability(graph: UncertainGraph, queries: DataFrame, method: str = "exact", bound: str = "combined", order: str = "best", **options) -> DataFrame:
     """The k paths most likely to keep the limit."""
-    return S.local_search(graph, _kind(queries, "wt"), method, bound, order, **({"max_expansions": None} | options))
+    if choose(graph, method, bound).where == "distributed":
+        return _columns(S.topk_waves(graph, queries))
+    return S.local_search(graph, _kind(queries, "wt"), method, bound, order, **options)
 
 
 def topk_by_weight(graph: UncertainGraph, queries: DataFrame, method: str = "exact", bound: str = "combined", order: str = "best", **options) -> DataFrame:
     """The k paths with the smallest weight kept with probability tau."""
-    return S.local_search(graph, _kind(queries, "pt"), method, bound, order, **({"max_expansions": None} | options))
+    if choose(graph, method, bound).where == "distributed":
+        return _columns(S.topk_weight_waves(graph, queries))
+    return S.local_search(graph, _kind(queries, "pt"), method, bound, order, **options)
 
 
 def compare_paths(observed: DataFrame, limits: list[int]) -> DataFrame:
@@ -102,10 +130,12 @@ def astar(graph: UncertainGraph, queries: DataFrame) -> DataFrame:
 
     import pandas as pd
 
-    held = graph.arcs().sparkSession.sparkContext.broadcast(S.collect_graph(graph))
+    from upaths.operators import kernels as K
+
+    held = S.hold(queries.sparkSession, graph)
 
     def run(key: tuple, frame: pd.DataFrame) -> pd.DataFrame:
-        g, out = held.value, []
+        (g, _), out = K.loaded(held), []
         low = min(g.least.values())
         for q in frame.to_dict("records"):
             hops = g.distances(q["v"], lambda e: 1)
@@ -160,8 +190,10 @@ def cost_model(graph: UncertainGraph, paths: DataFrame, t: int = 50, n: int = 50
     return rows.groupBy("path_id").agg(F.round(F.exp(F.sum(F.log("m")))).cast("long").alias("exact"), (4 * t * F.sum("m")).alias("bucket"), (n * F.count(F.lit(1))).alias("sample"))
 
 
-def heuristic_validity(graph: UncertainGraph, query: dict, bounds: list[str], dominance: str = "conditional", index=None) -> list[tuple[str, int, int]]:
-    """(bound, checks, violations) over all prefixes of all completions of one query, by brute force on a small graph."""
+def heuristic_validity(graph: UncertainGraph, query: dict, bounds: list[str], dominance: str = "conditional", index=None, **options) -> list[tuple[str, int, int]]:
+    """(bound, checks, violations) over all prefixes of all completions of one query that keep its limit at least by
+    their least weights, by brute force on a small graph. A bound may be 'kind/scope' or 'kind/apart' (visited vertices
+    excluded)."""
     import math
 
     from upaths.operators import kernels as K
@@ -169,18 +201,22 @@ def heuristic_validity(graph: UncertainGraph, query: dict, bounds: list[str], do
     g = S.collect_graph(graph) if isinstance(graph, UncertainGraph) else graph
     found: list[tuple[tuple, list]] = []
 
-    def walk(path, edges):
+    on = g.distances(query["v"])
+
+    def walk(path, edges, w):
         if path[-1] == query["v"]:
             found.append((path, edges))
             return
         for b, e in g.next.get(path[-1], ()):
-            if b not in path:
-                walk((*path, b), [*edges, e])
+            if b not in path and w + g.least[e] + on.get(b, math.inf) <= query["l"]:
+                walk((*path, b), [*edges, e], w + g.least[e])
 
-    walk((query["u"],), [])
+    walk((query["u"],), [], 0)
     out = []
     for kind in bounds:
-        h, checks, bad = K.Bound(g, query["v"], kind, dominance, index, query["l"]), 0, 0
+        name, _, how = kind.partition("/")
+        scope = how if how not in ("", "apart") else "all"
+        h, checks, bad = K.Bound(g, query["v"], name, dominance, index, query["l"], query["u"], scope, how == "apart"), 0, 0
         for path, edges in found:
             calc = K.Exact(g)
             states = [calc.start(edges[0])]
@@ -190,7 +226,7 @@ def heuristic_validity(graph: UncertainGraph, query: dict, bounds: list[str], do
             truth = float(p[w <= query["l"]].sum())
             for i, s in enumerate(states):
                 checks += 1
-                bad += h.mass(path[i + 1], *calc.pmf(s), query["l"]) < truth - 1e-9
+                bad += h.mass(path[i + 1], *calc.pmf(s), query["l"], path[: i + 2]) < truth - 1e-9
         out.append((kind, checks, bad))
     return out
 

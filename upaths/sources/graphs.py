@@ -114,12 +114,17 @@ def nation_mesh(spark: SparkSession, sf_dir: str) -> UncertainGraph:
     return UncertainGraph(vertices, rows.select("eid", "u", "v").distinct(), rows.select("eid", "sid", "x", "p"))
 
 
-def road_edges(spark: SparkSession, sf_dir: str, n: int | None = None) -> DataFrame:
-    """(eid, u, v, mu): customers on a square grid; right neighbours, and down neighbours on a third of the columns."""
-    cust = load(spark, sf_dir, "customer", ["c_custkey", "c_acctbal"])
-    n = n or cust.count()
-    width = math.isqrt(n - 1) + 1
-    c = cust.select(F.col("c_custkey").cast("long").alias("k"), F.round(F.abs("c_acctbal") * 100).cast("long").alias("ct"))
+#: Tables whose rows can be laid on a grid: key and value columns.
+GRIDS = {"customer": ("c_custkey", "c_acctbal"), "supplier": ("s_suppkey", "s_acctbal"), "part": ("p_partkey", "p_retailprice")}
+
+
+def road_edges(spark: SparkSession, sf_dir: str, table: str = "customer") -> DataFrame:
+    """(eid, u, v, mu): a table's keys on a square grid; right neighbours, and down neighbours on a third of the columns."""
+    key, value = GRIDS[table]
+    rows = load(spark, sf_dir, table, [key, value])
+    n, first = rows.agg(F.count(F.lit(1)), F.min(key)).first()
+    width = math.isqrt(max(n, 1) - 1) + 1
+    c = rows.select((F.col(key).cast("long") - int(first or 0)).alias("k"), F.round(F.abs(value) * 100).cast("long").alias("ct"))
     col, row = F.col("k") % width, F.floor(F.col("k") / width)
     right = c.where(col < width - 1).select("k", "ct", (F.col("k") + 1).alias("to"))
     down = c.where(col % 3 == row % 3).select("k", "ct", (F.col("k") + width).alias("to"))
@@ -127,17 +132,25 @@ def road_edges(spark: SparkSession, sf_dir: str, n: int | None = None) -> DataFr
     return both.select(edge_id(F.col("k"), F.col("to")).alias("eid"), F.col("k").alias("u"), F.col("to").alias("v"), (2000 + F.floor((F.col("ct") + F.col("ct2")) / 200)).cast("long").alias("mu"))
 
 
-def customer_roads(spark: SparkSession, sf_dir: str, sigma_percent: int = 1, m: int = 5, seed: int = 42, law: str = "normal", noise: float = 0.0) -> UncertainGraph:
+def grid_roads(spark: SparkSession, sf_dir: str, table: str = "customer", sigma_percent: int = 1, m: int = 5, seed: int = 42, law: str = "normal", noise: float = 0.0) -> UncertainGraph:
+    """Simulated weights on the grid of a table's keys."""
     from upaths.operators import simulate
 
-    edges = road_edges(spark, sf_dir)
+    edges = road_edges(spark, sf_dir, table)
     samples = {"normal": simulate.normal, "gamma": simulate.gamma}[law](edges, m=m, percent=sigma_percent, seed=seed)
     if noise:
         samples = simulate.noise(edges, samples, noise, seed)
-    vertices = load(spark, sf_dir, "customer", ["c_custkey"]).select(F.col("c_custkey").cast("long").alias("vid"))
+    key = GRIDS[table][0]
+    rows = load(spark, sf_dir, table, [key])
+    first = rows.agg(F.min(key)).first()[0] or 0
+    vertices = rows.select((F.col(key).cast("long") - int(first)).alias("vid"))
     return UncertainGraph(vertices, edges.select("eid", "u", "v"), samples)
 
 
+def customer_roads(spark: SparkSession, sf_dir: str, **options) -> UncertainGraph:
+    return grid_roads(spark, sf_dir, "customer", **options)
+
+
 FLOW_BOUNDS = [2, 6, 12, 24]
 
 
@@ -191,34 +204,55 @@ def joint_from_trips(moved: DataFrame, samples: DataFrame, rounds: int = 20) ->
     return full.groupBy("e1", "e2").applyInPandas(fit, "e1 long, e2 long, s1 int, s2 int, p double")  # a pair has 25 cells
 
 
-def vector_knn(spark: SparkSession, sf_dir: str, k: int = 3, blocks: int = 8, sigma_percent: int = 1, m: int = 5, seed: int = 42) -> UncertainGraph:
-    """Embeddings; an edge joins each to its k nearest; queries in blocks against all rows, by matrix products."""
+#: Vectors of a block: two blocks meet in one task, so its memory does not grow with the table.
+KNN_BLOCK = 8192
+
+
+def vector_knn(spark: SparkSession, sf_dir: str, k: int = 3, sigma_percent: int = 1, m: int = 5, seed: int = 42, noise: float = 0.0) -> UncertainGraph:
+    """Embeddings; an edge joins each to its k nearest, ties by number.
+
+    Exact: each block of queries meets each block of vectors in a task of its own, which keeps its k best a query; a
+    second aggregation keeps the k best of those.
+    """
     import numpy as np
     import pandas as pd
 
     from upaths.operators import simulate
 
     vec = load(spark, sf_dir, "embeddings", ["vec_id", "embedding"])
-    q = vec.withColumn("block", F.pmod(F.xxhash64("vec_id"), F.lit(blocks)).cast("long"))
-    base = vec.select(F.col("vec_id").alias("base_id"), F.col("embedding").alias("base")).withColumn("block", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long"))))
+    n_blocks = max(1, math.ceil(vec.count() / KNN_BLOCK))
+    block, every = F.pmod(F.xxhash64("vec_id"), F.lit(n_blocks)).cast("int"), F.sequence(F.lit(0), F.lit(n_blocks - 1))
+    q = vec.select("vec_id", "embedding", block.alias("i"), F.explode(every).alias("j"))
+    base = vec.select(F.col("vec_id").alias("base_id"), F.col("embedding").alias("base"), block.alias("j"), F.explode(every).alias("i"))
 
     def nearest(key: tuple, a: pd.DataFrame, b: pd.DataFrame) -> pd.DataFrame:
         if not len(a) or not len(b):
-            return pd.DataFrame({"u": [], "v": [], "mu": []}).astype("int64")
+            return pd.DataFrame({"vec_id": [], "other": [], "d": []}).astype({"vec_id": "int64", "other": "int64", "d": "float64"})
         b = b.sort_values("base_id")
         x, y = np.stack(a["embedding"]).astype(float), np.stack(b["base"]).astype(float)
         ids, own = b["base_id"].to_numpy(), a["vec_id"].to_numpy()
-        out = []
-        for i in range(len(x)):
-            d = np.sqrt(((y - x[i]) ** 2).sum(1))
-            d[ids == own[i]] = np.inf
-            for j in np.lexsort((ids, d))[:k]:
-                out.append((min(own[i], ids[j]), max(own[i], ids[j]), int(round(1000 * d[j]))))
-        return pd.DataFrame(out, columns=["u", "v", "mu"])
-
-    found = q.groupBy("block").cogroup(base.groupBy("block")).applyInPandas(nearest, "u long, v long, mu long")
-    edges = found.groupBy("u", "v").agg(F.greatest(F.lit(1), F.min("mu")).alias("mu")).select(edge_id(F.col("u"), F.col("v")).alias("eid"), "u", "v", "mu")
-    return UncertainGraph(vec.select(F.col("vec_id").alias("vid")), edges.select("eid", "u", "v"), simulate.normal(edges, m=m, percent=sigma_percent, seed=seed))
+        out, size = [], (y * y).sum(1)
+        for at in range(0, len(x), 512):
+            part, mine = x[at : at + 512], own[at : at + 512]
+            rough = size[None, :] - 2 * part @ y.T  # order of the distances, but for rounding
+            rough[mine[:, None] == ids[None, :]] = np.inf
+            few = np.argpartition(rough, min(4 * k, len(ids) - 1), axis=1)[:, : 4 * k]
+            for r, c in enumerate(few):
+                c = c[ids[c] != mine[r]]
+                d = np.sqrt(((y[c] - part[r]) ** 2).sum(1))
+                best = np.lexsort((ids[c], d))[:k]
+                out += [(mine[r], ids[c[z]], d[z]) for z in best]
+        return pd.DataFrame(out, columns=["vec_id", "other", "d"])
+
+    by = ["i", "j"]
+    found = q.groupBy(by).cogroup(base.groupBy(by)).applyInPandas(nearest, "vec_id long, other long, d double")
+    best = found.groupBy("vec_id").agg(F.slice(F.array_sort(F.collect_list(F.struct("d", "other"))), 1, k).alias("best"))  # k a block
+    ends = best.select("vec_id", F.explode("best").alias("b")).select(F.least("vec_id", "b.other").alias("u"), F.greatest("vec_id", "b.other").alias("v"), F.rint(1000 * F.col("b.d")).cast("long").alias("mu"))
+    edges = written(ends.groupBy("u", "v").agg(F.greatest(F.lit(1).cast("long"), F.min("mu")).alias("mu")).select(edge_id(F.col("u"), F.col("v")).alias("eid"), "u", "v", "mu"), "knn")
+    samples = simulate.normal(edges, m=m, percent=sigma_percent, seed=seed)
+    if noise:
+        samples = simulate.noise(edges, samples, noise, seed)
+    return UncertainGraph(vec.select(F.col("vec_id").alias("vid")), edges.select("eid", "u", "v"), samples)
 
 
 SUPPLIER_AT = 2**30
