@@ -231,12 +231,14 @@ def _combine(w: np.ndarray, p: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 def _bucket(w: np.ndarray, p: np.ndarray, t: int, side: str) -> tuple[np.ndarray, np.ndarray]:
     if len(w) <= 2 * t:
         return w, p
-    cap, starts, mass = p.sum() / t + 1e-12, [0], p[0]
-    for i in range(1, len(w)):
-        mass += p[i]
-        if mass > cap:
-            starts.append(i)
-            mass = p[i]
+    total = np.cumsum(p)
+    cap, starts = total[-1] / t + 1e-12, [0]
+    while True:  # a step a bucket: the next one starts where the mass since this one's start exceeds the cap
+        at = starts[-1]
+        nxt = max(at + 1, int(np.searchsorted(total, (total[at - 1] if at else 0.0) + cap, side="right")))
+        if nxt >= len(w):
+            break
+        starts.append(nxt)
     ends = np.append(starts[1:], len(w)) - 1
     return (w[ends] if side == "lo" else w[starts]), np.add.reduceat(p, starts)
 

@@ -31,6 +31,11 @@ def written(df: DataFrame, tag: str) -> DataFrame:
     return out
 
 
+def written_bytes(df: DataFrame) -> int:
+    """Size of the files behind a frame from written()."""
+    return _folder(df.sparkSession, df.written_to, lambda fs, p: fs.getContentSummary(p).getLength())
+
+
 def release(df: DataFrame | None) -> None:
     """Delete the files behind a frame from written(); any other frame is left alone."""
     if df is not None and getattr(df, "written_to", None):

@@ -114,6 +114,17 @@ def nation_mesh(spark: SparkSession, sf_dir: str) -> UncertainGraph:
     return UncertainGraph(vertices, rows.select("eid", "u", "v").distinct(), rows.select("eid", "sid", "x", "p"))
 
 
+def mesh_with_noise(spark: SparkSession, sf_dir: str, noise: float = 0.0, seed: int = 42) -> UncertainGraph:
+    """The mesh with one uniform value in the place of the least one of a share of the edges."""
+    from upaths.operators import simulate
+
+    graph = nation_mesh(spark, sf_dir)
+    if noise:
+        means = graph.edges.join(graph.samples.groupBy("eid").agg(F.round(F.sum(F.col("x") * F.col("p"))).cast("long").alias("mu")), "eid")
+        graph.samples = simulate.noise(means, graph.samples, noise, seed)
+    return graph
+
+
 #: Tables whose rows can be laid on a grid: key and value columns.
 GRIDS = {"customer": ("c_custkey", "c_acctbal"), "supplier": ("s_suppkey", "s_acctbal"), "part": ("p_partkey", "p_retailprice")}
 
