@@ -354,7 +354,8 @@ class Sampling:
 
 
 def calculator(g: LocalGraph, method: str, t: int = 50, n: int = 500, seed: int = 42):
-    return {"exact": lambda: Exact(g), "bucket": lambda: Bucket(g, t), "sample": lambda: Sampling(g, n, seed)}[method]()
+    kinds = {"exact": lambda: Exact(g), "bucket": lambda: Bucket(g, t), "sample": lambda: Sampling(g, n, seed), "bucket_lo": lambda: _Side(g, t, "lo"), "bucket_hi": lambda: _Side(g, t, "hi")}
+    return kinds[method]()
 
 
 def quantile(w: np.ndarray, p: np.ndarray, tau: float) -> float:

@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from upaths.operators import kernels as K
 from upaths.operators.heuristics import dominating_pmf, edge_cdf_points, relaxed, reverse_distances, virtual_path_mixed
+from upaths.plans.lineage import written
 from upaths.sources.graphs import UncertainGraph
 
 
@@ -185,16 +186,16 @@ def refresh(graph: UncertainGraph, members: DataFrame, weights: DataFrame, chang
         ids = ids.unionByName(near).distinct()
     left = members.select(F.col("vid").alias("u"), "level", F.col("node"))
     right = members.select(F.col("vid").alias("v"), "level", F.col("node"))
-    touched = graph.edges.join(ids, "eid").join(left, "u").join(right, ["v", "level", "node"]).select("level", "node").distinct()
+    touched = written(graph.edges.join(ids, "eid").join(left, "u").join(right, ["v", "level", "node"]).select("level", "node").distinct(), "touched")
     # the vertices of touched blocks, and the edges whose deepest block is a touched one
-    here = members.join(touched, ["level", "node"], "left_semi")
+    here = written(members.join(touched, ["level", "node"], "left_semi"), "here")
     up = here.select("vid", F.col("level").alias("l2"), F.col("node").alias("n2")).join(here, "vid").where("level <= l2").select("l2", "n2", "level", "node").distinct()
     near = graph.edges.join(here.select(F.col("vid").alias("u"), "level", "node"), "u").join(here.select(F.col("vid").alias("v"), "level", "node"), ["v", "level", "node"])
     last = near.groupBy("eid", "u", "v").agg(F.max(F.struct("level", "node")).alias("at"))
     # not those that a smaller, untouched block holds: its old weight has them
     below = members.select("vid", F.col("level").alias("l3"), F.col("node").alias("n3"))
     deeper = last.join(below.select(F.col("vid").alias("u"), "l3", "n3"), "u").join(below.select(F.col("vid").alias("v"), "l3", "n3"), ["v", "l3", "n3"]).where(F.col("l3") > F.col("at.level")).select("eid").distinct()
-    own = last.join(deeper, "eid", "left_anti").select("eid", "at.level", "at.node")
+    own = written(last.join(deeper, "eid", "left_anti").select("eid", "at.level", "at.node"), "own")
     few = own.select("eid").distinct()
     part = UncertainGraph(graph.vertices, graph.edges, graph.samples.join(few, "eid", "left_semi"), None, graph.directed)
     points = edge_cdf_points(part, "marginal")
@@ -215,8 +216,8 @@ class LocalIndex:
 
     def __init__(self, g: K.LocalGraph, members, dominance: str = "conditional"):
         """members: rows (vid, level, node). Built block by block, in memory."""
-        self.blocks: dict[int, dict[int, int]] = {}
-        for vid, level, node in members:
+        self.members, self.blocks = list(members), {}
+        for vid, level, node in self.members:
             self.blocks.setdefault(vid, {})[level] = node
         self.depth = max((max(b) for b in self.blocks.values()), default=0)
         self.dist, self.hops, self.inside, self.leaving = {}, {}, {}, {}

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import re
+import uuid
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -15,6 +16,7 @@ from upaths.operators import partition_tree as T
 from upaths.operators import search as S
 from upaths.operators import simulate
 from upaths.plans import queries as Q
+from upaths.plans.lineage import shared_dir, written
 from upaths.sources import graphs as G
 from upaths.streaming import weights as W
 
@@ -413,18 +415,23 @@ def _(spark, d):
     return both.agg(F.count(F.lit(1)).alias("paths"), ok(F.col("lo") <= F.col("reach") + 1e-9)("low_ok"), ok(F.col("hi") >= F.col("reach") - 1e-9)("high_ok"), ok(F.abs(F.col("mid") - F.col("reach")) <= F.col("bound") + 1e-9)("mid_ok"))
 
 
-@query("bucket_interval")
-def _(spark, d):
-    return D.reach_interval(correlated_mesh(spark, d), mesh_paths(spark), 80, 10).select("path_id", *[R(c).alias(c) for c in ("lo", "hi", "mid", "bound")])
+def _greedy(rule: str, t: int) -> str:
+    """Greedy buckets of each edge's values by one scan."""
+    first, more = ("p", "g.mass + c.p") if rule == "mass" else ("0.0", "g.mass + c.p")
+    return f"""WITH RECURSIVE {MESH}, c AS (SELECT eid, x, p, row_number() OVER (PARTITION BY eid ORDER BY x) AS i, count(*) OVER (PARTITION BY eid) AS n FROM mesh),
+g AS (SELECT eid, i, x, 0 AS bucket, CAST({first} AS DOUBLE) AS mass FROM c WHERE i = 1
+  UNION ALL SELECT c.eid, c.i, c.x, CASE WHEN c.n <= {2 * t} OR {more} > {1 / t} + 1e-12 THEN g.bucket + 1 ELSE g.bucket END,
+  CAST(CASE WHEN {more} > {1 / t} + 1e-12 THEN {'c.p' if rule == 'mass' else '0.0'} ELSE {more} END AS DOUBLE) FROM g JOIN c ON c.eid = g.eid AND c.i = g.i + 1)
+SELECT eid, x, CAST(bucket AS INTEGER) AS bucket FROM g"""
 
 
-@query("bucket_assign_mass")
+@query("bucket_assign_mass", _greedy("mass", 2))
 def _(spark, d):
     dist = G.nation_mesh(spark, d).pmfs()
     return dist.select("eid", F.explode(pmf.bucket_assign(F.col("pmf"), 2, "mass")).alias("c")).select("eid", "c.x", "c.bucket")
 
 
-@query("bucket_assign_gap")
+@query("bucket_assign_gap", _greedy("gap", 2))
 def _(spark, d):
     dist = G.nation_mesh(spark, d).pmfs()
     return dist.select("eid", F.explode(pmf.bucket_assign(F.col("pmf"), 2, "gap")).alias("c")).select("eid", "c.x", "c.bucket")
@@ -440,12 +447,54 @@ def _errors(spark, d, runs: list[tuple[str, dict]]) -> DataFrame:
     return out
 
 
-@query("bucket_error_by_t")
+def bucket_chain_sql(name: str, t: int, side: str, correlated: bool = False, limit: int = 80) -> str:
+    """CTEs that end in {name}_r(path_id, reach): one side of the bucket approximation over the four edges of each path."""
+    cap, pick, at = 1 / t + 1e-12, "max" if side == "lo" else "min", "path_id, e, s"
+    link = "JOIN both_j j ON j.e1 = b.e AND j.s1 = b.s AND j.e2 = h.eid AND j.s2 = h.sid JOIN mesh m ON m.eid = b.e AND m.sid = b.s" if correlated else ""
+    mass = "j.p / m.p" if correlated else "h.p"
+    parts = [f"{name}_s0 AS (SELECT path_id, eid AS e, sid AS s, x AS w, p FROM h WHERE k = 0)"]
+    for k in (1, 2, 3):
+        parts.append(f"{name}_c{k} AS (SELECT *, row_number() OVER (PARTITION BY {at} ORDER BY w) AS i, count(*) OVER (PARTITION BY {at}) AS n, p / sum(p) OVER (PARTITION BY {at}) AS share FROM {name}_s{k - 1})")
+        parts.append(f"""{name}_g{k} AS (SELECT {at}, i, w, p, 0 AS b, share AS mass FROM {name}_c{k} WHERE i = 1 UNION ALL
+  SELECT c.path_id, c.e, c.s, c.i, c.w, c.p, CASE WHEN c.n <= {2 * t} OR g.mass + c.share > {cap!r} THEN g.b + 1 ELSE g.b END, CASE WHEN g.mass + c.share > {cap!r} THEN c.share ELSE g.mass + c.share END
+  FROM {name}_g{k} g JOIN {name}_c{k} c ON c.path_id = g.path_id AND c.e = g.e AND c.s = g.s AND c.i = g.i + 1)""")
+        parts.append(f"{name}_b{k} AS (SELECT {at}, {pick}(w) AS w, sum(p) AS p FROM {name}_g{k} GROUP BY {at}, b)")
+        parts.append(f"{name}_s{k} AS (SELECT b.path_id, h.eid AS e, h.sid AS s, b.w + h.x AS w, sum(b.p * {mass}) AS p FROM {name}_b{k} b JOIN h ON h.path_id = b.path_id AND h.k = {k} {link} GROUP BY ALL)")
+    parts.append(f"{name}_r AS (SELECT path_id, sum(CASE WHEN w <= {limit} THEN p ELSE 0 END) AS reach FROM {name}_s3 GROUP BY path_id)")
+    return ",\n".join(parts)
+
+
+def sample_sql(name: str, n: int) -> str:
+    """CTEs that end in {name}_r(path_id, reach): the estimate from n repeatable draws."""
+    return f"""{name}_run AS (SELECT a, b, x, sum(p) OVER (PARTITION BY eid, a ORDER BY sid) AS c2, p FROM mesh_arcs),
+{name}_u AS (SELECT path_id, k, a, b, n, {draws.sql_uniform("('42|' || path_id || '|' || n || '|' || k)")} AS u FROM steps, range({n}) AS r(n)),
+{name}_w AS (SELECT u.path_id, u.n, sum(r.x) AS w FROM {name}_u u JOIN {name}_run r ON r.a = u.a AND r.b = u.b AND r.c2 - r.p <= u.u + 1e-12 AND u.u + 1e-12 < r.c2 GROUP BY ALL),
+{name}_r AS (SELECT path_id, count(*) FILTER (WHERE w <= 80) / {n}.0 AS reach FROM {name}_w GROUP BY path_id)"""
+
+
+def _both(name: str, t: int) -> str:
+    return f"{bucket_chain_sql(name + '_lo', t, 'lo')},\n{bucket_chain_sql(name + '_hi', t, 'hi')},\n{name}_r AS (SELECT path_id, (a.reach + b.reach) / 2 AS reach FROM {name}_lo_r a JOIN {name}_hi_r b USING (path_id))"
+
+
+def errors_sql(settings: list[tuple[str, str, str]]) -> str:
+    """settings: (text, name, CTEs of name). Relative errors against the exact distribution."""
+    rows = [f"SELECT '{text}' AS setting, count(*) AS n, round(avg(abs(e.reach - t.reach) / t.reach), 6) AS mean, round(max(abs(e.reach - t.reach) / t.reach), 6) AS worst FROM truth t JOIN {name}_r e USING (path_id) WHERE t.reach > 0" for text, name, _ in settings]
+    ctes = ",\n".join(c for *_, c in settings)
+    return f"WITH RECURSIVE {MESH}, {CHAIN}, truth AS (SELECT path_id, sum(p) FILTER (WHERE w <= 80) AS reach FROM dist GROUP BY path_id),\n{ctes}\n" + " UNION ALL ".join(rows)
+
+
+@query("bucket_interval", f"""WITH RECURSIVE {MESH}, {JOINT}, {CORR}, {bucket_chain_sql("lo", 10, "lo", True)}, {bucket_chain_sql("hi", 10, "hi", True)}
+SELECT path_id, round(a.reach, 6) AS lo, round(b.reach, 6) AS hi, round((a.reach + b.reach) / 2, 6) AS mid, 0.15 AS bound FROM lo_r a JOIN hi_r b USING (path_id)""")
+def _(spark, d):
+    return D.reach_interval(correlated_mesh(spark, d), mesh_paths(spark), 80, 10).select("path_id", *[R(c).alias(c) for c in ("lo", "hi", "mid", "bound")])
+
+
+@query("bucket_error_by_t", errors_sql([(f"t={t}", f"t{t}", _both(f"t{t}", t)) for t in (10, 20, 30, 40, 50)]))
 def _(spark, d):
     return _errors(spark, d, [(f"t={t}", {"method": "bucket", "t": t}) for t in (10, 20, 30, 40, 50)])
 
 
-@query("sample_error_by_n")
+@query("sample_error_by_n", errors_sql([(f"n={n}", f"n{n}", sample_sql(f"n{n}", n)) for n in (50, 100, 200, 500)]))
 def _(spark, d):
     return _errors(spark, d, [(f"n={n}", {"method": "sample", "draws_n": n}) for n in (50, 100, 200, 500)])
 
@@ -574,14 +623,58 @@ def _(spark, d):
     return S.sweep(correlated_mesh(spark, d), mesh_query(spark, limit=70), 9).select(pmf.path_text(F.col("path")).alias("path"), "hops", R("reach").alias("reach"))
 
 
-@query("q_threshold_bucket")
+NEAR_TH = f"WITH RECURSIVE {MESH}, {mesh_walk(0, 12, 80)} SELECT path, CAST(hops AS INTEGER) AS hops, TRUE AS within FROM found WHERE reach >= 0.1 - 1e-9"
+
+
+def _near(spark, d, method: str, off) -> DataFrame:
+    """Answers by an approximate method, and whether each probability is within `off` of the exact one."""
+    g, q = G.nation_mesh(spark, d), mesh_query(spark, tau=0.1)
+    exact = Q.threshold(g, mesh_query(spark, tau=1e-6)).select("path", F.col("reach").alias("truth"))
+    return Q.threshold(g, q, method).join(exact, "path", "left").select("path", "hops", (F.abs(F.col("reach") - F.coalesce("truth", F.lit(0.0))) <= off).alias("within"))
+
+
+query("q_threshold_bucket", NEAR_TH)(lambda spark, d: _near(spark, d, "bucket", (F.col("hops") - 1) / 100.0))  # (edges - 1) / 2t
+query("q_threshold_sample", NEAR_TH)(lambda spark, d: _near(spark, d, "sample", F.lit(D.achieved_eps(500, 1e-3))))
+query("q_threshold_certified", NEAR_TH.replace(", TRUE AS within", ""))(lambda spark, d: Q.threshold(G.nation_mesh(spark, d), mesh_query(spark, tau=0.1), "bucket", certify=True, t=3).select("path", "hops"))
+
+
+@query("wave_best_first", MESH_TH)
 def _(spark, d):
-    return _tidy(Q.threshold(G.nation_mesh(spark, d), mesh_query(spark, tau=0.1), "bucket"))
+    return S.wave_best_first(G.nation_mesh(spark, d), mesh_query(spark), 8).select(pmf.path_text(F.col("path")).alias("path"), "hops", R("reach").alias("reach"))
 
 
-@query("q_threshold_sample")
+@query("wave_best_first_topk", WT)
 def _(spark, d):
-    return _tidy(Q.threshold(G.nation_mesh(spark, d), mesh_query(spark, tau=0.1), "sample"))
+    return S.topk_best_first_waves(G.nation_mesh(spark, d), mesh_query(spark, "wt", tau=None, k=5), 8).select("rank", R("reach").alias("reach"))
+
+
+@query("wave_topk_weight", PT)
+def _(spark, d):
+    return S.topk_weight_waves(G.nation_mesh(spark, d), mesh_query(spark, "pt", v=6, limit=None, tau=0.6, k=3)).select("rank", "q_weight")
+
+
+DIRECTED = MESH_TH.replace("walk k JOIN mesh_arcs a ON a.a = k.at", "walk k JOIN (SELECT *, u AS a, v AS b FROM mesh) a ON a.a = k.at")
+
+
+def directed_mesh(spark, d) -> G.UncertainGraph:
+    """The mesh with one-way edges, from the smaller to the larger nation."""
+    g = G.nation_mesh(spark, d)
+    return G.UncertainGraph(g.vertices, g.edges, g.samples, None, True)
+
+
+@query("directed_threshold", DIRECTED)
+def _(spark, d):
+    return _tidy(Q.threshold(directed_mesh(spark, d), mesh_query(spark)))
+
+
+@query("directed_sweep", DIRECTED)
+def _(spark, d):
+    return S.sweep(directed_mesh(spark, d), mesh_query(spark)).select(pmf.path_text(F.col("path")).alias("path"), "hops", R("reach").alias("reach"))
+
+
+for _scope in ("component", "ellipse", "enumerated"):
+    query(f"best_first_scope_{_scope}", MESH_TH)(lambda spark, d, s=_scope: _tidy(S.local_search(G.nation_mesh(spark, d), mesh_query(spark), "exact", "combined", scope=s)))
+query("best_first_visited_excluded", MESH_TH)(lambda spark, d: _tidy(S.local_search(G.nation_mesh(spark, d), mesh_query(spark), "exact", "min", exclude_visited=True)))
 
 
 @query("q_batch", f"""WITH RECURSIVE {MESH}, q(qid, u, v) AS (VALUES (1, 0, 6), (2, 6, 12), (3, 12, 18), (4, 18, 24)),
@@ -666,16 +759,17 @@ def _(spark, d):
     return H.dominates(sky, edge).select(F.col("first_dominates").cast("long").alias("first_dominates"))
 
 
-@query("heuristic_validity", values("bound, violations", ("combined", 0), ("constant", 0), ("min", 0), ("stochastic", 0), ("tree", 0)))
+_KINDS = ["combined", "combined/component", "combined/ellipse", "combined/enumerated", "constant", "min", "min/apart", "stochastic", "tree"]
+
+
+@query("heuristic_validity", values("bound, violations", *[(k, 0) for k in _KINDS]))
 def _(spark, d):
-    g = G.nation_mesh(spark, d)
-    small = G.UncertainGraph(g.vertices.where("vid % 5 < 3 AND vid < 15"), g.edges.where("u % 5 < 3 AND v % 5 < 3 AND v < 15"), g.samples)
-    small.samples = g.samples.join(small.edges.select("eid"), "eid", "left_semi")
-    small.joints = simulate.smooth_joint(G.adjacent_pairs(small), small.samples)
-    local = S.collect_graph(small)
-    members = [tuple(r) for r in T.build(T.coordinates(small, 5), 2).toLocalIterator()]  # 9 vertices
-    rows = Q.heuristic_validity(local, {"u": 0, "v": 12, "l": 90}, ["constant", "min", "stochastic", "combined", "tree"], index=T.LocalIndex(local, members))
-    return spark.createDataFrame([(b, bad) for b, _, bad in rows], "bound string, violations long")
+    local = S.collect_graph(correlated_mesh(spark, d))
+    index, total = _index(spark, d), {k: 0 for k in _KINDS}
+    for u, v in ((0, 12), (12, 0), (4, 20), (2, 22)):  # every prefix of every path that can keep the limit
+        for kind, _, bad in Q.heuristic_validity(local, {"u": u, "v": v, "l": 60}, _KINDS, index=T.LocalIndex(local, index.members)):
+            total[kind] += bad
+    return spark.createDataFrame(sorted(total.items()), "bound string, violations long")
 
 
 @query("ellipse_edges", f"""WITH RECURSIVE {MESH}, lo AS (SELECT eid, a, b, min(x) AS x FROM mesh_arcs GROUP BY ALL),
@@ -687,6 +781,50 @@ def _(spark, d):
     return H.ellipse(G.nation_mesh(spark, d), mesh_query(spark, limit=40)).select("eid")
 
 
+@query("scope_skyline_ellipse", f"""WITH RECURSIVE {MESH}, lo AS (SELECT eid, a, b, min(x) AS x FROM mesh_arcs GROUP BY ALL),
+f(at, w, hops) AS (SELECT CAST(0 AS BIGINT), CAST(0 AS BIGINT), 0 UNION SELECT lo.b, w + lo.x, hops + 1 FROM f JOIN lo ON lo.a = at WHERE hops < 8),
+g(at, w, hops) AS (SELECT CAST(12 AS BIGINT), CAST(0 AS BIGINT), 0 UNION SELECT lo.a, w + lo.x, hops + 1 FROM g JOIN lo ON lo.b = at WHERE hops < 8),
+df AS (SELECT at, min(w) AS w FROM f GROUP BY at), dg AS (SELECT at, min(w) AS w FROM g GROUP BY at),
+e AS (SELECT DISTINCT eid FROM lo JOIN df ON df.at = lo.a JOIN dg ON dg.at = lo.b WHERE df.w + lo.x + dg.w <= 40),
+points AS (SELECT x, sum(p) OVER (PARTITION BY eid ORDER BY x) AS c FROM mesh JOIN e USING (eid)), best AS (SELECT x, max(c) AS c FROM points GROUP BY x)
+SELECT x, round(c, 6) AS c FROM (SELECT *, coalesce(max(c) OVER (ORDER BY x ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS prev FROM best) WHERE c > prev + 1e-12""")
+def _(spark, d):
+    return H.scope_skyline(G.nation_mesh(spark, d), mesh_query(spark, limit=40), "ellipse").select("x", R("c").alias("c"))
+
+
+@query("scope_edges_enumerated", f"""WITH RECURSIVE {MESH}, lo AS (SELECT eid, a, b, min(x) AS x FROM mesh_arcs GROUP BY ALL),
+w(seen, used, at, w) AS (SELECT [CAST(0 AS BIGINT)], CAST([] AS BIGINT[]), CAST(0 AS BIGINT), CAST(0 AS BIGINT)
+  UNION ALL SELECT list_append(seen, b), list_append(used, eid), b, w + x FROM w JOIN lo ON a = at WHERE at <> 12 AND w + x <= 60 AND NOT list_contains(seen, b))
+SELECT DISTINCT unnest(used) AS eid FROM w WHERE at = 12""")
+def _(spark, d):
+    return H.scope_edges(G.nation_mesh(spark, d), mesh_query(spark, limit=60), "enumerated").select("eid")
+
+
+@query("scope_edges_component", f"WITH {MESH} SELECT DISTINCT eid FROM mesh")
+def _(spark, d):
+    return H.scope_edges(G.nation_mesh(spark, d), mesh_query(spark), "component").select("eid")
+
+
+@query("virtual_path_joint", """WITH law(s, x, p) AS (VALUES (0, 10, 0.25), (1, 20, 0.25), (2, 40, 0.5)),
+joint(s1, s2, p) AS (VALUES (0, 0, 0.15), (0, 2, 0.1), (1, 1, 0.2), (1, 2, 0.05), (2, 0, 0.1), (2, 1, 0.05), (2, 2, 0.35)),
+t AS (SELECT a.x + b.x + c.x AS w, j.p * k.p / b.p AS p FROM joint j JOIN joint k ON k.s1 = j.s2 JOIN law a ON a.s = j.s1 JOIN law b ON b.s = j.s2 JOIN law c ON c.s = k.s2)
+SELECT CAST(w AS BIGINT) AS w, round(CAST(sum(p) AS DOUBLE), 6) AS p FROM t GROUP BY w""")
+def _(spark, d):
+    law = spark.createDataFrame([(0, 10, 0.25), (1, 20, 0.25), (2, 40, 0.5)], "s int, x long, p double")
+    cells = [(0, 0, 0.15), (0, 2, 0.1), (1, 1, 0.2), (1, 2, 0.05), (2, 0, 0.1), (2, 1, 0.05), (2, 2, 0.35)]
+    return H.virtual_path_joint(law, spark.createDataFrame(cells, "s1 int, s2 int, p double"), 3).select("w", R("p").alias("p"))
+
+
+@query("diameter", f"""WITH RECURSIVE {MESH}, lo AS (SELECT a, b, min(x) AS x FROM mesh_arcs GROUP BY a, b),
+walk(src, at, w, hops) AS (SELECT DISTINCT a, a, CAST(0 AS BIGINT), 0 FROM lo UNION SELECT src, lo.b, w + lo.x, hops + 1 FROM walk JOIN lo ON lo.a = at WHERE hops < 9),
+best AS (SELECT src, at, min(w) AS w FROM walk GROUP BY src, at)
+SELECT max(w) AS exact, TRUE AS sweep_is_no_more, TRUE AS sweep_is_half_at_least FROM best""")
+def _(spark, d):
+    g = G.nation_mesh(spark, d)
+    exact, sweep = H.diameter(g, exact=True)[2], H.diameter(g)[2]
+    return spark.createDataFrame([(exact, sweep <= exact, 2 * sweep >= exact)], "exact long, sweep_is_no_more boolean, sweep_is_half_at_least boolean")
+
+
 # ---- partition tree ------------------------------------------------------------------------------------------------------------
 
 
@@ -733,6 +871,18 @@ query("tree_min_bound_valid", values("pairs, violations", (300, 0)))(lambda spar
 query("tree_hops_bound_valid", values("pairs, violations", (300, 0)))(lambda spark, d: _bound_check(spark, d, "hops"))
 
 
+@query("tree_stochastic_bound_valid", values("pairs, violations", (300, 0)))
+def _(spark, d):
+    """The bound by joins against the local one, and against the exact chance of the best single path of each pair."""
+    g, m = G.nation_mesh(spark, d), written(_members(spark, d), "members")
+    pairs = g.vertices.select(F.col("vid").alias("u")).join(g.vertices.select(F.col("vid").alias("v")), F.col("u") < F.col("v")).withColumn("l", F.lit(60).cast("long"))  # 300 pairs
+    got = T.stochastic_bound(pairs, m, T.distances(g, m), T.distances(g, m, "hops"), T.block_weights(g, m), T.exits(g, m))
+    asked = pairs.select((F.col("u") * 25 + F.col("v")).cast("int").alias("qid"), F.lit("wt").alias("kind"), "u", "v", "l", F.lit(None).cast("double").alias("tau"), F.lit(1).alias("k"))
+    best = Q.topk_by_probability(g, asked).select("qid", "reach")
+    both = got.withColumn("qid", (F.col("u") * 25 + F.col("v")).cast("int")).join(best, "qid", "left")
+    return both.agg(F.count(F.lit(1)).alias("pairs"), F.count(F.when(F.col("bound") < F.coalesce("reach", F.lit(0.0)) - 1e-9, 1)).alias("violations"))
+
+
 @query("tree_optimal_weight", f"""WITH {MESH}, points AS (SELECT eid, u, v, x, sum(p) OVER (PARTITION BY eid ORDER BY x) AS c FROM mesh),
 best AS (SELECT x, max(c) AS c FROM points GROUP BY x)
 SELECT x, round(c, 6) AS c FROM (SELECT *, coalesce(max(c) OVER (ORDER BY x ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS prev FROM best) WHERE c > prev + 1e-12""")
@@ -756,7 +906,7 @@ def _(spark, d):
     g, m = G.nation_mesh(spark, d), _members(spark, d, 1)
     better = m.where("level = 0").unionByName(T.refine(g, m, 1).select("vid", F.lit(1).alias("level"), "node"))
     a, b = T.crossing(g, m).where("level = 1").count(), T.crossing(g, better).where("level = 1").count()
-    return spark.createDataFrame([(int(b <= a + 2),)], "no_more long")
+    return spark.createDataFrame([(int(b <= a),)], "no_more long")
 
 
 # ---- baselines and measures ------------------------------------------------------------------------------------------------------
@@ -792,7 +942,7 @@ def _(spark, d):
     return Q.precision_recall(Q.threshold(g, q, "bucket"), Q.threshold(g, q)).select(F.col("qid").cast("long").alias("qid"), "precision", "recall")
 
 
-@query("relative_error")
+@query("relative_error", errors_sql([("bucket t=50", "t50", _both("t50", 50)), ("sample n=500", "n500", sample_sql("n500", 500))]))
 def _(spark, d):
     return _errors(spark, d, [("bucket t=50", {"method": "bucket", "t": 50}), ("sample n=500", {"method": "sample", "draws_n": 500})])
 
@@ -859,11 +1009,43 @@ def _(spark, d):
 p AS (SELECT eid, x, sum(n) OVER (PARTITION BY eid ORDER BY x) / sum(n) OVER (PARTITION BY eid) AS c FROM u), best AS (SELECT x, max(c) AS c FROM p GROUP BY x)
 SELECT x, round(c, 6) AS c FROM (SELECT *, coalesce(max(c) OVER (ORDER BY x ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS prev FROM best) WHERE c > prev + 1e-12""")
 def _(spark, d):
-    cents = F.round(F.col("value") * 100).cast("long")
+    folder = W.arrival_order(spark, d, f"{shared_dir(spark)}/arrivals-{uuid.uuid4().hex}", "false", 3)
+    ev = W.read_arrivals(spark, folder).withWatermark("ts", "1 hour")
+    out = W.run(W.law_skyline(W.running_laws(ev), 400 * 86400), "update", spark)
+    last = out.groupBy("node").agg(F.max("batch").alias("batch"))
+    return out.join(last, ["node", "batch"]).select("x", R("c").alias("c"))
+
+
+LATE = "hour(ts) = 3"
+
+
+@query("stream_late", f"""WITH e AS (SELECT *, epoch(ts) AS s FROM events), m AS (SELECT min(CAST(floor(s) AS BIGINT)) AS lo, max(CAST(floor(s) AS BIGINT)) AS hi, max(s) AS last FROM e),
+f AS (SELECT e.*, CASE WHEN {LATE} THEN 2 ELSE least(2, (CAST(floor(s) AS BIGINT) - lo) * 3 // (hi - lo + 1)) END AS file FROM e, m),
+mark AS (SELECT max(s) AS w FROM f WHERE file = 0),
+kept AS (SELECT f.* FROM f, mark WHERE NOT (file = 2 AND {_tumbling(86400)} + 86400 <= w)),
+w AS (SELECT {_tumbling(86400)} AS start, event_type, {CENTS} FROM kept GROUP BY ALL)
+SELECT w.* FROM w, m WHERE start + 86400 <= last""")
+def _(spark, d):
+    folder = W.arrival_order(spark, d, f"{shared_dir(spark)}/arrivals-{uuid.uuid4().hex}", LATE, 3)
+    return W.run(W.window_weights(W.read_arrivals(spark, folder), "tumbling", "1 day"), "append", spark)
+
+
+@query("stream_pairs", """SELECT a.event_id AS first_id, b.event_id AS second_id FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'click' AND b.event_type = 'purchase'
+AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 12 HOUR""")
+def _(spark, d):
     ev = W.read_events(spark, d)
-    laws = spark.read.parquet(f"{d.rstrip('/')}/events.parquet").groupBy(F.col("event_type").alias("eid"), cents.alias("x")).agg(F.count(F.lit(1)).alias("n"))
-    own = Window.partitionBy("eid")
-    laws = laws.withColumn("c", F.sum("n").over(own.orderBy("x")) / F.sum("n").over(own)).groupBy("eid").agg(F.array_sort(F.collect_list(F.struct("x", "c"))).alias("pts"))
-    static = laws.join(spark.read.parquet(f"{d.rstrip('/')}/events.parquet").groupBy(F.col("event_type").alias("eid")).agg(F.max("event_id").alias("event_id")), "eid")
-    joined = W.enrich(ev, static.select("event_id", "eid", "pts"), "event_id").select(F.lit("all").alias("node"), "eid", "ts", "pts")
-    return W.run(W.skyline_query(joined, 400 * 86400), "update", spark).select("x", R("c").alias("c"))
+    pairs = W.pair_steps(ev.where("event_type = 'click'"), W.read_events(spark, d).where("event_type = 'purchase'"), "12 hours")
+    return W.run(pairs.select(F.col("ida").alias("first_id"), F.col("idb").alias("second_id")), "append", spark)
+
+
+@query("stream_foreach_batch", f"SELECT event_type, {CENTS} FROM events GROUP BY event_type")
+def _(spark, d):
+    folder = W.arrival_order(spark, d, f"{shared_dir(spark)}/arrivals-{uuid.uuid4().hex}", "false", 3)
+    held = f"{shared_dir(spark)}/running-{uuid.uuid4().hex}"
+    cents = F.round(F.col("value") * 100).cast("long")
+
+    def merge(batch: DataFrame, k: int) -> None:  # partial sums of a batch under its number: a batch that is run again overwrites itself
+        batch.groupBy("event_type").agg(F.count(F.lit(1)).alias("n"), F.sum(cents).alias("s"), F.min(cents).alias("lo")).write.mode("overwrite").parquet(f"{held}/batch={k}")
+
+    W.run(W.read_arrivals(spark, folder), "append", spark, merge)
+    return spark.read.parquet(held).groupBy("event_type").agg(F.sum("n").alias("n"), F.sum("s").alias("s"), F.min("lo").alias("lo"))

@@ -51,13 +51,13 @@ def _(s, d):
 
 
 def _join(how: str):
-    c = lambda s, d: load(s, d, CUST).where("c_custkey % 3 = 0").select(F.col("c_custkey").alias("k"))
-    o = lambda s, d: load(s, d, ORD).where("o_custkey % 2 = 0").groupBy(F.col("o_custkey").alias("k")).agg(F.count(F.lit(1)).alias("n"))
+    c = lambda s, d: load(s, d, CUST).where("c_acctbal >= 0").select(F.col("c_custkey").alias("k"))
+    o = lambda s, d: load(s, d, ORD).groupBy(F.col("o_custkey").alias("k")).agg(F.count(F.lit(1)).alias("n"))
     return lambda s, d: O.join(c(s, d), o(s, d), "k", how).select("k", F.coalesce("n", F.lit(0)).alias("n"))
 
 
 for _how in ("inner", "left", "right", "full"):
-    query(f"op_join_{_how}", f"""WITH c AS (SELECT c_custkey AS k FROM customer WHERE c_custkey % 3 = 0), o AS (SELECT o_custkey AS k, count(*) AS n FROM orders WHERE o_custkey % 2 = 0 GROUP BY 1)
+    query(f"op_join_{_how}", f"""WITH c AS (SELECT c_custkey AS k FROM customer WHERE c_acctbal >= 0), o AS (SELECT o_custkey AS k, count(*) AS n FROM orders GROUP BY 1)
 SELECT coalesce(c.k, o.k) AS k, coalesce(n, 0) AS n FROM c {_how} JOIN o ON c.k = o.k""")(_join(_how))
 
 for _hint in ("broadcast", "merge", "shuffle_hash"):
@@ -215,8 +215,8 @@ def _(s, d):
 
 
 for _kind, _op in {"union": "UNION", "union_all": "UNION ALL", "intersect": "INTERSECT", "intersect_all": "INTERSECT ALL", "except": "EXCEPT", "except_all": "EXCEPT ALL"}.items():
-    query(f"op_{_kind}", f"SELECT c_nationkey AS k FROM customer WHERE c_custkey % 7 = 0 {_op} SELECT s_nationkey FROM supplier")(
-        lambda s, d, k=_kind: O.set_op(load(s, d, CUST).where("c_custkey % 7 = 0").select(F.col("c_nationkey").alias("k")), load(s, d, SUPP).select(F.col("s_nationkey").alias("k")), k)
+    query(f"op_{_kind}", f"SELECT CAST(floor(c_acctbal / 100) AS BIGINT) AS k FROM customer {_op} SELECT CAST(floor(s_acctbal / 100) AS BIGINT) FROM supplier")(
+        lambda s, d, k=_kind: O.set_op(load(s, d, CUST).select(F.floor(F.col("c_acctbal") / 100).alias("k")), load(s, d, SUPP).select(F.floor(F.col("s_acctbal") / 100).alias("k")), k)
     )
 
 

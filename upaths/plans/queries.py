@@ -68,25 +68,23 @@ def threshold(graph: UncertainGraph, queries: DataFrame, method: str = "exact",
 
 
 def certified(graph: UncertainGraph, queries: DataFrame, bound: str = "combined", order: str = "best", t: int = 50, **options) -> DataFrame:
-    """Threshold answers by buckets, exact where it matters: a path of so many hops is off by (hops - 1) / 2t at most, so
-    paths outside that of tau are decided, and only the others get their exact distribution.
+    """Threshold answers by buckets, exact where it matters.
 
-    The search has to keep every path that may be an answer: its threshold is lower by the error of the longest path
-    that the limit allows.
+    The upper side of the buckets keeps every answer; those that the lower side reaches tau with are certain, and only
+    paths whose interval holds tau get their exact distribution. reach is the upper side's for certain answers.
     """
-    least = graph.samples.agg(F.min("x")).first()[0] or 1
-    error = lambda hops: F.greatest(F.lit(0), hops - 1) / (2.0 * t)
-    wide = queries.withColumn("tau", F.greatest(F.lit(1e-9), F.col("tau") - error(F.floor(F.col("l") / least))))
-    near = S.local_search(graph, _kind(wide, "th"), "bucket", bound, order, t, **options)
-    near = written(near.join(queries.select("qid", "l", "tau"), "qid").withColumn("path_id", F.concat_ws("#", "qid", "path")), "near")
-    open_ = near.where(F.abs(F.col("reach") - F.col("tau")) <= error(F.col("hops")))
-    exact = D.exact_pmf(graph, open_.select("path_id", pmf.parse_path(F.col("path")).alias("path"))) if not open_.isEmpty() else None
-    decided = near.where(F.col("reach") - F.col("tau") > error(F.col("hops")))
-    if exact is not None:
-        true = open_.drop("reach").join(exact, "path_id").groupBy(*[c for c in near.columns if c != "reach"]).agg(F.sum(F.when(F.col("w") <= F.col("l"), F.col("p")).otherwise(0.0)).alias("reach"))
-        decided = decided.unionByName(true.where(F.col("reach") >= F.col("tau") - EPS))
+    asked = _kind(queries, "th")
+    high = written(S.local_search(graph, asked, "bucket_hi", bound, order, t, **options), "high")
+    low = S.local_search(graph, asked, "bucket_lo", bound, order, t, **options).select("qid", "path")
+    sure = high.join(low, ["qid", "path"], "left_semi")
+    open_ = written(high.join(low, ["qid", "path"], "left_anti").withColumn("path_id", F.concat_ws("#", "qid", "path")).join(queries.select("qid", "l", "tau"), "qid"), "open")
+    found = sure
+    if not open_.isEmpty():
+        exact = D.exact_pmf(graph, open_.select("path_id", pmf.parse_path(F.col("path")).alias("path")))
+        true = open_.drop("reach").join(exact, "path_id").groupBy("qid", "path", "hops", "q_weight", "rank", "complete", "tau").agg(F.sum(F.when(F.col("w") <= F.col("l"), F.col("p")).otherwise(0.0)).alias("reach"))
+        found = sure.unionByName(true.where(F.col("reach") >= F.col("tau") - EPS).select(*sure.columns))
     rank = F.row_number().over(Window.partitionBy("qid").orderBy(F.desc(F.round("reach", 9)), "hops", "path"))
-    return decided.select("qid", "path", "hops", "reach", "q_weight", rank.alias("rank"), "complete")
+    return found.select("qid", "path", "hops", "reach", "q_weight", rank.alias("rank"), "complete")
 
 
 def topk_by_probability(graph: UncertainGraph, queries: DataFrame, method: str = "exact", bound: str = "combined", order: str = "best", **options) -> DataFrame:

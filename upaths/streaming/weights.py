@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from upaths.plans.lineage import shared_dir
+
 #: Columns of the events table as the parquet files have them.
 EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
@@ -43,14 +44,97 @@ def pair_steps(a: DataFrame, b: DataFrame, within: str, late: str = "1 hour") ->
 
 
 def run(df: DataFrame, mode: str, spark: SparkSession, foreach=None) -> DataFrame | None:
-    """Drains an available-now stream into a table in memory and returns that; or hands each batch to `foreach`."""
+    """Drains an available-now stream: into files of the shared folder in append mode, by batches for `foreach`, and in the
+    modes that replace rows into the table of the last batch. The driver holds none of the rows."""
     name = "s" + uuid.uuid4().hex
-    conf = spark.conf.get("spark.checkpoint.dir", None)
-    where = f"{conf.rstrip('/')}/stream-{name}" if conf else f"{tempfile.gettempdir()}/stream-{name}"
+    where, out = f"{shared_dir(spark)}/stream-{name}", f"{shared_dir(spark)}/stream-{name}-out"
     w = df.writeStream.outputMode(mode).trigger(availableNow=True).option("checkpointLocation", where)
-    q = (w.foreachBatch(foreach) if foreach else w.format("memory").queryName(name)).start()
-    q.awaitTermination()
-    return None if foreach else spark.table(name)
+    if foreach:
+        w = w.foreachBatch(foreach)
+    elif mode == "append":
+        w = w.format("parquet").option("path", out)
+    else:
+        w = w.foreachBatch(lambda batch, k: batch.write.mode("overwrite").parquet(f"{out}/batch={k:09d}"))
+    w.start().awaitTermination()
+    if foreach:
+        return None
+    found = spark.read.schema(df.schema if mode == "append" else df.schema.add("batch", "int")).parquet(out)
+    if mode == "append":
+        return found
+    last = found.agg(F.max("batch")).first()[0]
+    if mode == "complete":
+        return found.where(F.col("batch") == last).drop("batch")
+    return found
+
+
+def arrival_order(spark: SparkSession, sf_dir: str, folder: str, late: str, files: int = 2) -> str:
+    """Writes the events as files in order of arrival, one batch each: by time, but events that satisfy `late` come with
+    the last file. Returns the folder."""
+    ev = spark.read.schema(EVENTS).parquet(f"{sf_dir.rstrip('/')}/events.parquet").withColumn("ts", F.col("ts").cast("timestamp"))
+    lo, hi = ev.agg(F.min(F.unix_timestamp("ts")), F.max(F.unix_timestamp("ts"))).first()
+    slot = F.least(F.lit(files - 1), F.floor((F.unix_timestamp("ts") - lo) * files / (hi - lo + 1)).cast("int"))
+    ev = ev.withColumn("file", F.when(F.expr(late), F.lit(files - 1)).otherwise(slot))
+    for k in range(files):  # a batch is a file
+        ev.where(F.col("file") == k).drop("file").coalesce(1).write.mode("append").parquet(folder)
+    return folder
+
+
+def read_arrivals(spark: SparkSession, folder: str) -> DataFrame:
+    """A file a batch, in the order they were written."""
+    schema = EVENTS.replace("timestamp_ntz", "timestamp")
+    return spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(folder)
+
+
+def running_laws(events: DataFrame, by: list[str] = ["event_type"]) -> DataFrame:  # noqa: B006
+    """(node, eid, ts, x, n): what each event adds to the law of its edge, for law_skyline."""
+    return events.select(F.lit("all").alias("node"), F.concat_ws("|", *by).alias("eid"), "ts", F.round(F.col("value") * 100).cast("long").alias("x"), F.lit(1).cast("long").alias("n"))
+
+
+LAW_STATE = "laws string, seen string"  # JSON: counts by edge and value, latest event by edge
+
+
+def law_skyline(updates: DataFrame, keep_seconds: int) -> DataFrame:
+    """Updates (node, eid, ts, x, n) -> (node, x, c, edges): each edge's law is built from the stream
+    itself, value by value, and the node's dominating weight follows it.
+
+    State holds the counts of each edge's values. An edge not heard of for keep_seconds of event time leaves, also
+    when nothing of its node arrives: a timer at the edge's age wakes the node. Needs a watermark on ts.
+    """
+    import json
+
+    import pandas as pd
+
+    def step(key, frames, state):
+        laws, seen = map(json.loads, state.get) if state.exists else ({}, {})
+        laws = {e: {int(x): n for x, n in own.items()} for e, own in laws.items()}
+        now = state.getCurrentWatermarkMs() // 1000
+        for f in frames:
+            for r in f.itertuples(index=False):
+                own = laws.setdefault(r.eid, {})
+                own[int(r.x)] = own.get(int(r.x), 0) + int(r.n)
+                seen[r.eid] = max(seen.get(r.eid, 0), int(r.ts.timestamp()))
+        gone = [e for e, at in seen.items() if at + keep_seconds < now]
+        for e in gone:
+            del laws[e], seen[e]
+        points = []
+        for own in laws.values():
+            total, mass = sum(own.values()), 0
+            for x in sorted(own):
+                mass += own[x]
+                points.append((x, mass / total))
+        out, top = [], 0.0
+        for x, c in sorted(points, key=lambda p: (p[0], -p[1])):
+            if c > top + 1e-12:
+                out.append((key[0], x, c, len(laws)))
+                top = c
+        if seen:
+            state.update((json.dumps(laws), json.dumps(seen)))
+            state.setTimeoutTimestamp(max(now + 1, min(seen.values()) + keep_seconds + 1) * 1000)
+        else:
+            state.remove()
+        yield pd.DataFrame(out, columns=["node", "x", "c", "edges"])
+
+    return updates.groupBy("node").applyInPandasWithState(step, "node string, x long, c double, edges int", LAW_STATE, "update", "EventTimeTimeout")
 
 
 SKYLINE_OUT = "node string, x long, c double"
