@@ -168,6 +168,23 @@ def test_html_keeps_the_article_only():
     assert html_kernels.extract(None) == html_kernels.extract("") == html_kernels.extract("<script>x</script>") == ""
 
 
+def test_html_without_marks_keeps_short_paragraphs():
+    long = "A sentence with enough words to count as running text, and then some more of them to be sure. " * 3
+    page = f"""<body><nav><a href=/>Home</a> <a href=/x>More</a></nav><form id=all><div class="content-with-sidebar"><h1>Title</h1><p>{long}</p><p>Short.</p>
+    <ul><li>one<li>two</ul><p>{long}</p></div></form><footer>(c) us</footer></body>"""
+    text = html_kernels.extract(page).split("\n\n")
+    assert text[-4:] == ["Short.", "one", "two", long.strip()] and long.strip() in text[:2] and "(c) us" not in text and not any("Home" in t for t in text)
+
+
+def test_html_nesting_and_length_take_linear_time():
+    import time
+
+    for page in ("<div><p>" * 40_000 + "text", "<p>" * 60_000 + "a", "<b><i>x" * 40_000, "<article><p>" + "word &amp; " * 200_000 + "</article>", "</div>" * 50_000 + "<p>x"):
+        began = time.perf_counter()
+        html_kernels.extract(page)
+        assert time.perf_counter() - began < 10
+
+
 def test_graph_index_finds_nearly_all_links():
     rng = np.random.default_rng(0)
     centres = rng.normal(size=(60, 64))

@@ -27,16 +27,27 @@ CLOSES_P = BLOCKS - {"br", "td", "th", "tr", "li"} | {"li"}
 SIGMA = 1.5
 
 
+#: Share of a page's text above which an element is a wrapper of the page, whatever it is called.
+WRAPPER = 0.6
+
+
 class Lines(HTMLParser):
-    """Blocks of a page in order: (text, tags seen in it, around, its article or main, linked characters)."""
+    """Blocks of a page in order: (text, tags seen in it, around, its article or main, linked characters).
+
+    around is the outermost element around the content that a block is in, by number, or 0. `weak` holds those of them
+    that only a name or a form marks as such: they may turn out to wrap the page.
+    """
 
     def __init__(self):
         super().__init__(convert_charrefs=True)
-        self.stack: list[tuple[str, bool, bool, int]] = []  # tag, hidden, around, number of its article or main (0: none)
-        self.blocks: list[tuple[str, int, bool, int, int]] = []
+        self.stack: list[tuple[str, bool, int, int]] = []  # tag, hidden, around, number of its article or main (0: none)
+        self.open_p = 0  # paragraphs on the stack, so that unclosed nesting costs no scan a tag
+        self.articles = 0
+        self.blocks: list[tuple[str, int, int, int, int]] = []
         self.parts: list[str] = []
-        self.tags = self.linked = self.in_link = self.n_inside = 0
-        self.state = (False, False, 0)
+        self.tags = self.linked = self.in_link = self.n_inside = self.n_around = 0
+        self.weak: dict[int, int] = {}  # number of a weak element -> the element around it
+        self.state = (False, 0, 0)
 
     def _flush(self):
         text = SPACE.sub(" ", "".join(self.parts)).strip()
@@ -46,7 +57,7 @@ class Lines(HTMLParser):
         self.parts, self.tags, self.linked = [], 0, 0
 
     def _set(self):
-        self.state = self.stack[-1][1:] if self.stack else (False, False, 0)
+        self.state = self.stack[-1][1:] if self.stack else (False, 0, 0)
 
     def handle_starttag(self, tag, attrs):
         if tag in BLOCKS:
@@ -61,15 +72,22 @@ class Lines(HTMLParser):
             hidden = True
         names = [n for n in f"{named.get('class') or ''} {named.get('id') or ''}".split() if not re.match(r"(?:with|has|no)[-_]", n, re.I)]
         titled = bool(inside) and (tag == "header" or any("header" in n for n in names))  # an article's own heading
-        apart = tag in AROUND or (named.get("role") or "").lower() in ROLES or any(map(ASIDE.search, names))
-        if tag not in ("body", "html", "main") and not titled and (apart if tag != "article" else False):
-            around = True
+        sure = tag in AROUND - {"form", "fieldset"} or (named.get("role") or "").lower() in ROLES
+        apart = sure or tag in AROUND or any(map(ASIDE.search, names))
+        if tag not in ("body", "html", "main", "article") and not titled and apart and (not around or around in self.weak):
+            self.n_around += 1
+            if not sure:
+                self.weak[self.n_around] = around
+            around = self.n_around
         if tag in ("article", "main") or (named.get("role") or "").lower() == "main":
-            if tag == "article" and any(t == "article" for t, *_ in self.stack):
-                around = True  # articles inside an article are its readers' comments
+            if tag == "article" and self.articles:
+                self.n_around += 1  # articles inside an article are its readers' comments
+                around = around if around and around not in self.weak else self.n_around
             else:
                 self.n_inside += 1
                 inside = self.n_inside
+        self.articles += tag == "article"
+        self.open_p += tag == "p"
         if tag == "a":
             self.in_link += 1
         self.stack.append((tag, hidden, around, inside))
@@ -77,16 +95,20 @@ class Lines(HTMLParser):
 
     def _implied(self, tag):
         """End tags that HTML lets a page leave out."""
-        top = [s[0] for s in self.stack]
-        if tag in CLOSES_P and "p" in top:
-            at = len(top) - 1 - top[::-1].index("p")
-            if not set(top[at + 1 :]) & BLOCKS:
+        if tag in CLOSES_P and self.open_p:
+            at = len(self.stack) - 1
+            while self.stack[at][0] != "p" and self.stack[at][0] not in BLOCKS:
+                at -= 1
+            if self.stack[at][0] == "p":
                 self._pop(at)
-        elif tag in ("li", "td", "th", "tr", "dt", "dd") and top and top[-1] == tag:
-            self._pop(len(top) - 1)
+        elif tag in ("li", "td", "th", "tr", "dt", "dd") and self.stack and self.stack[-1][0] == tag:
+            self._pop(len(self.stack) - 1)
 
     def _pop(self, at):
-        self.in_link -= sum(s[0] == "a" for s in self.stack[at:])
+        for tag, *_ in self.stack[at:]:
+            self.in_link -= tag == "a"
+            self.open_p -= tag == "p"
+            self.articles -= tag == "article"
         del self.stack[at:]
         self._set()
 
@@ -142,14 +164,42 @@ def extract(html: str | None) -> str:
     blocks = parser.done()
     if not blocks:
         return ""
+    around = apart(blocks, parser.weak)
     # text-to-tag ratio a line, in logarithms so that one long line does not set the scale for all; links are no text
-    ratio = np.log1p(np.array([0 if b[2] else max(0, len(b[0]) - b[4]) / (1 + b[1]) for b in blocks]))
+    ratio = np.log1p(np.array([0 if out else max(0, len(b[0]) - b[4]) / (1 + b[1]) for b, out in zip(blocks, around)]))
     level = smooth(ratio)
     chosen = (ratio >= two_means(ratio)) | (level >= two_means(level)) if ratio.max() > ratio.min() else np.ones(len(blocks), bool)
-    chosen &= np.array([not b[2] for b in blocks])
+    chosen &= ~around
     # a region that the page marks as article or main is content as a whole if the clustering finds content in it
     regions = {b[3] for b, c in zip(blocks, chosen) if c} - {0}
-    return "\n\n".join(b[0] for b, c in zip(blocks, chosen) if (b[3] in regions and not b[2] if regions else c))
+    if regions:
+        kept = np.array([b[3] in regions for b in blocks]) & ~around
+    else:  # without such marks the content reaches from the first to the last line of the upper cluster, nothing between dropped
+        at = np.flatnonzero(chosen)
+        kept = np.zeros(len(blocks), bool)
+        if len(at):
+            kept[at[0] : at[-1] + 1] = True
+            kept &= ~around
+    return "\n\n".join(b[0] for b, k in zip(blocks, kept) if k)
+
+
+def apart(blocks: list, weak: dict[int, int]) -> np.ndarray:
+    """Which blocks are around the content. An element that holds most of the page's text is no sidebar or banner, though
+    its name may say so: its blocks count as what is around it, unless an inner element marks them."""
+    total = sum(len(b[0]) for b in blocks)
+    share: dict[int, int] = {}
+    for text, _, around, *_ in blocks:
+        while around:
+            share[around] = share.get(around, 0) + len(text)
+            around = weak.get(around, 0)
+    wraps = {k for k in weak if share.get(k, 0) > WRAPPER * total}
+
+    def out(around: int) -> bool:
+        while around in wraps:
+            around = weak[around]
+        return bool(around)
+
+    return np.array([out(b[2]) for b in blocks], bool)
 
 
 def extracted(batches):
