@@ -6,6 +6,7 @@ import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import IntegerType, StructField, StructType
 
 from upaths.plans.lineage import shared_dir
 
@@ -58,7 +59,7 @@ def run(df: DataFrame, mode: str, spark: SparkSession, foreach=None) -> DataFram
     w.start().awaitTermination()
     if foreach:
         return None
-    found = spark.read.schema(df.schema if mode == "append" else df.schema.add("batch", "int")).parquet(out)
+    found = spark.read.schema(df.schema if mode == "append" else StructType([*df.schema.fields, StructField("batch", IntegerType())])).parquet(out)
     if mode == "append":
         return found
     last = found.agg(F.max("batch")).first()[0]
