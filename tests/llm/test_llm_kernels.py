@@ -155,6 +155,23 @@ def test_many_sounds_expand_like_each_alone(to):
         assert text == f"samples={len(y)};peak={max(map(abs, y))};rms={int((sum(v * v for v in y) / len(y)) ** 0.5)};crossings={crossings}"
 
 
+def test_radix_groups_are_the_repeated_windows():
+    r = random.Random(4)
+    for letters in ("ab", "abcdefgh"):
+        seed = bytes(ord(r.choice(letters)) for _ in range(400))
+        raw = np.frombuffer(b"".join(seed[k : k + r.randint(100, 180)] for k in (r.randint(0, 200) for _ in range(30))) + b"a" * 250, np.uint8)
+        at = np.arange(len(raw) - 99)
+        part = at % 2
+        idx, group = suffix_kernels.radix_groups(raw, at, part)
+        got = {}
+        for i, g in zip(idx.tolist(), group.tolist()):
+            got.setdefault(g, set()).add(i)
+        want = {}
+        for i in at.tolist():
+            want.setdefault((i % 2, raw[i : i + 100].tobytes()), set()).add(i)
+        assert sorted(map(sorted, got.values())) == sorted(sorted(v) for v in want.values() if len(v) > 1)
+
+
 def test_html_keeps_the_article_only():
     page = """<html><head><title>x</title></head><body><div id="cookie-banner">We use cookies</div><header><a href=/>Site</a></header>
     <nav><ul><li>a<li>b</ul></nav><div class="layout with-sidebar"><div class="post"><h1>Title &eacute; &amp; more</h1>

@@ -20,9 +20,10 @@ def covered(docs: DataFrame, crowded: int = CROWDED) -> DataFrame:
 
     A radix sort, most significant digit first, of suffixes cut off at WINDOW bytes. Only the suffixes that stand for
     all others go in: every string holds the sampled suffix with the smallest first digit in it. Pass 1 deals them by
-    that digit; pass 2 by the whole stretch around it, where all but the first of equal stretches are covered; the
-    last pass compares, in buckets that still hold different stretches, their strings one by one. Groups that are
-    equal after it are exactly the repeated strings.
+    that digit; pass 2 by the whole stretch around it, where all but the first of equal stretches are covered
+    (equality by 128 bits); buckets that still hold different stretches are refined byte by byte, eight a pass, as far as
+    WINDOW, and only their groups that are still equal go on. Groups that are left are exactly the repeated strings.
+    Crowded buckets are dealt by one more digit, of 128 bits, and salted.
     """
     digits = docs.select("did", "text").mapInArrow(K.sample, "h long, g long, did long, pk long, cover binary")
     dealt = digits.repartition("h").sortWithinPartitions("h", "g", "did", (F.shiftright("pk", 16) % 65536), "pk")

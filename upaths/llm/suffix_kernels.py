@@ -326,23 +326,29 @@ def contexts(batches):
         yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(out, (pa.int64(), pa.int64(), pa.int64(), pa.binary()))], names=["h", "did", "pk", "bytes"])
 
 
-def strings(h, did, pk, stretch):
-    """All strings of open suffixes: (index of the suffix, digit key, start), one row a string."""
+def windows(did, pk):
+    """All strings of open suffixes, one row a string: (index of the suffix, offset of the suffix in the string, start in
+    the text, start in the joined stretches)."""
     place, _, left, right = unpack(pk)
     size = left + right
     begin = np.cumsum(size) - size
     n = size - WINDOW + 1
-    who = np.repeat(np.arange(len(h)), n)
+    who = np.repeat(np.arange(len(did)), n)
     off = np.arange(len(who)) - np.repeat(np.cumsum(n) - n, n)
-    a = begin[who] + off
+    return who, left[who] - off, place[who] - left[who] + off, begin[who] + off
+
+
+def strings(did, pk, stretch):
+    """The strings of open suffixes with a hash of each: (index of the suffix, key, start)."""
+    who, offset, start, a = windows(did, pk)
     with np.errstate(over="ignore"):
         hashed = Ranges(LETTERS[np.frombuffer(b"".join(stretch), np.uint8)])(a, a + WINDOW)
-        key = mixed(hashed ^ mixed((left[who] - off + 1).astype(np.uint64))).view(np.int64)
-    return who, key, place[who] - left[who] + off
+        key = mixed(hashed ^ mixed((offset + 1).astype(np.uint64))).view(np.int64)
+    return who, key, start
 
 
 def settle(batches):
-    """Rows (h, did, pk, bytes) sorted by h, of buckets of bounded size -> covered ranges: the last digit."""
+    """Rows (h, did, pk, bytes) sorted by h, of buckets of bounded size -> covered ranges, by radix passes over bytes."""
     held = None
     for batch in batches:
         rows = [batch.column(c) for c in ("h", "did", "pk", "bytes")]
@@ -358,6 +364,32 @@ def settle(batches):
         yield from _settle(*held)
 
 
+def radix_groups(raw: np.ndarray, at: np.ndarray, group: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Windows raw[a : a + WINDOW] that are equal, byte by byte, to another of their group: (indices, group numbers),
+    groups together.
+
+    A radix sort, most significant digit first, eight bytes a pass and no further than WINDOW: each pass orders the
+    windows of a group by their next digit and cuts the group where it changes; what is alone is done. Groups that are
+    left after the last pass are exactly the repeated windows.
+    """
+    wide = np.zeros(len(raw) - 7, np.uint64) if len(raw) >= 8 else np.zeros(0, np.uint64)
+    for j in range(8):
+        wide = wide << np.uint64(8) | raw[j : len(raw) - 7 + j]
+    idx, group = np.arange(len(at)), group.astype(np.int64)
+    digits = [*range(0, WINDOW - 7, 8), WINDOW - 8]  # the last one overlaps the one before it
+    for shift in [None, *digits]:
+        if not len(idx):
+            break
+        digit = np.zeros(len(idx), np.uint64) if shift is None else wide[at[idx] + shift]
+        order = np.lexsort((digit, group))
+        idx, group, digit = idx[order], group[order], digit[order]
+        new = ~same(group, digit)
+        number = np.cumsum(new) - 1
+        together = np.bincount(number)[number] > 1
+        idx, group = idx[together], number[together]
+    return idx, group
+
+
 def _settle(h, did, pk, stretch):
     at = 0
     while at < len(h):  # slices of whole buckets
@@ -365,11 +397,19 @@ def _settle(h, did, pk, stretch):
         while upto < len(h) and h[upto] == h[upto - 1]:
             upto += 1
         part = slice(at, upto)
-        who, key, start = strings(h[part], did[part], pk[part], stretch[part])
+        at = upto
+        who, offset, start, a = windows(did[part], pk[part])
+        if not len(who):
+            continue
+        # equal windows have their sampled suffix at the same offset
+        bucket = np.cumsum(~same(h[part])) - 1
+        idx, group = radix_groups(np.frombuffer(b"".join(stretch[part]), np.uint8), a, bucket[who] * (WINDOW + 1) + offset)
+        if not len(idx):
+            continue
         d, row = did[part][who], ((pk[part] >> 16) & 0xFFFF)[who]
-        order = np.lexsort((start, row, d, key, h[part][who]))
+        order = np.lexsort((start[idx], row[idx], d[idx], group))
         dup = np.zeros(len(who), bool)
-        dup[order] = same(h[part][who][order], key[order])
+        dup[idx[order]] = same(group[order])
         i = np.flatnonzero(dup)
         if len(i):  # neighbouring strings of one suffix are one range
             new = np.ones(len(i), bool)
@@ -377,7 +417,6 @@ def _settle(h, did, pk, stretch):
             first = np.flatnonzero(new)
             end = np.append(first[1:], len(i)) - 1
             yield pa.RecordBatch.from_arrays([pa.array(d[i[first]]), pa.array(row[i[first]]), pa.array(start[i[first]]), pa.array(start[i[end]] + WINDOW)], names=["did", "tag", "lo", "hi"])
-        at = upto
 
 
 def spread(batches):
@@ -387,7 +426,7 @@ def spread(batches):
         stretch = batch.column("bytes").to_pylist()
         for at in range(0, len(h), 4096):
             s = slice(at, at + 4096)
-            who, key, start = strings(h[s], did[s], pk[s], stretch[s])
+            who, key, start = strings(did[s], pk[s], stretch[s])
             yield pa.RecordBatch.from_arrays([pa.array(h[s][who]), pa.array(key), pa.array(did[s][who]), pa.array(((pk[s] >> 16) & 0xFFFF)[who]), pa.array(start)], names=["h", "key", "did", "tag", "lo"])
 
 
