@@ -158,12 +158,17 @@ def dependent_rounding(units: DataFrame, seed: int = SEED, fan: int = FAN, level
     rest = units.join(apart, "key", "left_anti").alias("u").join(heads.select("source", "n_units", "p0", F.col("p").alias("p1")).alias("h"), F.col("u.source").eqNullSafe(F.col("h.source")) & (F.col("u.n_units") == F.col("h.n_units")) & (F.col("u.p") == F.col("p0")))
     first = materialize(_round(rest.select("u.source", "u.n_units", "key", "size", F.col("p1").alias("p")), 0, seed, fan), "mix")
     done = decided.unionByName(first.select(F.explode("done").alias("d")))
-    carried = first.select("source", "n_units", "carry").unionByName(heads.select("source", "n_units", "carry"))
-    for level in range(1, levels):
-        carried = _round(carried.where(F.col("carry").isNotNull()).select("source", "n_units", "carry.*"), level, seed, fan)
-        done = done.unionByName(carried.select(F.explode("done").alias("d")))
+    left = lambda df: df.where(F.col("carry").isNotNull()).select("source", "n_units", "carry")
+    carried = left(first).unionByName(left(heads))
+    for level in range(1, levels):  # one small table a level; up to fan ** levels units a source
+        most = carried.groupBy("source", "n_units").count().agg(F.max("count")).first()[0]
+        if (most or 0) <= 1:
+            break
+        folded = materialize(_round(carried.select("source", "n_units", "carry.*"), level, seed, fan), "mix")
+        done = done.unionByName(folded.select(F.explode("done").alias("d")))
+        carried = left(folded)
     nearest = F.when(F.col("carry.p") >= 0.5, 1).otherwise(0)
-    last = carried.where(F.col("carry").isNotNull()).select(F.struct(F.col("carry.key").alias("key"), nearest.alias("copy")).alias("d"))
+    last = carried.select(F.struct(F.col("carry.key").alias("key"), nearest.alias("copy")).alias("d"))
     return done.unionByName(last).select("d.*")
 
 
