@@ -13,7 +13,6 @@ import pyarrow as pa
 SPACE = "▁"
 #: Stands for a literal U+2581 while spaces are written as it: a lone surrogate, which no text holds.
 LITERAL = "\ud800"
-IN = {0x20: SPACE, 0x2581: LITERAL}
 #: Score of what cannot be, and the loss where there is no second way.
 NEVER, NONE = -(2**50), 2**50
 #: Chunks longer than this are searched one by one; texts are taken in slices of about so many characters.
@@ -112,20 +111,21 @@ def n_best(v: Vocabulary, text: str, n: int) -> list[tuple[int, list[int]]]:
     The forward scores are the exact cost to go of a suffix, so hypotheses leave the heap in their final order and the
     n-th to reach the start is the n-th best.
     """
-    best, back = forward(v, text)
-    heap = [(-best[-1], (), len(text), 0)]
+    best, _ = forward(v, text)
+    heap, made = [(-best[-1], 0, len(text), 0, None)], 0
     out: list[tuple[int, list[int]]] = []
     while heap and len(out) < n:
-        _, lengths, at, score = heapq.heappop(heap)
+        _, _, at, score, later = heapq.heappop(heap)
         if at == 0:
-            cuts, place = [len(text)], len(text)
-            for k in lengths:
-                place += k
-                cuts.append(place)
-            out.append((score, cuts[::-1]))
+            cuts = [0]
+            while later is not None:
+                cut, later = later
+                cuts.append(cut)
+            out.append((score, cuts))
             continue
         for start, s in v.edges(text, at):
-            heapq.heappush(heap, (-(best[start] + s + score), (*lengths, start - at), start, score + s))
+            made -= 1  # of equals, the one made last: straight on to the start
+            heapq.heappush(heap, (-(best[start] + s + score), made, start, score + s, (at, later)))
     return out
 
 
@@ -316,7 +316,7 @@ class Encoder:
 
 
 def chunks_of(v: Vocabulary, text: str | None) -> list[str]:
-    return v.chunk.findall(SPACE + text.translate(IN)) if text else []
+    return v.chunk.findall(SPACE + text.replace(SPACE, LITERAL).replace(" ", SPACE)) if text else []
 
 
 def encoded(model: bytes, n: int):
