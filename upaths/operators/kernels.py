@@ -66,10 +66,11 @@ class LocalGraph:
             self._sky[dominance] = skyline([p for own in points.values() for p in own])
         return self._sky[dominance]
 
-    def distances(self, target: int, weight=None, forward: bool = False, without=frozenset(), until: int | None = None) -> dict[int, float]:
+    def distances(self, target: int, weight=None, forward: bool = False, without=frozenset(), until: int | None = None, cap: float = math.inf) -> dict[int, float]:
         """Least certain weight (or hops) from every vertex to the target; forward: from the target to every vertex.
 
-        without: vertices that may not be used; until: the vertex whose distance is enough."""
+        without: vertices that may not be used; until: the vertex whose distance is enough;
+        cap: greater distances are left out."""
         weight = weight or self.least.__getitem__
         links = self.next if forward else self.prev
         best, heap = {target: 0}, [(0, target)]
@@ -81,7 +82,7 @@ class LocalGraph:
                 break
             for u, e in links.get(v, ()):
                 n = d + weight(e)
-                if n < best.get(u, math.inf) and u not in without:
+                if n < best.get(u, math.inf) and n <= cap and u not in without:
                     best[u] = n
                     heapq.heappush(heap, (n, u))
         return best
@@ -181,9 +182,9 @@ class Bound:
     def __init__(self, g: LocalGraph, target: int, kind: str, dominance: str = "conditional", index=None, limit: float = math.inf, source: int | None = None, scope: str = "all", exclude_visited: bool = False):
         self.kind, self.target, self.index, self.g, self.apart = kind, target, index, g, exclude_visited
         if kind in ("min", "stochastic", "combined"):
-            self.far = g.distances(target)
+            self.far = g.distances(target, cap=limit)  # what is further away never arrives
         if kind in ("stochastic", "combined"):
-            self.hops = g.distances(target, lambda e: 1)
+            self.hops = g.distances(target, lambda e: 1, cap=limit / max(1, min(g.least.values(), default=1)))
             edges = None if source is None else scope_edges(g, source, target, limit, scope)
             self.sky = g.sky(dominance, edges)
 
