@@ -41,3 +41,13 @@ def test_queries_ask_for_the_weights_of_their_sql(spark, monkeypatch):
         with pytest.raises(Exception):
             registry.QUERIES[name](spark, "/root/testdata/sf0.001")
         assert f"k.w + a.x <= {asked[-1][4]}" in registry.ORACLES[name]
+
+
+def test_mixed_segments_shift_by_their_own_least_value(spark):
+    from pyspark.sql import functions as F
+
+    from upaths.operators.heuristics import virtual_path_mixed
+
+    row = spark.sql("SELECT array(named_struct('x', 9L, 'c', 1.0D)) AS a, array(named_struct('x', 22L, 'c', 0.5D), named_struct('x', 31L, 'c', 0.8D), named_struct('x', 38L, 'c', 1.0D)) AS b")
+    bound = lambda at: row.select(virtual_path_mixed([(F.col("a"), F.lit(1)), (F.col("b"), F.lit(1))], F.lit(at))).first()[0]
+    assert [bound(at) for at in (30, 31, 40, 47, 60)] == [0.0, 0.5, 0.8, 1.0, 1.0]
