@@ -77,33 +77,52 @@ STAGE_CELL = 256
 def similar_texts(docs: DataFrame, words: int = WORDS, similarity: float = SIMILARITY, bands: int = BANDS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, component_id) of the documents that are not alone: groups of texts of at least that similarity.
 
-    At a similarity of 0.8, fingerprints may differ in too many bits to be found by parts that agree; candidates
-    are therefore texts that share two sampled shingles in one of the bands. A key's texts are first compared with its
+    SimHash comes first: fingerprints of the shingle sets are linked within the radius through pivot tables
+    (link_fingerprints), and the links whose texts are that similar by their shingle sets make groups. At a similarity
+    of 0.8, fingerprints may differ in too many bits to be found by parts that agree, so the texts of different groups are
+    also candidates if they share two sampled shingles in one of the bands. A key's texts are first compared with its
     smallest and its largest id: pairs that their pivot tables prove to be below the similarity are discarded before
     the shingle sets of the others are compared. Where that leaves a key's texts in several groups, all pairs across the groups are compared
     (across_groups). Texts of equal words are one node.
     """
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).where(F.col("doc_id").isNotNull())
-    sketched = materialize(rows.mapInArrow(K.sketches(words, bands, STAGE_PIVOTS, SEED), "doc_id long, c1 long, c2 long, size long, counts binary, keys array<long>"), "sketches")
-    nodes = materialize(sketched.groupBy("c1", "c2").agg(F.min("doc_id").alias("node"), F.any_value("size").alias("size"), F.any_value("counts").alias("counts"), F.any_value("keys").alias("keys")), "nodes")
-    keyed = nodes.select("node", "size", "counts", F.posexplode("keys").alias("band", "key"))
+    sketched = materialize(rows.mapInArrow(K.sketches(words, bands, STAGE_PIVOTS, SEED), "doc_id long, c1 long, c2 long, size long, counts binary, keys array<long>, fp long"), "sketches")
+    nodes = materialize(sketched.groupBy("c1", "c2").agg(F.min("doc_id").alias("node"), *[F.any_value(c).alias(c) for c in ("size", "counts", "keys", "fp")]), "nodes")
+    by_fp = materialize(similar_pairs(rows, fingerprint_pairs(nodes), words, similarity), "simhash-links")
+    grouped = materialize(components(by_fp), "simhash-groups").select(F.col("id").alias("node"), F.col("root").alias("grp"))
+    keyed = nodes.join(grouped, "node", "left").select("node", F.coalesce("grp", "node").alias("grp"), "size", "counts", F.posexplode("keys").alias("band", "key"))
     members = [F.count(F.lit(1)).alias("n"), F.bit_xor(F.xxhash64("node")).alias("m1"), F.bit_xor(F.xxhash64(F.lit(1), "node")).alias("m2")]
-    ends = keyed.groupBy("band", "key").agg(F.min(F.struct("node", "size", "counts")).alias("lo"), F.max(F.struct("node", "size", "counts")).alias("hi"), *members).where(F.col("lo") != F.col("hi"))
+    one = F.struct("node", "grp", "size", "counts")
+    ends = keyed.groupBy("band", "key").agg(F.min(one).alias("lo"), F.max(one).alias("hi"), *members).where(F.col("lo") != F.col("hi"))
     ends = groups = materialize(ends, "groups")
     ends = ends.select("band", "key", F.explode(F.array("lo", "hi")).alias("end")).withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALT - 1))))
-    met = keyed.withColumn("salt", F.pmod(F.xxhash64("node"), F.lit(SALT)).cast("int")).join(ends, ["band", "key", "salt"]).where(F.col("node") != F.col("end.node"))
+    met = keyed.withColumn("salt", F.pmod(F.xxhash64("node"), F.lit(SALT)).cast("int")).join(ends, ["band", "key", "salt"]).where(F.col("grp") != F.col("end.grp"))
     pairs = met.select(F.col("node").alias("a"), F.col("end.node").alias("b"), F.col("size").alias("na"), F.col("end.size").alias("nb"), F.col("counts").alias("ca"), F.col("end.counts").alias("cb"))
-    pairs = pairs.dropDuplicates(["a", "b"])
+    links = by_fp.unionByName(materialize(similar_pairs(rows, pairs.dropDuplicates(["a", "b"]), words, similarity), "similar"))
+    roots = materialize(components(links), "near-roots")
+    links = roots.select(F.col("id").alias("a"), F.col("root").alias("b")).unionByName(across_groups(rows, keyed.select("node", "band", "key"), groups, roots, words, similarity))
+    copies = sketched.join(nodes.select("c1", "c2", "node"), ["c1", "c2"]).where(F.col("doc_id") != F.col("node")).select(F.col("doc_id").alias("a"), F.col("node").alias("b"))
+    return components(links.unionByName(copies)).select(F.col("id").alias("doc_id"), F.col("root").alias("component_id"))
+
+
+def fingerprint_pairs(nodes: DataFrame, radius: int = RADIUS) -> DataFrame:
+    """nodes(node, fp, size, counts) -> candidate rows (a, b, na, nb, ca, cb) by SimHash: texts of one fingerprint with
+    the smallest of them, and those of the fingerprints that link within the radius."""
+    first = nodes.groupBy("fp").agg(F.min("node").alias("first"))
+    same = nodes.join(first, "fp").where(F.col("node") != F.col("first")).select(F.col("node").alias("a"), F.col("first").alias("b"))
+    links = same.unionByName(link_fingerprints(first.select("fp", F.col("first").alias("node")), radius))
+    end = lambda i: nodes.select(F.col("node").alias(i), F.col("size").alias(f"n{i}"), F.col("counts").alias(f"c{i}"))
+    return links.join(end("a"), "a").join(end("b"), "b").select("a", "b", "na", "nb", "ca", "cb")
+
+
+def similar_pairs(rows: DataFrame, pairs: DataFrame, words: int, similarity: float) -> DataFrame:
+    """The pairs (a, b) whose texts have that similarity: those that the pivot counts leave are compared exactly."""
     close = materialize(pairs.mapInArrow(K.discard(similarity), "a long, b long"), "close")
     asked = close.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
     texts = materialize(rows.join(asked, "doc_id", "left_semi").dropDuplicates(["doc_id"]), "asked")
     one = close.join(texts.select(F.col("doc_id").alias("a"), F.col("text").alias("ta")), "a")
     two = one.join(texts.select(F.col("doc_id").alias("b"), F.col("text").alias("tb")), "b")
-    links = materialize(two.select("a", "b", "ta", "tb").mapInArrow(K.verify(words, similarity), "a long, b long"), "similar")
-    roots = materialize(components(links), "near-roots")
-    links = roots.select(F.col("id").alias("a"), F.col("root").alias("b")).unionByName(across_groups(rows, keyed.select("node", "band", "key"), groups, roots, words, similarity))
-    copies = sketched.join(nodes.select("c1", "c2", "node"), ["c1", "c2"]).where(F.col("doc_id") != F.col("node")).select(F.col("doc_id").alias("a"), F.col("node").alias("b"))
-    return components(links.unionByName(copies)).select(F.col("id").alias("doc_id"), F.col("root").alias("component_id"))
+    return two.select("a", "b", "ta", "tb").mapInArrow(K.verify(words, similarity), "a long, b long")
 
 
 def across_groups(rows: DataFrame, keyed: DataFrame, groups: DataFrame, roots: DataFrame, words: int, similarity: float, cell: int = STAGE_CELL) -> DataFrame:
