@@ -9,6 +9,7 @@ import re
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 
 SPACE = "▁"
 #: Stands for a literal U+2581 while spaces are written as it: a lone surrogate, which no text holds.
@@ -16,11 +17,11 @@ LITERAL = "\ud800"
 #: Score of what cannot be, and the loss where there is no second way.
 NEVER, NONE = -(2**50), 2**50
 #: Chunks longer than this are searched one by one; texts are taken in slices of about so many characters.
-LONG, SLICE = 48, 1_000_000
-#: Chunks whose segmentation is remembered.
-CACHE = 100_000
+LONG, SLICE = 48, 500_000
+#: Chunks whose segmentation is remembered, and those whose n best are.
+CACHE, WAYS = 100_000, 20_000
 #: Characters that one block of arrays holds.
-BLOCK = 150_000
+BLOCK = 75_000
 BASE = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -285,7 +286,7 @@ class Encoder:
     def options(self, chunk: str) -> list[tuple[int, bytes]]:
         """(loss, ids) of a chunk's best ways, the remembered best one first."""
         if chunk not in self.ways:
-            if len(self.ways) > CACHE:
+            if len(self.ways) > WAYS:
                 self.ways.clear()
             ways = n_best(self.v, chunk, self.n)
             top = self.cache[chunk][0]
@@ -326,14 +327,15 @@ def encoded(model: bytes, n: int):
     def run(batches):
         enc = Encoder(Vocabulary(model), n)
         for batch in batches:
-            texts = batch.column("text").to_pylist()
+            column = batch.column("text")
+            size = pc.fill_null(pc.utf8_length(column), 0).to_pylist()
             at = 0
-            while at < len(texts):
+            while at < len(size):
                 upto, chars = at, 0
-                while upto < len(texts) and (upto == at or chars + len(texts[upto] or "") <= SLICE):
-                    chars += len(texts[upto] or "")
+                while upto < len(size) and (upto == at or chars + size[upto] <= SLICE):
+                    chars += size[upto]
                     upto += 1
-                split = [chunks_of(enc.v, t) for t in texts[at:upto]]
+                split = [chunks_of(enc.v, t) for t in column.slice(at, upto - at).to_pylist()]
                 enc.learn({c for cs in split for c in cs})
                 rows = [enc.encode(cs) for cs in split]
                 ids = [np.frombuffer(r[0], np.int32) for r in rows]
