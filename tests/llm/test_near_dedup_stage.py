@@ -43,3 +43,45 @@ def test_texts_are_taken_in_slices():
     peak = tracemalloc.get_traced_memory()[1]
     tracemalloc.stop()
     assert rows == 300 and peak < 55e6  # 43 MB, 70 MB with slices and blocks of twice the size
+
+
+def _near_texts(n=24):
+    import random
+
+    r = random.Random(3)
+    base = [f"w{i}" for i in range(200)]
+    texts = [" ".join("x" + str(r.random()) if r.random() < 0.012 else w for w in base) for _ in range(n)]
+    return texts + [" ".join(f"q{i}-{k}" for i in range(150)) for k in range(8)] + [texts[0], "", None]
+
+
+def test_a_few_texts_are_picked_without_a_shuffle_of_all(spark, monkeypatch):
+    df = spark.createDataFrame(list(enumerate(_near_texts())), "doc_id long, text string")
+    plans, keep = [], simhash.materialize
+
+    def kept(frame, tag):
+        if tag == "asked":
+            plans.append(frame._jdf.queryExecution().sparkPlan().toString())
+        return keep(frame, tag)
+
+    monkeypatch.setattr(simhash, "materialize", kept)
+    before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")  # the ids are many
+    try:
+        simhash.similar_texts(df).collect()
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
+    assert plans and all("SortMergeJoin" not in p and "BroadcastHashJoin" in p for p in plans)
+
+
+def test_crowded_keys_and_many_ids_give_the_same_groups(spark, monkeypatch):
+    df = spark.createDataFrame(list(enumerate(_near_texts())), "doc_id long, text string")
+    want = sorted(map(tuple, simhash.similar_texts(df).collect()))
+    sets = [set(K.shingle_hashes(t, simhash.WORDS).tolist()) for t in _near_texts()]
+    top = list(range(len(sets)))
+    for _ in sets:  # the smallest id that links of that similarity reach
+        for i, a in enumerate(sets):
+            top[i] = min(top[j] for j, b in enumerate(sets) if len(a & b) >= simhash.SIMILARITY * len(a | b))
+    assert want == [(i, t) for i, t in enumerate(top) if top.count(t) > 1]
+    monkeypatch.setattr(simhash, "CROWDED", 2)
+    monkeypatch.setattr(simhash, "SENT_IDS", 0)
+    assert sorted(map(tuple, simhash.similar_texts(df).collect())) == want

@@ -72,6 +72,8 @@ WORDS, SIMILARITY, BANDS, STAGE_PIVOTS = 5, 0.8, 12, 64
 SALT = 32
 #: Texts of a block; two blocks meet in one cell.
 STAGE_CELL = 256
+#: Texts from which a key's rows are salted, and ids that are broadcast to pick rows without a shuffle of all of them.
+CROWDED, SENT_IDS = 1024, 2_000_000
 
 
 def similar_texts(docs: DataFrame, words: int = WORDS, similarity: float = SIMILARITY, bands: int = BANDS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -90,21 +92,40 @@ def similar_texts(docs: DataFrame, words: int = WORDS, similarity: float = SIMIL
     nodes = materialize(sketched.groupBy("c1", "c2").agg(F.min("doc_id").alias("node"), *[F.any_value(c).alias(c) for c in ("size", "counts", "keys", "fp")]), "nodes")
     by_fp = materialize(similar_pairs(rows, fingerprint_pairs(nodes), words, similarity), "simhash-links")
     grouped = materialize(components(by_fp), "simhash-groups").select(F.col("id").alias("node"), F.col("root").alias("grp"))
-    keyed = nodes.join(grouped, "node", "left").select("node", F.coalesce("grp", "node").alias("grp"), "size", "counts", F.posexplode("keys").alias("band", "key"))
-    members = [F.count(F.lit(1)).alias("n"), F.bit_xor(F.xxhash64("node")).alias("m1"), F.bit_xor(F.xxhash64(F.lit(1), "node")).alias("m2")]
-    one = F.struct("node", "grp", "size", "counts")
-    ends = keyed.groupBy("band", "key").agg(F.min(one).alias("lo"), F.max(one).alias("hi"), *members).where(F.col("lo") != F.col("hi"))
-    ends = groups = materialize(ends, "groups")
-    ends = ends.select("band", "key", F.explode(F.array("lo", "hi")).alias("end")).withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALT - 1))))
-    met = keyed.withColumn("salt", F.pmod(F.xxhash64("node"), F.lit(SALT)).cast("int")).join(ends, ["band", "key", "salt"]).where(F.col("grp") != F.col("end.grp"))
-    pairs = met.select(F.col("node").alias("a"), F.col("end.node").alias("b"), F.col("size").alias("na"), F.col("end.size").alias("nb"), F.col("counts").alias("ca"), F.col("end.counts").alias("cb"))
-    links = by_fp.unionByName(materialize(similar_pairs(rows, pairs.dropDuplicates(["a", "b"]), words, similarity), "similar"))
+    named = materialize(nodes.join(grouped, "node", "left").select("node", F.coalesce("grp", "node").alias("grp"), "size", "counts", "keys"), "named")
+    keyed = named.select("node", "grp", F.posexplode("keys").alias("band", "key"))
+    groups = keyed.groupBy("band", "key").agg(F.count(F.lit(1)).alias("n"), F.min("node").alias("lo"), F.max("node").alias("hi"), (F.min("grp") != F.max("grp")).alias("mixed"))
+    groups = materialize(groups.where("n > 1"), "groups")
+    mixed = groups.where("mixed")  # the texts of all other keys are linked already
+    pairs = materialize(end_pairs(keyed.drop("grp"), groups, mixed), "ends")
+    asked = among(named, pairs.select(F.explode(F.array("a", "b")).alias("node")), "node")
+    end = lambda i: asked.select(F.col("node").alias(i), F.col("grp").alias(f"g{i}"), F.col("size").alias(f"n{i}"), F.col("counts").alias(f"c{i}"))
+    pairs = pairs.join(end("a"), "a").join(end("b"), "b").where("ga != gb").select("a", "b", "na", "nb", "ca", "cb")
+    links = by_fp.unionByName(materialize(similar_pairs(rows, pairs, words, similarity), "similar"))
     roots = materialize(components(links), "near-roots")
-    links = roots.select(F.col("id").alias("a"), F.col("root").alias("b")).unionByName(across_groups(rows, keyed.select("node", "band", "key"), groups, roots, words, similarity))
+    links = roots.select(F.col("id").alias("a"), F.col("root").alias("b")).unionByName(across_groups(rows, keyed.drop("grp"), mixed, roots, words, similarity))
     copies = sketched.join(nodes.select("c1", "c2", "node"), ["c1", "c2"]).where(F.col("doc_id") != F.col("node")).select(F.col("doc_id").alias("a"), F.col("node").alias("b"))
     return components(links.unionByName(copies)).select(F.col("id").alias("doc_id"), F.col("root").alias("component_id"))
 
 
+def end_pairs(keyed: DataFrame, groups: DataFrame, mixed: DataFrame) -> DataFrame:
+    """keyed(node, band, key) -> distinct (a, b): each text of the keys in `mixed` with the key's smallest and largest
+    id. Only keys of many texts are salted, so no other key's ends are repeated."""
+    crowded = groups.where(F.col("n") > CROWDED).select("band", "key", F.lit(True).alias("crowded"))  # no more than bands / CROWDED of the texts
+    salts = F.when(F.col("n") > CROWDED, F.lit(SALT)).otherwise(F.lit(1))
+    ends = mixed.select("band", "key", "lo", "hi", F.explode(F.sequence(F.lit(0), salts - 1)).alias("salt"))
+    salt = F.when(F.col("crowded"), F.pmod(F.xxhash64("node"), F.lit(SALT)).cast("int")).otherwise(F.lit(0))
+    met = keyed.join(F.broadcast(crowded), ["band", "key"], "left").withColumn("salt", salt).drop("crowded").join(ends, ["band", "key", "salt"])
+    return met.select(F.col("node").alias("a"), F.explode(F.array("lo", "hi")).alias("b")).where("a != b").distinct()
+
+
+def among(rows: DataFrame, ids: DataFrame, id_col: str) -> DataFrame:
+    """The rows whose id is among ids, of the same column. Up to SENT_IDS ids are broadcast, so the rows, which are wide,
+    are not shuffled to pick a few of them."""
+    ids = materialize(ids.where(F.col(id_col).isNotNull()).distinct(), "among")
+    return rows.join(F.broadcast(ids) if ids.count() <= SENT_IDS else ids, id_col, "left_semi")
+
+
 def fingerprint_pairs(nodes: DataFrame, radius: int = RADIUS) -> DataFrame:
     """nodes(node, fp, size, counts) -> candidate rows (a, b, na, nb, ca, cb) by SimHash: texts of one fingerprint with
     the smallest of them, and those of the fingerprints that link within the radius."""
@@ -118,8 +139,8 @@ def fingerprint_pairs(nodes: DataFrame, radius: int = RADIUS) -> DataFrame:
 def similar_pairs(rows: DataFrame, pairs: DataFrame, words: int, similarity: float) -> DataFrame:
     """The pairs (a, b) whose texts have that similarity: those that the pivot counts leave are compared exactly."""
     close = materialize(pairs.mapInArrow(K.discard(similarity), "a long, b long"), "close")
-    asked = close.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
-    texts = materialize(rows.join(asked, "doc_id", "left_semi").dropDuplicates(["doc_id"]), "asked")
+    asked = close.select(F.explode(F.array("a", "b")).alias("doc_id"))
+    texts = materialize(among(rows, asked, "doc_id").dropDuplicates(["doc_id"]), "asked")
     one = close.join(texts.select(F.col("doc_id").alias("a"), F.col("text").alias("ta")), "a")
     two = one.join(texts.select(F.col("doc_id").alias("b"), F.col("text").alias("tb")), "b")
     return two.select("a", "b", "ta", "tb").mapInArrow(K.verify(words, similarity), "a long, b long")
@@ -128,12 +149,14 @@ def similar_pairs(rows: DataFrame, pairs: DataFrame, words: int, similarity: flo
 def across_groups(rows: DataFrame, keyed: DataFrame, groups: DataFrame, roots: DataFrame, words: int, similarity: float, cell: int = STAGE_CELL) -> DataFrame:
     """Links (a, b) between texts of one key that are not in one group yet, so that no candidate pair stays untested.
 
-    Keys of up to three texts are done: each pair there has the smallest or the largest id. Keys of the same texts are
-    one. Of the others, the texts of the key's largest group (main) and the rest are cut into blocks by hash; each
+    Keys of up to three texts are done: each pair there has the smallest or the largest id. Keys of the same texts (by
+    their number and two sums of hashes) are one. Of the others, the texts of the key's largest group (main) and the rest are cut into blocks by hash; each
     block of the rest meets each block of both, as a cell of one task. Main texts do not meet each other.
     """
-    wide = groups.where(F.col("n") > 3).groupBy("n", "m1", "m2").agg(F.min(F.struct("band", "key")).alias("at")).select("at.*")
-    met = keyed.join(wide, ["band", "key"]).join(roots, F.col("node") == F.col("id"), "left").select("band", "key", "node", F.coalesce("root", "node").alias("root"))
+    wide = materialize(keyed.join(groups.where(F.col("n") > 3).select("band", "key"), ["band", "key"]), "wide")
+    sums = wide.groupBy("band", "key").agg(F.count(F.lit(1)).alias("n"), F.bit_xor(F.xxhash64("node")).alias("m1"), F.bit_xor(F.xxhash64(F.lit(1), "node")).alias("m2"))
+    one = sums.groupBy("n", "m1", "m2").agg(F.min(F.struct("band", "key")).alias("at")).select("at.*")
+    met = wide.join(one, ["band", "key"]).join(roots, F.col("node") == F.col("id"), "left").select("band", "key", "node", F.coalesce("root", "node").alias("root"))
     met = materialize(met, "met")
     sized = met.groupBy("band", "key", "root").agg(F.count(F.lit(1)).alias("n"))
     cut = sized.groupBy("band", "key").agg(F.max(F.struct("n", "root")).alias("main"), F.sum("n").alias("n")).where(F.col("n") > F.col("main.n"))
@@ -148,8 +171,7 @@ def across_groups(rows: DataFrame, keyed: DataFrame, groups: DataFrame, roots: D
     of_rest = F.concat(F.transform(main_blocks, lambda x: pair(F.col("block"), -1 - x)), F.transform(rest_blocks, lambda x: pair(F.least("block", x), F.greatest("block", x))))
     dealt = both.withColumn("at", F.explode(F.when(is_main, of_main).otherwise(of_rest)))
     dealt = materialize(dealt.select(F.xxhash64("band", "key", "at.i", "at.j").alias("cell"), "node", "root"), "dealt")
-    asked = dealt.select(F.col("node").alias("doc_id")).distinct()
-    texts = rows.join(asked, "doc_id", "left_semi").dropDuplicates(["doc_id"]).select(F.col("doc_id").alias("node"), "text")
+    texts = among(rows, dealt.select(F.col("node").alias("doc_id")), "doc_id").dropDuplicates(["doc_id"]).select(F.col("doc_id").alias("node"), "text")
     celled = dealt.join(texts, "node").select("cell", "node", "root", "text").repartition("cell").sortWithinPartitions("cell", "node")
     return materialize(celled.mapInPandas(K.similar_sorted(words, similarity), "a long, b long"), "across")
 
