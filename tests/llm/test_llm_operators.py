@@ -67,6 +67,19 @@ def test_suffix_removal_equals_brute_force(spark, seed, letters, crowded):
     assert got == _suffix_brute_force(rows)
 
 
+def test_crowded_suffixes_are_not_dealt_string_by_string(spark, monkeypatch):
+    import random
+
+    rng = random.Random(5)
+    word = lambda n: "".join(rng.choice("abcdefgh") for _ in range(n))
+    common = word(60)  # below the length of a repeated string: each text around it is another one
+    rows = [(i, word(90) + common + word(90)) for i in range(60)]
+    rows += [(60 + i, word(50) + rows[i][1][40:170] + word(50)) for i in range(10)]
+    monkeypatch.setattr(suffix.K, "spread", None)
+    got = {r.doc_id: (r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) for r in suffix.remove_repeats(spark.createDataFrame(rows, "doc_id long, text string"), crowded=8).collect()}
+    assert got == _suffix_brute_force(rows) and sum(r[1] for r in got.values()) >= 1300
+
+
 def test_suffix_removal_keeps_the_first(spark, docs, empty):
     import random
 

@@ -419,6 +419,37 @@ def _settle(h, did, pk, stretch):
             yield pa.RecordBatch.from_arrays([pa.array(d[i[first]]), pa.array(row[i[first]]), pa.array(start[i[first]]), pa.array(start[i[end]] + WINDOW)], names=["did", "tag", "lo", "hi"])
 
 
+#: Strings of a suffix that are dealt together in a crowded bucket, and the bytes that all of them have.
+STEP = 23
+CORE = WINDOW - STEP + 1
+
+
+def deal_again(batches):
+    """Rows (h, did, pk, bytes) of crowded buckets -> the same strings, dealt by a longer digit: (h, did, pk, bytes).
+
+    STEP strings that follow each other have CORE bytes in common, the first digit among them: a stretch goes, cut to
+    those strings, to the bucket of each of its cores. Equal strings have equal cores at equal offsets.
+    """
+    for batch in batches:
+        h, did, pk = (np.array(batch.column(c).to_numpy(zero_copy_only=False), np.int64) for c in ("h", "did", "pk"))
+        stretch = batch.column("bytes").to_pylist()
+        place, row, left, right = unpack(pk)
+        begin = np.cumsum(left + right) - left - right
+        with np.errstate(over="ignore"):
+            hashed = Ranges(LETTERS[np.frombuffer(b"".join(stretch), np.uint8)]) if stretch else None
+            for first in range(0, REACH, STEP):
+                # offsets of the suffix in a string
+                least, most = np.maximum(first, WINDOW - right), np.minimum(first + STEP - 1, left)
+                i = np.flatnonzero(least <= most)
+                if not len(i):
+                    continue
+                least, most = least[i], most[i]
+                a = begin[i] + left[i] - first
+                key = mixed(hashed(a, a + CORE) ^ mixed(np.full(len(i), first + 1, np.uint64))).view(np.int64)
+                cut_to = [stretch[j][m:n] for j, m, n in zip(i.tolist(), (left[i] - most).tolist(), (left[i] - least + WINDOW).tolist())]
+                yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(did[i]), pa.array(place[i] << 32 | row[i] << 16 | most << 8 | WINDOW - least), pa.array(cut_to, pa.binary())], names=["h", "did", "pk", "bytes"])
+
+
 def spread(batches):
     """Rows (h, did, pk, bytes) of crowded buckets -> (h, key, did, tag, lo): one row a string."""
     for batch in batches:
