@@ -259,3 +259,22 @@ def test_pivot_counts_discard_no_similar_pair():
             rows.append({"a": len(rows), "b": 0, "na": len(a), "nb": len(b), "ca": simhash_kernels.pivot_counts(a, 64).tobytes(), "cb": simhash_kernels.pivot_counts(b, 64).tobytes()})
     (kept,) = simhash_kernels.discard(0.8)([pa.RecordBatch.from_pylist(rows)])
     assert set(np.flatnonzero(similar)) <= set(kept.column("a").to_pylist()) and kept.num_rows < len(rows)
+
+
+def test_chunks_in_use_are_not_searched_again_when_the_memory_is_full(monkeypatch):
+    r = random.Random(7)
+    v = sentencepiece_kernels.Vocabulary(open(MODEL, "rb").read())
+    made = sorted({"".join(r.choice("theanrioßé☃日") for _ in range(r.randint(1, 48))) for _ in range(400)})[:120]
+    asked, many = [], sentencepiece_kernels.scan_many
+    monkeypatch.setattr(sentencepiece_kernels, "CACHE", 100)
+    monkeypatch.setattr(sentencepiece_kernels, "BLOCK", 300)
+    monkeypatch.setattr(sentencepiece_kernels, "scan_many", lambda v, chunks: asked.extend(chunks) or many(v, chunks))
+    enc = sentencepiece_kernels.Encoder(v, 3)
+    for part in (made[:40], made[40:80], made[80:], made[:40], made[20:40] + ["a" * 60]):
+        enc.learn(part)
+        for chunk in part:
+            ids, gap = sentencepiece_kernels.scan(v, chunk)
+            found, others = enc.encode([chunk])
+            assert np.frombuffer(found, np.int32).tolist() == ids
+            assert [loss for loss, _ in others[:1]] == ([gap] if gap < sentencepiece_kernels.NONE else [])
+    assert len(asked) == len(set(asked)) == 120

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import hashlib
 import heapq
+import itertools
 import math
 import re
 
@@ -20,6 +21,8 @@ NEVER, NONE = -(2**50), 2**50
 LONG, SLICE = 48, 500_000
 #: Chunks whose segmentation is remembered, and those whose n best are.
 CACHE, WAYS = 100_000, 20_000
+#: Bits of the hash that mark the beginnings of pieces.
+MARKS = 18
 #: Characters that one block of arrays holds.
 BLOCK = 75_000
 BASE = np.uint64(0x9E3779B97F4A7C15)
@@ -57,20 +60,27 @@ class Vocabulary:
             self.chunk = re.compile(f"{SPACE}*[^{SPACE}]+|{SPACE}+")
         else:
             self.chunk = re.compile(f"{SPACE}*[^{SPACE}\n]+|{SPACE}+|\n+")
-        by: dict[int, list] = {}
-        for name, (i, s) in self.pieces.items():
-            by.setdefault(len(name), []).append((self._hash(name), s, i))
-        self.tables = {}
-        for k, rows in by.items():
-            rows.sort()
-            self.tables[k] = (np.array([r[0] for r in rows], np.uint64), np.array([r[1] for r in rows], np.int32), np.array([r[2] for r in rows], np.int32))
-
-    @staticmethod
-    def _hash(name: str) -> int:
-        h = 0
-        for c in name:
-            h = (h * int(BASE) + ord(c) + 1) % 2**64
-        return h
+        self.tables, self.starts = self._tables()
+
+    def _tables(self):
+        """By length: (sorted hashes, scores, ids) of the pieces, and marks at the hashes of all beginnings of pieces."""
+        names = sorted(self.pieces, key=len)
+        size = np.array([len(x) for x in names])
+        code = np.frombuffer("".join(names).encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.uint64) + np.uint64(1)
+        first = np.cumsum(size) - size
+        value = np.array([self.pieces[x][1] for x in names], np.int32)
+        ident = np.array([self.pieces[x][0] for x in names], np.int32)
+        tables, starts, h = {}, {}, np.zeros(len(names), np.uint64)
+        for k in range(1, self.longest + 1):
+            a, b = np.searchsorted(size, [k, k + 1])
+            with np.errstate(over="ignore"):
+                h[a:] = h[a:] * BASE + code[first[a:] + k - 1]
+            starts[k] = np.zeros(1 << MARKS, bool)
+            starts[k][h[a:] >> np.uint64(64 - MARKS)] = True
+            if a < b:
+                by = a + np.argsort(h[a:b])
+                tables[k] = (h[by], value[by], ident[by])
+        return tables, starts
 
     def spell(self, char: str) -> list[int]:
         """Byte pieces of a character that has no piece, or the unknown id where the model has none."""
@@ -149,107 +159,116 @@ def scan(v: Vocabulary, text: str) -> tuple[list[int], int]:
     return v.ids(text, cuts), NONE if second <= NEVER // 2 else best[n] - second
 
 
-def scan_many(v: Vocabulary, chunks: list[str]) -> list[tuple[bytes, int]]:
-    """scan() of many short chunks at once: numpy over all chunks, position by position.
+def ragged(flat: np.ndarray, start: np.ndarray, size: np.ndarray) -> np.ndarray:
+    """The stretches of flat that begin at start, one after the other."""
+    shift = start - (np.cumsum(size) - size)
+    return flat[np.arange(int(size.sum())) + np.repeat(shift, size)]
+
+
+def scan_many(v: Vocabulary, chunks: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """scan() of many short chunks at once, as (ids of all, number of ids, loss): numpy over all chunks, position by
+    position.
 
     Longest chunks first, so that those still running at a position are a leading slice.
     """
-    order = sorted(range(len(chunks)), key=lambda i: -len(chunks[i]))
-    out: list = [None] * len(chunks)
-    at = 0
+    size = np.array([len(c) for c in chunks], np.int64)
+    order = np.argsort(-size, kind="stable")
+    upto, at = np.cumsum(size[order]), 0
+    flats, counts, gaps = [np.empty(0, np.int32)], np.zeros(len(chunks), np.int64), np.zeros(len(chunks), np.int64)
     while at < len(order):
-        upto, chars = at, 0
-        while upto < len(order) and (upto == at or chars < BLOCK):
-            chars += len(chunks[order[upto]])
-            upto += 1
-        part = order[at:upto]
-        for i, found in zip(part, _scan_block(v, [chunks[i] for i in part])):
-            out[i] = found
-        at = upto
-    return out
-
-
-def _scan_block(v: Vocabulary, chunks: list[str]) -> list[tuple[bytes, int]]:
-    text = "".join(chunks)
-    code = np.frombuffer(text.encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.uint64) + np.uint64(1)
-    size = np.array([len(c) for c in chunks])
-    start = np.concatenate([[0], np.cumsum(size)[:-1]])
-    n, longest = len(code), min(v.longest, int(size[0]))
-    left = np.repeat(start + size, size) - np.arange(n)  # characters from here to the chunk's end
+        end = min(len(order), int(np.searchsorted(upto, (upto[at - 1] if at else 0) + BLOCK)) + 1)
+        part = order[at:end]
+        flat, counts[part], gaps[part] = _scan_block(v, [chunks[i] for i in part.tolist()], size[part])
+        flats.append(flat)
+        at = end
+    start = np.empty(len(chunks), np.int64)
+    start[order] = np.cumsum(counts[order]) - counts[order]
+    return ragged(np.concatenate(flats), start, counts), counts, gaps
+
+
+def _scan_block(v: Vocabulary, chunks: list[str], size: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Characters lie position by position, those of all chunks that reach it side by side in the order of the chunks."""
+    code = np.frombuffer("".join(chunks).encode("utf-32-le", "surrogatepass"), np.uint32)
+    many, most = len(chunks), int(size[0])
+    live = np.searchsorted(-size, -np.arange(1, most + 1), side="right")  # chunks that have a character at a position
+    row = np.concatenate([[0], np.cumsum(live)])
+    n, longest = int(row[-1]), min(v.longest, most)
+    pos = np.repeat(np.arange(most), live)
+    of = np.arange(n) - row[pos]
+    code = code[(np.cumsum(size) - size)[of] + pos].astype(np.uint64) + np.uint64(1)
+    after = np.where(pos + 1 < size[of], row[pos + 1] + of, -1)
     score = np.full((longest + 1, n), NEVER, np.int64)
     ident = np.full((longest + 1, n), -1, np.int32)
-    where, h = np.arange(n), np.zeros(n, np.uint64)
+    hits, some = {}, np.zeros((longest + 1, most), bool)
+    where = at = np.arange(n)
+    h = np.zeros(n, np.uint64)
     with np.errstate(over="ignore"):
         for k in range(1, longest + 1):
-            inside = left[where] >= k
-            where, h = where[inside], h[inside]
-            h = h * BASE + code[where + k - 1]
+            if k > 1:
+                at = after[at]
+                inside = at >= 0
+                where, at, h = where[inside], at[inside], h[inside]
+            h = h * BASE + code[at]
+            begun = v.starts[k][h >> np.uint64(64 - MARKS)]  # where no piece begins so, no longer one does
+            where, at, h = where[begun], at[begun], h[begun]
             if k in v.tables:
                 keys, scores, ids = v.tables[k]
                 slot = np.minimum(np.searchsorted(keys, h), len(keys) - 1)
                 hit = keys[slot] == h
-                score[k, where[hit]], ident[k, where[hit]] = scores[slot[hit]], ids[slot[hit]]
-    bare = ident[1] < 0
-    score[1, bare] = v.unknown
-    # node p of chunk c is c's start + c + p: one node more than characters
-    node0 = start + np.arange(len(chunks))
-    best = np.full(n + len(chunks), NEVER, np.int64)
-    pick = np.zeros(n + len(chunks), np.int8)
-    best[node0] = 0
-    for p in range(1, int(size[0]) + 1):
-        live = int(np.searchsorted(-size, -p, side="right"))
-        s0, g0 = start[:live], node0[:live]
-        top, arg = np.full(live, 2 * NEVER, np.int64), np.zeros(live, np.int8)
-        for k in range(1, min(p, longest) + 1):
-            value = best[g0 + p - k] + score[k, s0 + p - k]
-            better = value >= top
-            top[better], arg[better] = value[better], k
-        best[g0 + p], pick[g0 + p] = top, arg
-    rest = np.full(n + len(chunks), NEVER, np.int64)
-    rest[node0 + size] = 0
-    for p in range(int(size[0]) - 1, -1, -1):
-        live = int(np.searchsorted(-size, -(p + 1), side="right"))
-        s0, g0, z0 = start[:live], node0[:live], size[:live]
-        top = np.full(live, NEVER, np.int64)
-        for k in range(1, longest + 1):
-            m = int(np.searchsorted(-z0, -(p + k), side="right"))
-            if m == 0:
-                break
-            top[:m] = np.maximum(top[:m], rest[g0[:m] + p + k] + score[k, s0[:m] + p])
-        rest[g0 + p] = top
+                hits[k], slot = where[hit], slot[hit]
+                score[k, hits[k]], ident[k, hits[k]] = scores[slot], ids[slot]
+                some[k, pos[hits[k]]] = True
+    score[1, ident[1] < 0] = v.unknown
+    hits[1] = np.arange(n)
+    # node p of a chunk is before its character p: one node more than characters
+    node = np.concatenate([[0, many], many + np.cumsum(live)])
+    best, rest = np.full(n + many, NEVER, np.int64), np.full(n + many, NEVER, np.int64)
+    pick = np.zeros(n + many, np.int8)
+    last = node[size] + np.arange(many)
+    best[:many] = rest[last] = 0
+    for p in range(1, most + 1):
+        m = live[p - 1]
+        top, arg = best[node[p - 1] : node[p - 1] + m] + score[1, row[p - 1] : row[p - 1] + m], np.ones(m, np.int8)
+        for k in range(2, min(p, longest) + 1):
+            if some[k, p - k]:
+                value = best[node[p - k] : node[p - k] + m] + score[k, row[p - k] : row[p - k] + m]
+                arg[value >= top] = k
+                np.maximum(top, value, out=top)
+        best[node[p] : node[p] + m], pick[node[p] : node[p] + m] = top, arg
+    for p in range(most - 1, -1, -1):
+        m = live[p]
+        top = rest[node[p + 1] : node[p + 1] + m] + score[1, row[p] : row[p] + m]
+        for k in range(2, min(most - p, longest) + 1):
+            if some[k, p]:
+                m = live[p + k - 1]
+                np.maximum(top[:m], rest[node[p + k] : node[p + k] + m] + score[k, row[p] : row[p] + m], out=top[:m])
+        rest[node[p] : node[p] + live[p]] = top
     # walk back along the best paths, all chunks in step
-    on = np.zeros((longest + 1, n), bool)
-    place = size.copy()
-    live = np.arange(len(chunks))
-    steps = []
-    while len(live):
-        k = pick[node0[live] + place[live]].astype(np.int64)
-        char = start[live] + place[live] - k
-        on[k, char] = True
-        steps.append((live, char, k))
-        place[live] -= k
-        live = live[place[live] > 0]
-    chunk_of = np.repeat(np.arange(len(chunks)), size)
-    node_of = np.arange(n) + chunk_of
+    on, place, going = np.zeros(n, np.int8), size.copy(), np.arange(many)
+    while len(going):
+        k = pick[node[place[going]] + going]
+        place[going] -= k
+        on[row[place[going]] + going] = k
+        going = going[place[going] > 0]
     second = np.full(n, NEVER, np.int64)
-    for k in range(1, longest + 1):
-        can = (score[k] > NEVER) & ~on[k] & (left >= k)
-        i = np.flatnonzero(can)
-        second[i] = np.maximum(second[i], best[node_of[i]] + score[k, i] + rest[node_of[i] + k])
-    second = np.maximum.reduceat(second, start)
-    gap = np.where(second <= NEVER // 2, NONE, best[node0 + size] - second)
-    chars = np.concatenate([s[1] for s in steps])
-    lens = np.concatenate([s[2] for s in steps])
-    by = np.argsort(chars)
-    chars, ids = chars[by], ident[lens[by], chars[by]]
-    cuts = np.searchsorted(chars, np.append(start, n))
-    flat, bad = ids.tobytes(), ids < 0
-    found = [flat[4 * a : 4 * b] for a, b in zip(cuts[:-1].tolist(), cuts[1:].tolist())]
-    for c in np.unique(chunk_of[chars[bad]]).tolist():
-        a, b = cuts[c], cuts[c + 1]
-        spelt = [x for i, ch in zip(ids[a:b].tolist(), chars[a:b].tolist()) for x in ([i] if i >= 0 else v.spell(text[ch]))]
-        found[c] = np.array(spelt, np.int32).tobytes()
-    return list(zip(found, gap.tolist()))
+    for k, i in hits.items():
+        i = i[on[i] != k]
+        second[i] = np.maximum(second[i], best[node[pos[i]] + of[i]] + score[k, i] + rest[node[pos[i] + k] + of[i]])
+    loss = second[:many].copy()
+    for p in range(1, most):
+        np.maximum(loss[: live[p]], second[row[p] : row[p + 1]], out=loss[: live[p]])
+    gap = np.where(loss <= NEVER // 2, NONE, best[last] - loss)
+    used = np.flatnonzero(on)
+    used = used[np.argsort(of[used], kind="stable")]  # chunk by chunk, positions ascend
+    ids, width = ident[on[used], used], np.ones(len(used), np.int64)
+    bare = np.flatnonzero(ids < 0)
+    if len(bare):
+        spelt = [v.spell(chr(c)) for c in (code[used[bare]] - np.uint64(1)).tolist()]
+        width[bare] = [len(x) for x in spelt]
+        wide = np.repeat(ids, width)
+        wide[np.repeat(ids < 0, width)] = np.concatenate(spelt)
+        ids = wide
+    return ids, np.bincount(of[used], width, many).astype(np.int64), gap
 
 
 def best_sums(options: list[list[int]], n: int) -> list[tuple[int, tuple[int, ...]]]:
@@ -268,20 +287,57 @@ def best_sums(options: list[list[int]], n: int) -> list[tuple[int, tuple[int, ..
     return out
 
 
+class Numbered(dict):
+    """Chunks numbered as they are first asked for."""
+
+    def __missing__(self, chunk):
+        self[chunk] = n = len(self)
+        return n
+
+
+class Memory:
+    """Ids and losses of chunks, in flat arrays."""
+
+    def __init__(self):
+        self.number, self.flat = Numbered(), np.empty(0, np.int32)
+        self.start, self.size, self.gap = (np.empty(0, np.int64) for _ in range(3))
+
+    def add(self, flat: np.ndarray, size: np.ndarray, gap: np.ndarray) -> None:
+        self.start = np.concatenate([self.start, len(self.flat) + np.cumsum(size) - size])
+        self.flat, self.size, self.gap = np.concatenate([self.flat, flat]), np.concatenate([self.size, size]), np.concatenate([self.gap, gap])
+
+
 class Encoder:
+    """Remembers the chunks of the texts since it last had CACHE / 2 of them, and those it had then: what is used stays."""
+
     def __init__(self, v: Vocabulary, n: int):
-        self.v, self.n, self.cache, self.ways = v, n, {}, {}
-
-    def learn(self, chunks: set[str]) -> None:
-        new = [c for c in chunks if c not in self.cache]
-        if len(self.cache) + len(new) > CACHE:
-            self.cache = {c: self.cache[c] for c in chunks if c in self.cache}
-        short = [c for c in new if len(c) <= LONG]
-        self.cache.update(zip(short, scan_many(self.v, short)))
-        for c in new:
-            if len(c) > LONG:
-                ids, gap = scan(self.v, c)
-                self.cache[c] = (np.array(ids, np.int32).tobytes(), gap)
+        self.v, self.n, self.now, self.old, self.ways = v, n, Memory(), Memory(), {}
+
+    def learn(self, chunks) -> np.ndarray:
+        """Numbers of the chunks, in order, after all of them are searched."""
+        if len(self.now.number) > CACHE // 2:
+            self.old, self.now = self.now, Memory()
+        known = len(self.now.number)
+        numbers = np.fromiter(map(self.now.number.__getitem__, chunks), np.int64)
+        new = list(itertools.islice(self.now.number, known, None))
+        was = np.array([self.old.number.get(c, -1) for c in new], np.int64)
+        had = was[was >= 0]
+        sure = [c for c, i in zip(new, was.tolist()) if i < 0]
+        short, long = [c for c in sure if len(c) <= LONG], [c for c in sure if len(c) > LONG]
+        found = [(ragged(self.old.flat, self.old.start[had], self.old.size[had]), self.old.size[had], self.old.gap[had]), scan_many(self.v, short)]
+        if long:
+            each = [scan(self.v, c) for c in long]
+            found.append((np.array([i for ids, _ in each for i in ids], np.int32), np.array([len(ids) for ids, _ in each]), np.array([gap for _, gap in each])))
+        # kept, short and long ones, back in the order of their numbers
+        kind = np.where(was >= 0, 0, [1 if len(c) <= LONG else 2 for c in new])
+        order = np.argsort(np.argsort(kind, kind="stable"))
+        flat, size, gap = (np.concatenate(x) for x in zip(*found))
+        start = np.cumsum(size) - size
+        self.now.add(ragged(flat, start[order], size[order]), size[order], gap[order])
+        return numbers
+
+    def ids(self, numbers: np.ndarray) -> np.ndarray:
+        return ragged(self.now.flat, self.now.start[numbers], self.now.size[numbers])
 
     def options(self, chunk: str) -> list[tuple[int, bytes]]:
         """(loss, ids) of a chunk's best ways, the remembered best one first."""
@@ -289,31 +345,34 @@ class Encoder:
             if len(self.ways) > WAYS:
                 self.ways.clear()
             ways = n_best(self.v, chunk, self.n)
-            top = self.cache[chunk][0]
+            top = self.ids(np.array([self.now.number[chunk]])).tobytes()
             rows = [(ways[0][0] - s, np.array(self.v.ids(chunk, cuts), np.int32).tobytes()) for s, cuts in ways]
             rows = [(0, top)] + [r for r in rows if r[1] != top]
             self.ways[chunk] = rows[: self.n]
         return self.ways[chunk]
 
-    def encode(self, chunks: list[str]) -> tuple[bytes, list[tuple[int, list[tuple[int, int, bytes]]]]]:
-        """Ids of the best segmentation, and the next best ones as (loss, [(chunk, option, ids)]).
+    def others(self, chunks: list[str], numbers: np.ndarray) -> list[tuple[int, list[tuple[int, int, bytes]]]]:
+        """The next best segmentations of a text as (loss, [(chunk, option, ids)]).
 
         The n best of a text change only chunks among the n - 1 whose second best loses least: each of those alone
         already gives a better text than any change elsewhere.
         """
-        held = [self.cache[c] for c in chunks]
-        ids = b"".join([h[0] for h in held])
-        gaps = np.array([h[1] for h in held], np.int64)
+        gaps = self.now.gap[numbers]
         m = min(self.n - 1, len(gaps))
         if m <= 0:
-            return ids, []
+            return []
         near = np.argpartition(gaps, m - 1)[:m] if m < len(gaps) else np.arange(len(gaps))
         near = sorted(i for i in near.tolist() if gaps[i] < NONE)
         options = [self.options(chunks[i]) for i in near]
         more = []
         for loss, pick in best_sums([[o[0] for o in os] for os in options], self.n)[1:]:
             more.append((int(loss), [(i, k, options[j][k][1]) for j, (i, k) in enumerate(zip(near, pick)) if k]))
-        return ids, more
+        return more
+
+    def encode(self, chunks: list[str]) -> tuple[bytes, list[tuple[int, list[tuple[int, int, bytes]]]]]:
+        """Ids of a learnt text's best segmentation, and its next best ones."""
+        numbers = np.array([self.now.number[c] for c in chunks], np.int64)
+        return self.ids(numbers).tobytes(), self.others(chunks, numbers)
 
 
 def chunks_of(v: Vocabulary, text: str | None) -> list[str]:
@@ -336,12 +395,13 @@ def encoded(model: bytes, n: int):
                     chars += size[upto]
                     upto += 1
                 split = [chunks_of(enc.v, t) for t in column.slice(at, upto - at).to_pylist()]
-                enc.learn({c for cs in split for c in cs})
-                rows = [enc.encode(cs) for cs in split]
-                ids = [np.frombuffer(r[0], np.int32) for r in rows]
-                flat = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum([len(x) for x in ids])]), pa.int32()), pa.array(np.concatenate(ids) if ids else np.empty(0, np.int32), pa.int32()))
-                more = [[{"loss": loss, "changes": [{"chunk": i, "ids": np.frombuffer(b, np.int32).tolist()} for i, _, b in cs]} for loss, cs in r[1]] for r in rows]
-                sizes = [len(cs) for cs in split]
+                sizes = np.array([len(cs) for cs in split], np.int64)
+                numbers = enc.learn(itertools.chain.from_iterable(split))
+                ends = np.concatenate([[0], np.cumsum(sizes)])
+                offsets = np.concatenate([[0], np.cumsum(enc.now.size[numbers])])[ends]
+                flat = pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.array(enc.ids(numbers), pa.int32()))
+                rows = [enc.others(cs, numbers[a:b]) for cs, a, b in zip(split, ends[:-1].tolist(), ends[1:].tolist())]
+                more = [[{"loss": loss, "changes": [{"chunk": i, "ids": np.frombuffer(b, np.int32).tolist()} for i, _, b in cs]} for loss, cs in r] for r in rows]
                 yield pa.RecordBatch.from_arrays([batch.column("doc_id").slice(at, upto - at), flat, pa.array(more, kind), pa.array(sizes, pa.int32())], names=["doc_id", "ids", "others", "n_chunks"])
                 at = upto
 
