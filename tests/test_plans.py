@@ -187,3 +187,27 @@ def test_reference_shortest_paths():
                 if b in best and best[b] + g.least[e] < best.get(a, 1e9):
                     best[a] = best[b] + g.least[e]
     assert g.distances(0) == best
+
+
+@pytest.mark.parametrize("most, batch", [(2_000_000, 500_000), (2_000_000, 20), (40, 20)])
+def test_distances_to_borders_take_few_jobs_and_stay_inside_the_block(spark, monkeypatch, most, batch):
+    graph = grid(spark, 8)
+    members = T.build(T.coordinates(graph, 8), 3).where("level < 3 or node != 9")
+    jobs, keep, local = [], H.written, S.collect_graph(graph)
+    monkeypatch.setattr(T, "TASK_ARCS", most)
+    monkeypatch.setattr(T, "TASK_ROWS", batch)
+    monkeypatch.setattr(H, "written", lambda df, tag: jobs.append(tag) or keep(df, tag))
+    block = {(r.level, r.vid): r.node for r in members.collect()}
+    for weight, cost in (("min", local.least.__getitem__), ("hops", lambda e: 1)):
+        want = {(level, n, v): 0 for (level, v), n in block.items() if level and any(block.get((level, u), n) != n for u, _ in local.next[v])}
+        at = list(want)
+        while at:
+            level, n, v = at.pop()
+            for u, e in local.next[v]:
+                far = want[level, n, v] + cost(e)
+                if block.get((level, u)) == n and far < want.get((level, n, u), 10**9):
+                    want[level, n, u] = far
+                    at.append((level, n, u))
+        got = T.distances(graph, members, weight).collect()
+        assert {(r.level, r.node, r.vid): r.dist for r in got} == want and len(got) == len(want)
+    assert bool(jobs) == (most == 40)  # only blocks too large for a task relax by joins
